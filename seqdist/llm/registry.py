@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from . import tokens
+from . import langid, tokens, toxicity
 
-QUERIES = {"op1_token_output": tokens.op1_token_output}
+QUERIES = {
+    "op1_token_output": tokens.op1_token_output,
+    "op8_toxicity": toxicity.op8_toxicity,
+    "op10_language_id": langid.op10_language_id,
+}
 SQL: dict[str, str] = {}
