@@ -14,6 +14,7 @@ Ids before a document = (ids of all smaller parts, from n_tokens alone) + first.
 from __future__ import annotations
 
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -32,9 +33,9 @@ CUT = r"(?<=[!-~À-ÖØ-öø-ÿ])(?=[ \n][!-~À-ÖØ-öø-ÿ])"
 
 
 class Encoder:
-    """A tokenizer that remembers the ids of pieces it has met; forgets them when full, so memory is bounded."""
+    """A tokenizer that remembers the ids of pieces it has met; when full it forgets those met once, so memory is bounded."""
 
-    def __init__(self, path: str, most: int = 500_000):
+    def __init__(self, path: str, most: int = 800_000):
         import os
         import re
 
@@ -42,43 +43,48 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer, self.split, self.most = Tokenizer.from_file(path), re.compile(CUT).split, most
-        self.forget()
+        self.number: dict[str, int] = {}  # of a piece
+        self.flat, self.start, self.size, self.met = np.zeros(0, dtype=np.int32), np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int32), np.zeros(0, dtype=np.int32)
 
     def forget(self) -> None:
-        self.number: dict[str, int] = {}
-        self.flat, self.start, self.size, self.used = np.zeros(1 << 16, dtype=np.int32), np.zeros(1 << 14, dtype=np.int64), np.zeros(1 << 14, dtype=np.int64), 0
+        """Keeps the pieces met twice or more (none, if those alone are half of what may stay); halves the counts."""
+        stay = np.flatnonzero(self.met >= 2)
+        stay = stay if len(stay) <= self.most // 2 else stay[:0]
+        place = np.full(len(self.met), -1)
+        place[stay] = np.arange(len(stay))
+        self.number = {p: int(place[n]) for p, n in self.number.items() if place[n] >= 0}
+        self.flat, self.size, self.met = self.flat[ranges(self.start[stay], self.size[stay])], self.size[stay], self.met[stay] // 2
+        self.start = np.cumsum(self.size, dtype=np.int64) - self.size
 
     def learn(self, pieces: list[str]) -> None:
+        found = []
         for at in range(0, len(pieces), 20_000):
-            found = [x.ids for x in self.tokenizer.encode_batch_fast(pieces[at : at + 20_000], add_special_tokens=False)]
-            sizes = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
-            n, total = len(self.number), int(sizes.sum())
-            while n + len(found) > len(self.start):
-                self.start, self.size = np.concatenate([self.start, self.start * 0]), np.concatenate([self.size, self.size * 0])
-            while self.used + total > len(self.flat):
-                self.flat = np.concatenate([self.flat, self.flat * 0])
-            self.flat[self.used : self.used + total] = [i for x in found for i in x]
-            self.start[n : n + len(found)] = self.used + np.cumsum(sizes) - sizes
-            self.size[n : n + len(found)] = sizes
-            self.used += total
-            for i, piece in enumerate(pieces[at : at + 20_000]):
-                self.number[piece] = n + i
+            found += [x.ids for x in self.tokenizer.encode_batch_fast(pieces[at : at + 20_000], add_special_tokens=False)]
+        sizes = np.fromiter(map(len, found), dtype=np.int32, count=len(found))
+        self.start = np.concatenate([self.start, len(self.flat) + np.cumsum(sizes, dtype=np.int64) - sizes])
+        self.flat = np.concatenate([self.flat, np.fromiter(chain.from_iterable(found), dtype=np.int32, count=int(sizes.sum()))])
+        self.number.update(zip(pieces, range(len(self.size), len(self.size) + len(pieces))))
+        self.size, self.met = np.concatenate([self.size, sizes]), np.concatenate([self.met, np.zeros_like(sizes)])
 
     def encode(self, texts: list[str | None], end: int) -> tuple[np.ndarray, np.ndarray]:
         """All ids in a row, and how many each text has."""
         pieces = [self.split(t) if t else [] for t in texts]
         if len(self.number) > self.most:
             self.forget()
-        unknown = {p for x in pieces for p in x if p not in self.number}
-        if unknown:
-            self.learn(sorted(unknown))
-        which = np.fromiter((self.number[p] for x in pieces for p in x), dtype=np.int64)
+        every = list(chain.from_iterable(pieces))
+        which = np.array(list(map(self.number.get, every)), dtype=float)  # NaN where unknown; numbers stay far below 2^53
+        unknown = np.flatnonzero(np.isnan(which))
+        if len(unknown):
+            new = [every[i] for i in unknown.tolist()]
+            self.learn(list(set(new)))
+            which[unknown] = list(map(self.number.get, new))
+        which = which.astype(np.int64)
+        self.met += np.bincount(which, minlength=len(self.met)).astype(np.int32)
         lengths = self.size[which]
         ids = self.flat[ranges(self.start[which], lengths)]
         counts = np.fromiter(map(len, pieces), dtype=np.int64, count=len(pieces))
-        ends = np.concatenate([[0], np.cumsum(lengths)])[np.cumsum(counts)] if len(pieces) else np.zeros(0, dtype=np.int64)
-        sizes = np.diff(ends, prepend=0)
-        return np.insert(ids, ends, end).astype(np.int32), sizes + 1
+        ends = np.concatenate([[0], np.cumsum(lengths, dtype=np.int64)])[np.cumsum(counts)]
+        return np.insert(ids, ends, end).astype(np.int32), np.diff(ends, prepend=0) + 1
 
 
 _encoders: dict[str, Encoder] = {}
