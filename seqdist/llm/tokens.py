@@ -25,65 +25,117 @@ from pyspark.sql import types as T
 from pyspark.sql import Window
 
 from .shared import list_array, map_batches, partitions, ranges, read, shared_dir
+from .words import BYTE, Rolling, raw, slices
 
 END_ID = 2
 VOCABULARY = "byte_bpe_50k.json"
-#: Between these, byte-level BPE never merges: a blank or newline after a visible Latin character and before another.
-CUT = r"(?<=[!-~À-ÖØ-öø-ÿ])(?=[ \n][!-~À-ÖØ-öø-ÿ])"
+_VISIBLE, _LETTER, _MARK = np.zeros(256, dtype=bool), np.zeros(256, dtype=bool), np.zeros(256, dtype=bool)
+_VISIBLE[33:127] = True
+_LETTER[[*range(ord("A"), ord("Z") + 1), *range(ord("a"), ord("z") + 1)]] = True
+_MARK[33:127] = True
+_MARK[[*range(ord("0"), ord("9") + 1), *range(ord("A"), ord("Z") + 1), *range(ord("a"), ord("z") + 1), ord("'"), ord("|")]] = False
+
+
+def pieces(data: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Where the UTF-8 texts data[at[i]:at[i+1]] can be cut so that the ids of the pieces are those of the whole.
+
+    Byte-level BPE never merges over these cuts: before a blank or newline that stands between two visible Latin
+    characters, and between a Latin letter and an ASCII mark (but for the apostrophe, which begins English endings, and the
+    bar, which stands in the vocabulary's one special token).  All other stretches stay whole.
+    """
+    n = len(data)
+    d = np.zeros(n + 3, dtype=np.uint8)
+    d[2:-1] = data
+    before, here, after = d[1:-2], d[2:-1], d[3:]
+    wide = (d[:-3] == 0xC3) & ((before & 0xC0) == 0x80)  # the character before is one of U+00C0..U+00FF
+    letter = _LETTER[before] | (wide & (before != 0x97) & (before != 0xB7))
+    cut = ((here == 32) | (here == 10)) & (_VISIBLE[before] | wide) & (_VISIBLE[after] | (after == 0xC3))
+    cut |= letter & _MARK[here]
+    cut[at[:-1][at[:-1] < n]] = True
+    return np.flatnonzero(cut)
+
+
+class Table:
+    """64-bit key -> number, open addressing, whole arrays at a time.  Two pieces of equal hash would be taken for one."""
+
+    def __init__(self, bits: int):
+        self.keys, self.numbers, self.mask = np.zeros(1 << bits, dtype=np.uint64), np.zeros(1 << bits, dtype=np.int32), np.uint64((1 << bits) - 1)
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        out = np.full(len(keys), -1, dtype=np.int64)
+        left, slot = np.arange(len(keys)), (keys & self.mask).astype(np.int64)
+        while len(left):
+            there = self.keys[slot]
+            hit = there == keys[left]
+            out[left[hit]] = self.numbers[slot[hit]]
+            on = ~hit & (there != 0)
+            left, slot = left[on], (slot[on] + 1) & int(self.mask)
+        return out
+
+    def add(self, keys: np.ndarray, numbers: np.ndarray) -> None:
+        """Of distinct keys that are not there."""
+        slot = (keys & self.mask).astype(np.int64)
+        while len(keys):
+            free = self.keys[slot] == 0
+            self.keys[slot[free]] = keys[free]
+            won = self.keys[slot] == keys
+            self.numbers[slot[won]] = numbers[won]
+            keys, numbers, slot = keys[~won], numbers[~won], (slot[~won] + 1) & int(self.mask)
 
 
 class Encoder:
-    """A tokenizer that remembers the ids of pieces it has met; when full it forgets those met once, so memory is bounded."""
+    """A tokenizer that remembers the ids of pieces by their hash; forgets everything when full, so memory is bounded."""
 
-    def __init__(self, path: str, most: int = 800_000):
+    def __init__(self, path: str, most: int = 1_500_000):
         import os
-        import re
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.split, self.most = Tokenizer.from_file(path), re.compile(CUT).split, most
-        self.number: dict[str, int] = {}  # of a piece
-        self.flat, self.start, self.size, self.met = np.zeros(0, dtype=np.int32), np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int32), np.zeros(0, dtype=np.int32)
+        self.tokenizer, self.most = Tokenizer.from_file(path), most
+        self.forget()
 
     def forget(self) -> None:
-        """Keeps the pieces met twice or more (none, if those alone are half of what may stay); halves the counts."""
-        stay = np.flatnonzero(self.met >= 2)
-        stay = stay if len(stay) <= self.most // 2 else stay[:0]
-        place = np.full(len(self.met), -1)
-        place[stay] = np.arange(len(stay))
-        self.number = {p: int(place[n]) for p, n in self.number.items() if place[n] >= 0}
-        self.flat, self.size, self.met = self.flat[ranges(self.start[stay], self.size[stay])], self.size[stay], self.met[stay] // 2
-        self.start = np.cumsum(self.size, dtype=np.int64) - self.size
-
-    def learn(self, pieces: list[str]) -> None:
-        found = []
-        for at in range(0, len(pieces), 20_000):
-            found += [x.ids for x in self.tokenizer.encode_batch_fast(pieces[at : at + 20_000], add_special_tokens=False)]
-        sizes = np.fromiter(map(len, found), dtype=np.int32, count=len(found))
-        self.start = np.concatenate([self.start, len(self.flat) + np.cumsum(sizes, dtype=np.int64) - sizes])
-        self.flat = np.concatenate([self.flat, np.fromiter(chain.from_iterable(found), dtype=np.int32, count=int(sizes.sum()))])
-        self.number.update(zip(pieces, range(len(self.size), len(self.size) + len(pieces))))
-        self.size, self.met = np.concatenate([self.size, sizes]), np.concatenate([self.met, np.zeros_like(sizes)])
-
-    def encode(self, texts: list[str | None], end: int) -> tuple[np.ndarray, np.ndarray]:
-        """All ids in a row, and how many each text has."""
-        pieces = [self.split(t) if t else [] for t in texts]
-        if len(self.number) > self.most:
+        self.table, self.known, self.used = Table(self.most.bit_length() + 1), 0, 0
+        self.flat, self.start, self.size = np.zeros(1 << 20, dtype=np.int32), np.zeros(1 << 18, dtype=np.int64), np.zeros(1 << 18, dtype=np.int32)
+
+    def learn(self, keys: np.ndarray, new: list[str]) -> None:
+        for a in range(0, len(new), 20_000):
+            found = [x.ids for x in self.tokenizer.encode_batch_fast(new[a : a + 20_000], add_special_tokens=False)]
+            sizes = np.fromiter(map(len, found), dtype=np.int32, count=len(found))
+            total, n = int(sizes.sum()), self.known
+            while n + len(found) > len(self.start):
+                self.start, self.size = np.append(self.start, self.start), np.append(self.size, self.size)
+            while self.used + total > len(self.flat):
+                self.flat = np.append(self.flat, self.flat)
+            self.flat[self.used : self.used + total] = np.fromiter(chain.from_iterable(found), dtype=np.int32, count=total)
+            self.start[n : n + len(found)], self.size[n : n + len(found)] = self.used + np.cumsum(sizes, dtype=np.int64) - sizes, sizes
+            self.table.add(keys[a : a + 20_000], np.arange(n, n + len(found)))
+            self.known, self.used = n + len(found), self.used + total
+
+    def encode(self, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
+        """All ids in a row, and how many each text has; null is an empty text."""
+        data, at = raw(texts)
+        start = pieces(data, at)
+        stop = np.append(start[1:], len(data))[: len(start)]
+        keys = Rolling(BYTE[data])(start, stop) | np.uint64(1)  # 0 marks a free slot
+        if self.known + len(keys) > self.most:
             self.forget()
-        every = list(chain.from_iterable(pieces))
-        which = np.array(list(map(self.number.get, every)), dtype=float)  # NaN where unknown; numbers stay far below 2^53
-        unknown = np.flatnonzero(np.isnan(which))
+        which = self.table.find(keys)
+        unknown = np.flatnonzero(which < 0)
         if len(unknown):
-            new = [every[i] for i in unknown.tolist()]
-            self.learn(list(set(new)))
-            which[unknown] = list(map(self.number.get, new))
-        which = which.astype(np.int64)
-        self.met += np.bincount(which, minlength=len(self.met)).astype(np.int32)
+            new, index = np.unique(keys[unknown], return_index=True)
+            text, index = data.tobytes(), unknown[index]
+            if self.known + len(new) > self.table.mask // np.uint64(2):
+                self.table = Table(int(2 * (self.known + len(new))).bit_length() + 1)  # one text of more pieces than are kept
+                self.known = self.used = 0
+                new, index = np.unique(keys, return_index=True)
+                unknown = np.arange(len(keys))
+            self.learn(new, [text[a:b].decode("utf-8") for a, b in zip(start[index].tolist(), stop[index].tolist())])
+            which[unknown] = self.table.find(keys[unknown])
         lengths = self.size[which]
         ids = self.flat[ranges(self.start[which], lengths)]
-        counts = np.fromiter(map(len, pieces), dtype=np.int64, count=len(pieces))
-        ends = np.concatenate([[0], np.cumsum(lengths, dtype=np.int64)])[np.cumsum(counts)]
+        ends = np.concatenate([[0], np.cumsum(lengths, dtype=np.int64)])[np.searchsorted(start, at[1:])]
         return np.insert(ids, ends, end).astype(np.int32), np.diff(ends, prepend=0) + 1
 
 
@@ -110,9 +162,9 @@ def tokenize(docs: DataFrame, vocabulary: str, *, id_col: str = "doc_id", text_c
     def run(batches):
         part, before, own = TaskContext.get().partitionId(), 0, encoder(vocabulary)
         for whole in batches:
-            for at in range(0, whole.num_rows, 2_000):
-                batch = whole.slice(at, 2_000)
-                ids, sizes = own.encode(batch.column(1).to_pylist(), end_id)
+            for a, b in slices(whole.column(1)):
+                batch = whole.slice(a, b - a)
+                ids, sizes = own.encode(batch.column(1), end_id)
                 first = before + np.cumsum(sizes) - sizes
                 before += int(sizes.sum())
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(sizes), part, dtype=np.int32)), pa.array(first), batch.column(0), pa.array(sizes), list_array(ids, sizes, pa.int32())], names=schema.names)
