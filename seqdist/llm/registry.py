@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import langid, licenses, quality, tokens, toxicity
+from . import langid, licenses, neardup, quality, tokens, toxicity
 
 QUERIES = {
     "op1_token_output": tokens.op1_token_output,
+    "op3_near_duplicates": neardup.op3_near_duplicates,
     "op6_quality_rules": quality.op6_quality_rules,
     "op8_toxicity": toxicity.op8_toxicity,
     "op9_license_scan": licenses.op9_license_scan,
     "op10_language_id": langid.op10_language_id,
 }
-SQL: dict[str, str] = {"op6_quality_rules": quality.SQL}
+SQL: dict[str, str] = {"op3_near_duplicates": neardup.SQL, "op6_quality_rules": quality.SQL}

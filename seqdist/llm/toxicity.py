@@ -6,7 +6,6 @@ the distinct words of a text (lower-cased, stripped of marks at their ends, hash
 
 from __future__ import annotations
 
-import re
 import uuid
 from dataclasses import dataclass
 
@@ -16,33 +15,21 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import list_array, map_batches, read
+from .words import slices, words
 
 BITS = 20
 #: Labelled rows of each class that the model is fitted on at most: those of the smallest hash of their id.
 MAX_TRAIN = 3000
-_LETTERS = re.compile(r"[^\W\d_]+")
+#: Words are runs of ASCII letters, lower-cased, and of all characters beyond ASCII.
+_OTHERS = np.ones(256, dtype=bool)
+_OTHERS[[*range(ord("a"), ord("z") + 1), *range(0x80, 0x100)]] = False
 
 
-class Features:
-    """Distinct hashed words of a text; word -> bucket is remembered, and forgotten when full."""
-
-    def __init__(self, most: int = 400_000):
-        self.bucket: dict[str, int] = {}
-        self.most = most
-
-    def __call__(self, text: str | None) -> np.ndarray:
-        import xxhash
-
-        words = set(_LETTERS.findall((text or "").lower()))
-        if len(self.bucket) > self.most:
-            self.bucket.clear()
-        bucket = self.bucket
-        for w in words - bucket.keys():
-            bucket[w] = xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass")) >> (64 - BITS)
-        return np.unique(np.fromiter((bucket[w] for w in words), dtype=np.int32, count=len(words)))
-
-
-_features = Features()
+def features(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct buckets of the words of each text, one text after the other, and how many each text has."""
+    w = words(column, _OTHERS, lower=True)
+    found = np.unique(w.text << BITS | (w.hash >> np.uint64(64 - BITS)).astype(np.int64))
+    return (found & ((1 << BITS) - 1)).astype(np.int32), np.bincount(found >> BITS, minlength=len(column))
 
 
 @dataclass
@@ -56,11 +43,15 @@ class OrdinalModel:
         """P(grade >= k) for k = 1, 2, ...: one column each."""
         return 1 / (1 + np.exp(-np.clip(scores[:, None] - self.thresholds[None, :], -30, 30)))
 
-    def scores(self, texts: list[str | None]) -> np.ndarray:
-        return np.array([self.weights[_features(t)].sum() for t in texts], dtype=float)
+    def scores(self, column: pa.Array) -> np.ndarray:
+        out = [np.zeros(0)]
+        for a, b in slices(column):
+            buckets, sizes = features(column.slice(a, b - a))
+            out.append(np.bincount(np.repeat(np.arange(b - a), sizes), weights=self.weights[buckets], minlength=b - a))
+        return np.concatenate(out)
 
     def expected(self, texts: list[str | None]) -> np.ndarray:
-        return self.at_least(self.scores(texts)).sum(axis=1)
+        return self.at_least(self.scores(pa.array(texts, pa.string()))).sum(axis=1)
 
 
 def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4, l1: float = 2e-3, steps: int = 400) -> OrdinalModel:
@@ -129,10 +120,11 @@ def graded(rows: list[np.ndarray], toxic: np.ndarray) -> np.ndarray:
 
 
 def features_of(docs: DataFrame, id_col: str, text_col: str, extra: str) -> DataFrame:
-    def run(batch: pa.RecordBatch) -> dict:
-        found = [_features(t) for t in batch.column(1).to_pylist()]
-        sizes = np.array([len(x) for x in found], dtype=np.int64)
-        return {"id": batch.column(0), "grade": batch.column(2), "buckets": list_array(np.concatenate([*found, np.zeros(0, dtype=np.int32)]), sizes, pa.int32())}
+    def run(batch: pa.RecordBatch):
+        for a, b in slices(batch.column(1)):
+            part = batch.slice(a, b - a)
+            buckets, sizes = features(part.column(1))
+            yield {"id": part.column(0), "grade": part.column(2), "buckets": list_array(buckets, sizes, pa.int32())}
 
     return map_batches(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string"), F.col(extra).cast("long")), run, "id long, grade long, buckets array<int>")
 
@@ -174,7 +166,7 @@ def severity(docs: DataFrame, model: OrdinalModel, *, id_col: str = "doc_id", te
             weights = np.zeros(1 << BITS, dtype=np.float32)
             weights[at] = values
             _model = (key, OrdinalModel(weights, thresholds))
-        p = _model[1].at_least(_model[1].scores(batch.column(1).to_pylist()))
+        p = _model[1].at_least(_model[1].scores(batch.column(1)))
         return {"doc_id": batch.column(0), "severity": np.round(p.sum(axis=1), 6), "p_toxic": np.round(p[:, 0], 6), "toxic": p[:, 0] >= 0.5}
 
     return map_batches(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), run, "doc_id long, severity double, p_toxic double, toxic boolean")
@@ -195,7 +187,7 @@ def keep_clean(docs: DataFrame, model: OrdinalModel, *, text_col: str = "text")
         weights = np.zeros(1 << BITS, dtype=np.float32)
         weights[shared.value[0]] = shared.value[1]
         own = OrdinalModel(weights, shared.value[2])
-        return pd.Series(own.at_least(own.scores([t if isinstance(t, str) else None for t in texts]))[:, 0] >= 0.5)
+        return pd.Series(own.at_least(own.scores(pa.array([t if isinstance(t, str) else None for t in texts], pa.string())))[:, 0] >= 0.5)
 
     return docs.where(~toxic(F.col(text_col).cast("string")))
 

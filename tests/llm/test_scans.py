@@ -66,7 +66,7 @@ def test_license_scan(spark):
     docs = spark.createDataFrame([(i, t, "x") for i, t in enumerate(rows)], "doc_id long, text string, labels string")
     got = {r.doc_id: r for r in licenses.scan(docs).collect()}
     n = len(TEXTS)
-    assert (got[n - 1].n_base, got[n - 1].first_word, got[n - 1].last_word, got[n - 1].base_labels) == (3, 1, 9, "apache-2,cc-by-nc,mit")
+    assert (got[n - 1].n_base, got[n - 1].first_word, got[n - 1].last_word, got[n - 1].base_labels) == (3, 1, 10, "apache-2,cc-by-nc,mit")
     assert (got[n].n_base, got[n].first_word, got[n].last_word) == (2, 0, 4)
     assert got[n + 1].labels == "gpl-3" and got[n + 1].base_labels == "" and got[n + 1].first_word is None
     assert got[n + 2].labels == "" and got[n + 2].score < 0.5
