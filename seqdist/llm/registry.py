@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import langid, licenses, neardup, quality, tokens, toxicity
+from . import langid, licenses, mixing, neardup, quality, tokens, toxicity
 
 QUERIES = {
     "op1_token_output": tokens.op1_token_output,
     "op3_near_duplicates": neardup.op3_near_duplicates,
+    "op4_mixing": mixing.op4_mixing,
     "op6_quality_rules": quality.op6_quality_rules,
     "op8_toxicity": toxicity.op8_toxicity,
     "op9_license_scan": licenses.op9_license_scan,
