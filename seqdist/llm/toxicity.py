@@ -18,6 +18,8 @@ from .shared import list_array, map_batches, read
 from .words import slices, words
 
 BITS = 20
+#: Besides its words, a text is marked by the first so many bytes of its longer words: stems of families of words.
+PREFIXES = (4, 6)
 #: Labelled rows of each class that the model is fitted on at most: those of the smallest hash of their id.
 MAX_TRAIN = 3000
 #: Words are runs of ASCII letters, lower-cased, and of all characters beyond ASCII.
@@ -26,9 +28,15 @@ _OTHERS[[*range(ord("a"), ord("z") + 1), *range(0x80, 0x100)]] = False
 
 
 def features(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted distinct buckets of the words of each text, one text after the other, and how many each text has."""
+    """Sorted distinct buckets of the words and word beginnings of each text, one text after the other, and how many each text has."""
     w = words(column, _OTHERS, lower=True)
-    found = np.unique(w.text << BITS | (w.hash >> np.uint64(64 - BITS)).astype(np.int64))
+    text, hashes, long = w.text, [w.hash], w.end - w.start
+    of = [text]
+    for k in PREFIXES:
+        some = np.flatnonzero(long > k)
+        hashes.append(w.bytes(w.start[some], w.start[some] + k) ^ np.uint64(0x5851F42D4C957F2D * k % (1 << 64)))
+        of.append(text[some])
+    found = np.unique(np.concatenate(of) << BITS | (np.concatenate(hashes) >> np.uint64(64 - BITS)).astype(np.int64))
     return (found & ((1 << BITS) - 1)).astype(np.int32), np.bincount(found >> BITS, minlength=len(column))
 
 
@@ -54,52 +62,58 @@ class OrdinalModel:
         return self.at_least(self.scores(pa.array(texts, pa.string()))).sum(axis=1)
 
 
-def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4, l1: float = 2e-3, steps: int = 400) -> OrdinalModel:
-    """Proximal accelerated gradient on the mean negative log-likelihood with an L1 penalty on the shared weights.
+def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4, z: float = 3.0, l1: float = 3e-4, steps: int = 2000) -> OrdinalModel:
+    """Accelerated proximal gradient on the mean negative log-likelihood with an L1 penalty on the shared weights.
 
-    Without rows, or with one grade only, all weights are 0 and every text gets grade 0 (or the least likely surprise:
-    thresholds at +-5).  Buckets in fewer than min_docs rows get no weight.
+    Buckets get a weight if they are in min_docs rows and their share of rows above grade 0 is z standard errors from the
+    share of all rows.  Without rows, or with one grade only, all weights are 0 and every text gets that grade (0 without).
     """
     weights, top = np.zeros(1 << BITS, dtype=np.float32), int(grades.max()) if len(grades) else 0
     if not len(rows) or top < 1 or grades.min() == grades.max():
         level = grades.min() if len(grades) else 0
         return OrdinalModel(weights, np.array([-5.0 if k <= level else 5.0 for k in range(1, max(top, 1) + 1)]))
-    flat, sizes = np.concatenate(rows), np.array([len(r) for r in rows])
-    df = np.bincount(flat, minlength=1 << BITS)
-    used = np.flatnonzero(df >= min_docs)
+    flat, sizes, n = np.concatenate(rows), np.array([len(r) for r in rows]), len(rows)
+    df, share = np.bincount(flat, minlength=1 << BITS), (grades > 0).mean()
+    high = np.bincount(flat, weights=np.repeat(grades > 0, sizes), minlength=1 << BITS)
+    used = np.flatnonzero((df >= min_docs) & (np.abs(high - df * share) >= z * np.sqrt(np.maximum(df, 1) * share * (1 - share))))
     place = np.full(1 << BITS, -1, dtype=np.int64)
     place[used] = np.arange(len(used))
-    doc, col = np.repeat(np.arange(len(rows)), sizes), place[flat]
+    doc, col = np.repeat(np.arange(n), sizes), place[flat]
     doc, col = doc[col >= 0], col[col >= 0]
-    n = len(rows)
+    logistic = lambda x: 1 / (1 + np.exp(-np.clip(x, -40, 40)))
 
-    def loss_gradient(w: np.ndarray, theta: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def gradient(w: np.ndarray, theta: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         s = np.bincount(doc, weights=w[col], minlength=n)
-        edges = np.concatenate([[-np.inf], theta, [np.inf]])  # P(y) = F(edge above - s) - F(edge below - s)
-        low, high = edges[grades] - s, edges[grades + 1] - s
-        logistic = lambda z: 1 / (1 + np.exp(-np.clip(z, -40, 40)))
-        fl, fh = np.where(np.isinf(low), 0, logistic(low)), np.where(np.isinf(high), 1, logistic(high))
-        p, dl, dh = np.maximum(fh - fl, 1e-9), fl * (1 - fl), fh * (1 - fh)
-        ds = (dh - dl) / p / n  # d(-log p)/ds
-        dtheta = np.zeros(top)
+        edges = np.concatenate([[-np.inf], theta, [np.inf]])  # P(grade) = F(edge above - s) - F(edge below - s)
+        low, up = edges[grades] - s, edges[grades + 1] - s
+        fl, fu = np.where(np.isinf(low), 0, logistic(low)), np.where(np.isinf(up), 1, logistic(up))
+        p, dl, du = np.maximum(fu - fl, 1e-9), fl * (1 - fl), fu * (1 - fu)
+        ds, dtheta = (du - dl) / p / n, np.zeros(top)
         np.add.at(dtheta, np.maximum(grades - 1, 0), np.where(grades > 0, dl / p, 0) / n)
-        np.add.at(dtheta, np.minimum(grades, top - 1), np.where(grades < top, -dh / p, 0) / n)
+        np.add.at(dtheta, np.minimum(grades, top - 1), np.where(grades < top, -du / p, 0) / n)
         return np.bincount(col, weights=ds[doc], minlength=len(used)), dtheta
 
-    share = np.clip([(grades >= k).mean() for k in range(1, top + 1)], 1e-3, 1 - 1e-3)
-    theta = -np.log(share / (1 - share)) + np.arange(top) * 1e-3
+    u = np.ones(len(used))  # power iteration: the largest curvature there can be
+    for _ in range(30):
+        u = np.bincount(col, weights=np.bincount(doc, weights=u[col], minlength=n)[doc], minlength=len(used)) + 1e-12
+        u, norm = u / np.linalg.norm(u), np.linalg.norm(u)
+    rate = 1 / (0.5 * (norm / n if len(used) else 0) + 1)
+    above = np.clip([(grades >= k).mean() for k in range(1, top + 1)], 1e-3, 1 - 1e-3)
+    theta = last = -np.log(above / (1 - above)) + np.arange(top) * 1e-3
     w = v = np.zeros(len(used))
-    scale = 1 / np.sqrt(df[used] / n)  # steps of each weight by how often its word occurs
-    t, rate = 1.0, 0.5
+    t = 1.0
     for _ in range(steps):
-        gw, gt = loss_gradient(v, theta)
-        raw = v - rate * scale * gw
-        new = np.sign(raw) * np.maximum(np.abs(raw) - rate * scale * l1, 0)
+        gw, gt = gradient(v, theta)
+        raw = v - rate * gw
+        new, new_theta = np.sign(raw) * np.maximum(np.abs(raw) - rate * l1, 0), theta - rate * gt
+        if (v - new) @ (new - w) + (theta - new_theta) @ (new_theta - last) > 0:
+            t = 1.0  # the momentum points uphill
         t_new = (1 + np.sqrt(1 + 4 * t * t)) / 2
-        v, w, t = new + (t - 1) / t_new * (new - w), new, t_new
-        theta = np.maximum.accumulate(theta - rate * gt + np.arange(top) * 1e-9)
+        v, theta = new + (t - 1) / t_new * (new - w), new_theta + (t - 1) / t_new * (new_theta - last)
+        theta = np.maximum.accumulate(theta)
+        w, last, t = new, new_theta, t_new
     weights[used] = w
-    return OrdinalModel(weights, theta)
+    return OrdinalModel(weights, np.maximum.accumulate(last))
 
 
 def graded(rows: list[np.ndarray], toxic: np.ndarray) -> np.ndarray:
