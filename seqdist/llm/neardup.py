@@ -3,8 +3,10 @@
 1. A text becomes its set of 5-word shingles; texts with equal sets form one class, which is represented once.
 2. BANDS x ROWS MinHashes; classes that agree on a whole band are candidates.  A pair at the threshold is missed by all
    bands with probability (1 - 0.75^5)^45 = 5e-6.
-3. In each bucket all members are first paired with its least member only; what these links connect needs no further
-   pairs.  Then buckets that still hold several components give the pairs between those (none within one).
+3. In each bucket all members are first paired with its most central member only (the one that shares buckets with most
+   others: of a group of edited copies, the one edited least); what these links connect needs no further pairs.  Then
+   buckets that still hold several components give the pairs between those, none within one, as far as sketches of 4 bits
+   a MinHash leave them a chance above MISS.
 4. A pair's signatures are compared BATCH positions at a time; it is dropped as soon as the posterior probability (uniform
    prior) that its similarity reaches the threshold is below MISS.
 5. Survivors are decided on the full shingle sets: 100 * intersection >= 75 * union.
@@ -16,7 +18,7 @@ import math
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .graph import components
@@ -25,7 +27,7 @@ from .words import Rolling, slices, words
 
 SHINGLE = 5
 BANDS, ROWS = 45, 5
-BATCH, MISS = 25, 1e-7
+BATCH, MISS = 25, 1e-5
 PERCENT = 75
 _random = np.random.Generator(np.random.PCG64(7))
 _MULTIPLY = _random.integers(1, 2**32, (2, BANDS * ROWS), dtype=np.uint32) | np.uint32(1)
@@ -69,6 +71,35 @@ def signatures(sets: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return out
 
 
+SKETCH = BANDS * ROWS // 16 * 16  # positions, 16 to a 64-bit word
+
+
+def sketches(signature: np.ndarray) -> np.ndarray:
+    """The low 4 bits of SKETCH MinHashes, 16 in a 64-bit word."""
+    low = (signature[:, :SKETCH] & np.uint16(15)).astype(np.uint64).reshape(len(signature), -1, 16)
+    return (low << (np.arange(16, dtype=np.uint64) * np.uint64(4))).sum(axis=2, dtype=np.uint64).view(np.int64)
+
+
+def most_differences(threshold: float = PERCENT / 100, miss: float = MISS) -> int:
+    """Positions of two sketches that may differ: more have a probability below miss at the threshold."""
+    q, left, k = (1 - threshold) * 15 / 16, 1.0, -1
+    while left > miss:
+        k += 1
+        left -= math.exp(math.lgamma(SKETCH + 1) - math.lgamma(k + 1) - math.lgamma(SKETCH + 1 - k) + k * math.log(q) + (SKETCH - k) * math.log1p(-q))
+    return k
+
+
+def differences(a: str, b: str) -> Column:
+    """Positions in which two sketch columns differ."""
+    out = F.lit(0)
+    for i in range(SKETCH // 16):
+        x = F.get(a, F.lit(i)).bitwiseXOR(F.get(b, F.lit(i)))
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 1))
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 2)).bitwiseAND(F.lit(0x1111111111111111))
+        out = out + F.bit_count(x)
+    return out
+
+
 def band_keys(signature: np.ndarray) -> np.ndarray:
     """One 64-bit key for each band."""
     s = signature.reshape(len(signature), BANDS, ROWS).astype(np.uint64)
@@ -154,28 +185,35 @@ def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -
     classes = cut(full.groupBy("cls").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("sig").alias("sig")))
 
     def banded(batch: pa.RecordBatch) -> dict:
+        sig = np.frombuffer(b"".join(batch.column(1).to_pylist()), dtype=np.uint16).reshape(-1, BANDS * ROWS)
+        return {"cls": batch.column(0), "keys": list_array(band_keys(sig).ravel(), np.full(len(sig), BANDS), pa.int64())}
+
+    def sketched(batch: pa.RecordBatch) -> dict:
         sig = np.frombuffer(b"".join(batch.column(2).to_pylist()), dtype=np.uint16).reshape(-1, BANDS * ROWS)
-        return {"cls": batch.column(0), "n": batch.column(1), "keys": list_array(band_keys(sig).ravel(), np.full(len(sig), BANDS), pa.int64())}
+        return {"cls": batch.column(0), "n": batch.column(1), "sketch": list_array(sketches(sig).ravel(), np.full(len(sig), SKETCH // 16), pa.int64())}
 
-    bands = map_batches(classes.select("cls", "n", "sig"), banded, "cls long, n long, keys array<long>").select("cls", "n", F.explode("keys").alias("key"))
-    buckets = bands.groupBy("key").agg(F.min("cls").alias("least"), F.max("cls").alias("most")).where("least <> most").select("key", "least")
+    bands = map_batches(classes.select("cls", "sig"), banded, "cls long, keys array<long>").select("cls", F.explode("keys").alias("key"))
+    buckets = bands.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
     members = cut(bands.join(buckets, "key"))
-    stars = cut(members.where("cls <> least").select(F.col("least").alias("a"), F.col("cls").alias("b")).distinct())
+    degrees = cut(members.groupBy("cls").agg(F.sum("size").alias("degree")))
+    leaders = members.join(degrees, "cls").groupBy("key").agg(F.max(F.struct("degree", "cls"))["cls"].alias("leader"))
+    stars = members.join(leaders, "key").where("cls <> leader").select(F.least("cls", "leader").alias("a"), F.greatest("cls", "leader").alias("b"))
+    stars = cut(stars.distinct())
     links = cut(linked(stars, classes, texts))
     roots = components(links)
 
-    placed = members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "cls", "n", F.coalesce("root", "cls").alias("root"))
+    placed = members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "cls", F.coalesce("root", "cls").alias("root"))
     mixed = placed.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("key")
-    placed = cut(placed.join(mixed, "key", "left_semi"))
-    x, y = (placed.select("key", F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("root").alias(f"root_{c}")) for c in "ab")
-    across = x.join(y, "key").where(f"root_a < root_b and 100 * least(n_a, n_b) >= {PERCENT} * greatest(n_a, n_b)")
-    across = across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(stars, ["a", "b"], "left_anti")
+    short = map_batches(classes.join(degrees, "cls", "left_semi").select("cls", "n", "sig"), sketched, "cls long, n long, sketch array<long>")
+    placed = cut(placed.join(mixed, "key", "left_semi").join(short, "cls"))
+    x, y = (placed.select("key", F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("root").alias(f"root_{c}"), F.col("sketch").alias(f"sketch_{c}")) for c in "ab")
+    near = F.expr(f"root_a < root_b and 100 * least(n_a, n_b) >= {PERCENT} * greatest(n_a, n_b)") & (differences("sketch_a", "sketch_b") <= most_differences())
+    across = x.join(y, (x["key"] == y["key"]) & near).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(stars, ["a", "b"], "left_anti")
     more = cut(linked(cut(across), classes, texts))
     if not more.isEmpty():
         roots = components(links.unionByName(more))
 
-    known = classes.select("cls", "rep").join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "rep", F.coalesce("root", "cls").alias("root"))
-    known = cut(known)
+    known = cut(classes.select("cls", "rep").join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "rep", F.coalesce("root", "cls").alias("root")))
     named = known.join(known.groupBy("root").agg(F.min("rep").alias("component_id")), "root").select("cls", "component_id")
     component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
     return rows.drop("sig").join(named, "cls", "left").select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
