@@ -86,7 +86,7 @@ class Table:
 class Encoder:
     """A tokenizer that remembers the ids of pieces by their hash; forgets everything when full, so memory is bounded."""
 
-    def __init__(self, path: str, most: int = 1_500_000):
+    def __init__(self, path: str, most: int = 700_000):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -162,7 +162,7 @@ def tokenize(docs: DataFrame, vocabulary: str, *, id_col: str = "doc_id", text_c
     def run(batches):
         part, before, own = TaskContext.get().partitionId(), 0, encoder(vocabulary)
         for whole in batches:
-            for a, b in slices(whole.column(1)):
+            for a, b in slices(whole.column(1), 256 << 10):
                 batch = whole.slice(a, b - a)
                 ids, sizes = own.encode(batch.column(1), end_id)
                 first = before + np.cumsum(sizes) - sizes

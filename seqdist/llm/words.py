@@ -92,7 +92,7 @@ def sums(values: np.ndarray, first: np.ndarray) -> np.ndarray:
     return total[first[1:]] - total[first[:-1]]
 
 
-def slices(column: pa.Array, most: int = 2 << 20) -> Iterator[tuple[int, int]]:
+def slices(column: pa.Array, most: int = 512 << 10) -> Iterator[tuple[int, int]]:
     """Row ranges whose texts together have about `most` bytes (or one text, if that is longer)."""
     sizes = np.asarray(pa.compute.fill_null(pa.compute.binary_length(column), 0), dtype=np.int64)
     at, total = 0, np.cumsum(sizes)
