@@ -125,3 +125,33 @@ def gram_hashes(h: np.ndarray, n: int) -> np.ndarray:
 def counted(df: DataFrame, limit: int) -> bool:
     """Whether df has at most limit rows, without counting further."""
     return len(df.select(F.lit(1)).limit(limit + 1).take(limit + 1)) <= limit
+
+
+def rows_that_may_be_in(rows: DataFrame, ids: DataFrame, key: str, most_bits: int = 1 << 27) -> DataFrame:
+    """The rows whose key is among those of ids, and a few others: a Bloom filter, so what follows shuffles little else.
+
+    The filter has 16 bits a key up to most_bits (16 MB), the proven bound of what is collected and broadcast; with more
+    keys it lets more through, never less.  Null keys are let through.
+    """
+    spark = rows.sparkSession
+    bits = 1 << 16
+    while bits < most_bits and bits < 16 * ids.count():
+        bits *= 2
+    slots = [F.pmod(F.xxhash64(F.col(key), F.lit(seed)), F.lit(bits)) for seed in (1, 2)]
+    words = ids.where(F.col(key).isNotNull()).select(F.explode(F.array(*slots)).alias("slot")).groupBy(F.shiftright("slot", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(slot & 63 as int))")).alias("mask"))
+    found = words.toArrow()
+    filled = np.zeros(bits // 64, dtype=np.int64)
+    filled[found.column(0).to_numpy()] = found.column(1).to_numpy()
+    shared = spark.sparkContext.broadcast(filled)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ok = np.ones(batch.num_rows, dtype=bool)
+            for k in (0, 1):
+                slot = batch.column(k).to_numpy(zero_copy_only=False)
+                ok &= (shared.value[slot >> 6] >> (slot & 63) & 1) > 0
+            ok |= np.asarray(batch.column(2).is_null())
+            yield pa.RecordBatch.from_arrays([c.filter(pa.array(ok)) for c in batch.columns[2:]], names=batch.schema.names[2:])
+
+    first = [F.col(key), *(F.col(c) for c in rows.columns if c != key)]
+    return rows.select(*(s.alias(f"_slot{i}") for i, s in enumerate(slots)), *first).mapInArrow(run, rows.select(*first).schema)
