@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .shared import partitions, read
+from .shared import cut, partitions, read
 
 WEIGHTS = (5, 2, 1)
 TILTS = (0.5, 0.0, -0.5)
@@ -65,6 +65,7 @@ def assign(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", s
     inner = F.regexp_replace(text, f"^{blank}|{blank}$", "")
     size = F.when(inner == "", F.lit(0)).otherwise(F.size(F.split(inner, blank))).cast("long")
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size"))
+    rows = cut(rows)  # the texts are read and counted once
     rows = rows.withColumn("place", F.xxhash64("doc_id", F.lit(seed)))
     totals = rows.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("rows"))
     targets = source_targets(totals.select("source", "source_size"), weights, tilts, limit)
