@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import langid, licenses, mixing, neardup, quality, substrings, tokens, toxicity
+from . import langid, licenses, mixing, neardup, quality, substrings, tokens, toxicity, warc
 
 QUERIES = {
     "op1_token_output": tokens.op1_token_output,
@@ -10,8 +10,9 @@ QUERIES = {
     "op4_mixing": mixing.op4_mixing,
     "op5_substring_dedup": substrings.op5_substring_dedup,
     "op6_quality_rules": quality.op6_quality_rules,
+    "op7_warc": warc.op7_warc,
     "op8_toxicity": toxicity.op8_toxicity,
     "op9_license_scan": licenses.op9_license_scan,
     "op10_language_id": langid.op10_language_id,
 }
-SQL: dict[str, str] = {"op3_near_duplicates": neardup.SQL, "op5_substring_dedup": substrings.SQL, "op6_quality_rules": quality.SQL}
+SQL: dict[str, str] = {"op3_near_duplicates": neardup.SQL, "op5_substring_dedup": substrings.SQL, "op6_quality_rules": quality.SQL, "op7_warc": warc.SQL}
