@@ -6,7 +6,8 @@ WARC/1.0 files in any file system Spark knows, committed task by task.
 Reading splits the archives at the magic line, which Spark does in parallel within a file.  Every magic is a candidate
 record; its header's length names the successor's offset.  Candidates whose successor is the next candidate of their block
 form runs; runs point to the run their last successor lies in; pointer jumping from the file's start doubles the reach of
-each round, and what it never reaches is payload that happens to hold the magic.
+each round, and what it never reaches is payload that happens to hold the magic.  Headers themselves must not hold the magic:
+the writer puts addresses in angle brackets, as WARC/1.0 has it, so none of its header lines can end like one.
 """
 
 from __future__ import annotations
@@ -46,7 +47,7 @@ def write_archive(pages: DataFrame, path: str, *, id_col: str = "page_id", url_c
     block = F.when(again, http).otherwise(F.concat(http, F.col("payload")))
     header = F.concat(
         F.lit(MAGIC + "WARC-Type: "), F.when(again, F.lit("revisit")).otherwise(F.lit("response")), F.lit("\r\nWARC-Record-ID: "), name(F.col("id")),
-        F.lit("\r\nWARC-Date: 2000-01-01T00:00:00Z\r\nWARC-Target-URI: "), F.col("url"), F.lit("\r\nWARC-Payload-Digest: sha1:"), F.col("digest"), F.lit("\r\nX-Payload-Length: "), F.col("size"),
+        F.lit("\r\nWARC-Date: 2000-01-01T00:00:00Z\r\nWARC-Target-URI: <"), F.col("url"), F.lit(">\r\nWARC-Payload-Digest: sha1:"), F.col("digest"), F.lit("\r\nX-Payload-Length: "), F.col("size"),
         F.when(again, F.concat(F.lit("\r\nWARC-Profile: http://netpreserve.org/warc/1.0/revisit/identical-payload-digest\r\nWARC-Refers-To: "), name(F.col("keeper")))).otherwise(F.lit("")),
         F.lit("\r\nContent-Type: application/http; msgtype=response\r\nContent-Length: "), F.octet_length(block), F.lit(END),
     )
