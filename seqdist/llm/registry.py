@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import langid, licenses, mixing, neardup, quality, substrings, tokens, toxicity, warc
+from . import decontaminate, langid, licenses, mixing, neardup, quality, substrings, tokens, toxicity, warc
 
 QUERIES = {
     "op1_token_output": tokens.op1_token_output,
+    "op2_decontamination": decontaminate.op2_decontamination,
     "op3_near_duplicates": neardup.op3_near_duplicates,
     "op4_mixing": mixing.op4_mixing,
     "op5_substring_dedup": substrings.op5_substring_dedup,
