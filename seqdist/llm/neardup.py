@@ -4,9 +4,9 @@
 2. BANDS x ROWS MinHashes; classes that agree on a whole band are candidates.  A pair at the threshold is missed by all
    bands with probability (1 - 0.75^5)^45 = 5e-6.
 3. In each bucket all members are first paired with its most central member only (the one that shares buckets with most
-   others: of a group of edited copies, the one edited least); what these links connect needs no further pairs.  Then
-   buckets that still hold several components give the pairs between those, none within one, as far as sketches of 4 bits
-   a MinHash leave them a chance above MISS.
+   others: of a group of edited copies, the one edited least); what these links connect needs no further pairs.  Then the
+   members of buckets that still hold several components are gathered by leader, and blocks of at most BLOCK of them are
+   compared with each other, inside a component never; only links leave the comparison.
 4. A pair's signatures are compared BATCH positions at a time; it is dropped as soon as the posterior probability (uniform
    prior) that its similarity reaches the threshold is below MISS.
 5. Survivors are decided on the full shingle sets: 100 * intersection >= 75 * union.
@@ -18,16 +18,17 @@ import math
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .graph import components
-from .shared import cut, list_array, map_batches, mix64, read
+from .shared import cut, list_array, map_batches, mix64, ranges, read
 from .words import Rolling, slices, words
 
 SHINGLE = 5
 BANDS, ROWS = 45, 5
 BATCH, MISS = 25, 1e-5
+BLOCK = 400
 PERCENT = 75
 _random = np.random.Generator(np.random.PCG64(7))
 _MULTIPLY = _random.integers(1, 2**32, (2, BANDS * ROWS), dtype=np.uint32) | np.uint32(1)
@@ -71,35 +72,6 @@ def signatures(sets: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return out
 
 
-SKETCH = BANDS * ROWS // 16 * 16  # positions, 16 to a 64-bit word
-
-
-def sketches(signature: np.ndarray) -> np.ndarray:
-    """The low 4 bits of SKETCH MinHashes, 16 in a 64-bit word."""
-    low = (signature[:, :SKETCH] & np.uint16(15)).astype(np.uint64).reshape(len(signature), -1, 16)
-    return (low << (np.arange(16, dtype=np.uint64) * np.uint64(4))).sum(axis=2, dtype=np.uint64).view(np.int64)
-
-
-def most_differences(threshold: float = PERCENT / 100, miss: float = MISS) -> int:
-    """Positions of two sketches that may differ: more have a probability below miss at the threshold."""
-    q, left, k = (1 - threshold) * 15 / 16, 1.0, -1
-    while left > miss:
-        k += 1
-        left -= math.exp(math.lgamma(SKETCH + 1) - math.lgamma(k + 1) - math.lgamma(SKETCH + 1 - k) + k * math.log(q) + (SKETCH - k) * math.log1p(-q))
-    return k
-
-
-def differences(a: str, b: str) -> Column:
-    """Positions in which two sketch columns differ."""
-    out = F.lit(0)
-    for i in range(SKETCH // 16):
-        x = F.get(a, F.lit(i)).bitwiseXOR(F.get(b, F.lit(i)))
-        x = x.bitwiseOR(F.shiftrightunsigned(x, 1))
-        x = x.bitwiseOR(F.shiftrightunsigned(x, 2)).bitwiseAND(F.lit(0x1111111111111111))
-        out = out + F.bit_count(x)
-    return out
-
-
 def band_keys(signature: np.ndarray) -> np.ndarray:
     """One 64-bit key for each band."""
     s = signature.reshape(len(signature), BANDS, ROWS).astype(np.uint64)
@@ -127,11 +99,11 @@ def least_agreements(threshold: float = PERCENT / 100, miss: float = MISS) -> li
     return out
 
 
-def plausible(pairs: DataFrame, sigs: DataFrame) -> DataFrame:
+def plausible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
     """The pairs (a, b) that sequential comparison of their signatures doesn't rule out."""
     needed = least_agreements()
-    one = pairs.join(sigs.select(F.col("cls").alias("a"), F.col("sig").alias("sig_a")), "a")
-    two = one.join(sigs.select(F.col("cls").alias("b"), F.col("sig").alias("sig_b")), "b").select("a", "b", "sig_a", "sig_b")
+    one = pairs.join(classes.select(F.col("cls").alias("a"), F.col("sig").alias("sig_a")), "a")
+    two = one.join(classes.select(F.col("cls").alias("b"), F.col("sig").alias("sig_b")), "b").select("a", "b", "sig_a", "sig_b")
 
     def run(batch: pa.RecordBatch) -> dict:
         x, y = (np.frombuffer(b"".join(batch.column(k).to_pylist()), dtype=np.uint16).reshape(-1, BANDS * ROWS) for k in (2, 3))
@@ -145,11 +117,9 @@ def plausible(pairs: DataFrame, sigs: DataFrame) -> DataFrame:
     return map_batches(two, run, "a long, b long")
 
 
-def linked(pairs: DataFrame, sigs: DataFrame, docs: DataFrame) -> DataFrame:
-    """The pairs (a, b) of classes whose full sets are similar enough.  docs: (doc_id, text)."""
-    left = cut(plausible(pairs, sigs))
-    wanted = left.select(F.col("a").alias("cls")).unionByName(left.select(F.col("b").alias("cls"))).distinct()
-    ids = sigs.select("cls", "rep").join(wanted, "cls", "left_semi").select(F.col("rep").alias("doc_id")).distinct()
+def sets_of(wanted: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
+    """(cls, shingles) of the classes in wanted (cls), out of docs (doc_id, text)."""
+    ids = classes.select("cls", "rep").join(wanted, "cls", "left_semi").select(F.col("rep").alias("doc_id")).distinct()
 
     def run(batch: pa.RecordBatch):
         for a, b in slices(batch.column(0)):
@@ -158,13 +128,75 @@ def linked(pairs: DataFrame, sigs: DataFrame, docs: DataFrame) -> DataFrame:
 
     # rows that share the id but not the set are in other classes and join nothing; equal rows are one
     sets = map_batches(docs.join(ids, "doc_id", "left_semi").select("text"), run, "cls long, shingles array<long>")
-    sets = cut(sets.groupBy("cls").agg(F.first("shingles").alias("shingles")))
+    return cut(sets.groupBy("cls").agg(F.first("shingles").alias("shingles")))
+
+
+def linked(pairs: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
+    """The pairs (a, b) of classes whose full sets are similar enough.  docs: (doc_id, text)."""
+    left = cut(plausible(pairs, classes))
+    sets = sets_of(left.select(F.col("a").alias("cls")).unionByName(left.select(F.col("b").alias("cls"))).distinct(), classes, docs)
     one = left.join(sets.select(F.col("cls").alias("b"), F.col("shingles").alias("y")), "b")
     two = one.join(sets.select(F.col("cls").alias("a"), F.col("shingles").alias("x")), "a")
     both = F.size(F.array_intersect("x", "y"))
     return two.where(100 * both >= PERCENT * (F.size("x") + F.size("y") - both)).select("a", "b")
 
 
+def links_between(table: pa.Table) -> list[tuple[int, int]]:
+    """Links between the rows of side 0 and of side 1 (or among those of side 0, if there are no others) of other roots.
+
+    Links that join two roots joined before are left out.
+    """
+    side, cls, root = (table.column(c).to_numpy() for c in ("side", "cls", "root"))
+    sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), dtype=np.uint16).reshape(-1, BANDS * ROWS)
+    lists = table.column("shingles").combine_chunks()
+    flat, at = lists.values.to_numpy(), lists.offsets.to_numpy().astype(np.int64)
+    n = np.diff(at)
+    x, y = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+    alone = not len(y)
+    y = x if alone else y
+    alive = (root[x][:, None] != root[y][None, :]) & (100 * np.minimum(n[x][:, None], n[y][None, :]) >= PERCENT * np.maximum(n[x][:, None], n[y][None, :]))
+    if alone:
+        alive &= np.arange(len(x))[:, None] < np.arange(len(y))[None, :]
+    agreed, before = np.zeros(alive.shape, dtype=np.int16), 0
+    for upto, least in least_agreements():
+        if not alive.any():
+            return []
+        for k in range(before, upto):
+            agreed += sig[x, k][:, None] == sig[y, k][None, :]
+        alive &= agreed >= least
+        before = upto
+    out, joined = [], set()
+    for i in np.flatnonzero(alive.any(axis=1)):
+        others = y[alive[i]]
+        own = flat[at[x[i]] : at[x[i]] + n[x[i]]]
+        each = ranges(at[others], n[others])
+        inside = np.isin(flat[each], own)
+        both = np.add.reduceat(inside.astype(np.int64), np.cumsum(n[others]) - n[others])
+        for o in others[100 * both >= PERCENT * (n[x[i]] + n[others] - both)]:
+            roots = (min(root[x[i]], root[o]), max(root[x[i]], root[o]))
+            if roots not in joined:
+                joined.add(roots)
+                out.append((int(cls[x[i]]), int(cls[o])))
+    return out
+
+
+def linked_in_blocks(members: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
+    """Links (a, b) between members (leader, cls, root) of one leader and of other roots."""
+    sizes = members.groupBy("leader").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
+    full = members.join(classes.select("cls", "sig"), "cls").join(sets_of(members.select("cls").distinct(), classes, docs), "cls")
+    placed = full.join(sizes, "leader").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
+    left = F.transform(F.sequence("block", F.col("blocks") - 1), lambda j: F.struct(F.col("block").alias("i"), j.alias("j"), F.lit(0).alias("side")))
+    right = F.transform(F.sequence(F.lit(0), F.col("block")), lambda i: F.struct(i.alias("i"), F.col("block").alias("j"), F.lit(1).alias("side")))
+    right = F.filter(right, lambda t: t["i"] < t["j"])
+    spread = placed.select("leader", "cls", "root", "sig", "shingles", F.inline(F.concat(left, right)))
+
+    def run(table: pa.Table) -> pa.Table:
+        found = links_between(table)
+        return pa.table({"a": pa.array([min(p) for p in found], pa.int64()), "b": pa.array([max(p) for p in found], pa.int64())})
+
+    return spread.groupBy("leader", "i", "j").applyInArrow(run, "a long, b long").distinct()
+
+
 def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for every row.
 
@@ -188,28 +220,20 @@ def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -
         sig = np.frombuffer(b"".join(batch.column(1).to_pylist()), dtype=np.uint16).reshape(-1, BANDS * ROWS)
         return {"cls": batch.column(0), "keys": list_array(band_keys(sig).ravel(), np.full(len(sig), BANDS), pa.int64())}
 
-    def sketched(batch: pa.RecordBatch) -> dict:
-        sig = np.frombuffer(b"".join(batch.column(2).to_pylist()), dtype=np.uint16).reshape(-1, BANDS * ROWS)
-        return {"cls": batch.column(0), "n": batch.column(1), "sketch": list_array(sketches(sig).ravel(), np.full(len(sig), SKETCH // 16), pa.int64())}
-
     bands = map_batches(classes.select("cls", "sig"), banded, "cls long, keys array<long>").select("cls", F.explode("keys").alias("key"))
     buckets = bands.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
     members = cut(bands.join(buckets, "key"))
     degrees = cut(members.groupBy("cls").agg(F.sum("size").alias("degree")))
     leaders = members.join(degrees, "cls").groupBy("key").agg(F.max(F.struct("degree", "cls"))["cls"].alias("leader"))
-    stars = members.join(leaders, "key").where("cls <> leader").select(F.least("cls", "leader").alias("a"), F.greatest("cls", "leader").alias("b"))
-    stars = cut(stars.distinct())
-    links = cut(linked(stars, classes, texts))
+    members = cut(members.join(leaders, "key").select("key", "leader", "cls"))
+    stars = members.where("cls <> leader").select(F.least("cls", "leader").alias("a"), F.greatest("cls", "leader").alias("b"))
+    links = cut(linked(cut(stars.distinct()), classes, texts))
     roots = components(links)
 
-    placed = members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "cls", F.coalesce("root", "cls").alias("root"))
+    placed = cut(members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "leader", "cls", F.coalesce("root", "cls").alias("root")))
     mixed = placed.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("key")
-    short = map_batches(classes.join(degrees, "cls", "left_semi").select("cls", "n", "sig"), sketched, "cls long, n long, sketch array<long>")
-    placed = cut(placed.join(mixed, "key", "left_semi").join(short, "cls"))
-    x, y = (placed.select("key", F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("root").alias(f"root_{c}"), F.col("sketch").alias(f"sketch_{c}")) for c in "ab")
-    near = F.expr(f"root_a < root_b and 100 * least(n_a, n_b) >= {PERCENT} * greatest(n_a, n_b)") & (differences("sketch_a", "sketch_b") <= most_differences())
-    across = x.join(y, (x["key"] == y["key"]) & near).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(stars, ["a", "b"], "left_anti")
-    more = cut(linked(cut(across), classes, texts))
+    mixed = cut(placed.join(mixed, "key", "left_semi").select("leader", "cls", "root").distinct())
+    more = cut(linked_in_blocks(mixed, classes, texts))
     if not more.isEmpty():
         roots = components(links.unionByName(more))
 

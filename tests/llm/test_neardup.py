@@ -59,7 +59,6 @@ def test_repeated_rows_null_ids_and_no_rows(spark):
 def test_bounds():
     for n, m in neardup.least_agreements():
         assert 0 <= m < 0.75 * n
-    assert 60 < neardup.most_differences() < 100
 
 
 def test_components_of_long_path(spark):
