@@ -1,12 +1,61 @@
-"""The corpus pipeline: documents pass through five of the operators of seqdist.llm, one after the other."""
+"""The corpus pipeline: documents pass through five of the operators of seqdist.llm, one after the other.
+
+Each stage gets what its predecessor kept, written and read again, and returns the columns of documents; the last returns
+the token files' digest: doc_id, start, n_tokens, ids_crc32 for each row that it got.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from seqdist.llm import decontaminate, mixing, neardup, tokens, toxicity
+from seqdist.llm.shared import cut, read, rows_that_may_be_in
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rejects documents whose grade of toxicity is 1 or more with probability 0.5 or more."""
+    return toxicity.keep_clean(docs, toxicity.fit(docs, read(spark, sf_dir, "labels")))
+
+
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keeps the document of the smallest id of each group of near-duplicates; of rows that share that id, one."""
+    gone = cut(neardup.groups(docs).where(~F.col("kept")).select(F.col("doc_id").alias("doc_id")).distinct())
+    one = docs.dropDuplicates(["doc_id"]) if _repeats(docs) else docs
+    # only rows that the filter cannot rule out are shuffled: those of ids that go, and a few more
+    suspects = rows_that_may_be_in(one, gone, "doc_id").select(one.columns)
+    sure = rows_that_may_be_in(one, gone, "doc_id", outside=True).select(one.columns)
+    return sure.unionByName(suspects.join(gone, "doc_id", "left_anti"))
+
+
+def _repeats(docs: DataFrame) -> bool:
+    """Whether any id has several rows (read from the id column alone)."""
+    return not docs.groupBy("doc_id").count().where("count > 1").isEmpty()
+
+
+def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rejects documents that hold a benchmark item."""
+    return decontaminate.keep_clean(docs, read(spark, sf_dir, "benchmark"))
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents by the curriculum's plan: a row for each copy taken, in training order."""
+    return mixing.mix(docs)
+
+
+def write_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token files of what is left, read back."""
+    return tokens.checksums(tokens.write_and_read(docs))
 
-from seqdist.llm.shared import cut, read
 
-STAGES: list = []
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("near_duplicates", drop_near_copies),
+    ("decontamination", drop_contaminated),
+    ("mixing", mix_sources),
+    ("token_output", write_tokens),
+]
+#: The learned and tokenizing stages have no SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 

@@ -127,11 +127,11 @@ def counted(df: DataFrame, limit: int) -> bool:
     return len(df.select(F.lit(1)).limit(limit + 1).take(limit + 1)) <= limit
 
 
-def rows_that_may_be_in(rows: DataFrame, ids: DataFrame, key: str, most_bits: int = 1 << 27) -> DataFrame:
+def rows_that_may_be_in(rows: DataFrame, ids: DataFrame, key: str, most_bits: int = 1 << 27, outside: bool = False) -> DataFrame:
     """The rows whose key is among those of ids, and a few others: a Bloom filter, so what follows shuffles little else.
 
     The filter has 16 bits a key up to most_bits (16 MB), the proven bound of what is collected and broadcast; with more
-    keys it lets more through, never less.  Null keys are let through.
+    keys it lets more through, never less.  Null keys are let through.  outside gives all the other rows instead.
     """
     spark = rows.sparkSession
     bits = 1 << 16
@@ -151,6 +151,7 @@ def rows_that_may_be_in(rows: DataFrame, ids: DataFrame, key: str, most_bits: in
                 slot = batch.column(k).to_numpy(zero_copy_only=False)
                 ok &= (shared.value[slot >> 6] >> (slot & 63) & 1) > 0
             ok |= np.asarray(batch.column(2).is_null())
+            ok = ~ok if outside else ok
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(ok)) for c in batch.columns[2:]], names=batch.schema.names[2:])
 
     first = [F.col(key), *(F.col(c) for c in rows.columns if c != key)]
