@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import cut, list_array, map_batches, ranges, read
+from .shared import cut, list_array, map_batches, ranges, read, small_batches
 from .words import Words, slices, words
 
 BITS = 18
@@ -337,6 +337,7 @@ def keep_clean(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id",
             found |= np.array([bool(x) for x in hits_in(block.value, column)], dtype=bool)
         return pd.Series(found)
 
+    small_batches(docs.sparkSession)
     return docs.where(~holds(F.col(text_col).cast("string")))
 
 

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .graph import components
-from .shared import cut, list_array, map_batches, mix64, ranges, read
+from .shared import cut, give_back, list_array, map_batches, mix64, ranges, read
 from .words import Rolling, slices, words
 
 SHINGLE = 5
@@ -192,6 +192,7 @@ def linked_in_blocks(members: DataFrame, classes: DataFrame, docs: DataFrame) ->
 
     def run(table: pa.Table) -> pa.Table:
         found = links_between(table)
+        give_back()
         return pa.table({"a": pa.array([min(p) for p in found], pa.int64()), "b": pa.array([max(p) for p in found], pa.int64())})
 
     return spread.groupBy("leader", "i", "j").applyInArrow(run, "a long, b long").distinct()

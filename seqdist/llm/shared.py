@@ -36,12 +36,31 @@ def cut(df: DataFrame, **options: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small_batches(spark: SparkSession, most: int = 2000) -> None:
+    """Rows that go to Python at a time: texts are long, and an executor holds a batch several times over."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= most:
+        spark.conf.set(key, str(most))
+
+
+def give_back() -> None:
+    """Hands freed memory back to the system at the end of a task: workers live on, and so would their largest size."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
 def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[dict] | dict], schema: str) -> DataFrame:
     """mapInArrow with fn: record batch -> one dict of columns, or several.  Partition order is kept."""
+    small_batches(df.sparkSession)
     target = df.sparkSession.createDataFrame([], schema).schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -53,6 +72,7 @@ def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[dict] | d
             for cols in [out] if isinstance(out, dict) else out:
                 arrays = [x if isinstance(x, (pa.Array, pa.ChunkedArray)) else pa.array(x, type=f.type) for f, x in zip(arrow, (cols[f.name] for f in arrow))]
                 yield pa.RecordBatch.from_arrays(arrays, schema=arrow)
+        give_back()
 
     return df.mapInArrow(run, target)
 

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import Window
 
-from .shared import list_array, map_batches, partitions, ranges, read, shared_dir
+from .shared import list_array, map_batches, partitions, ranges, read, shared_dir, small_batches
 from .words import BYTE, Rolling, raw, slices
 
 END_ID = 2
@@ -157,6 +157,7 @@ def tokenize(docs: DataFrame, vocabulary: str, *, id_col: str = "doc_id", text_c
     """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     rows = rows.repartitionByRange(partitions(docs.sparkSession), "doc_id").sortWithinPartitions("doc_id", "text")
+    small_batches(docs.sparkSession)
     schema = T.StructType.fromDDL("part int, first long, doc_id long, n_tokens long, ids array<int>")
 
     def run(batches):

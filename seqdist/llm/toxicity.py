@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import list_array, map_batches, read
+from .shared import list_array, map_batches, read, small_batches
 from .words import slices, words
 
 BITS = 20
@@ -203,6 +203,7 @@ def keep_clean(docs: DataFrame, model: OrdinalModel, *, text_col: str = "text")
         own = OrdinalModel(weights, shared.value[2])
         return pd.Series(own.at_least(own.scores(pa.array([t if isinstance(t, str) else None for t in texts], pa.string())))[:, 0] >= 0.5)
 
+    small_batches(docs.sparkSession)
     return docs.where(~toxic(F.col(text_col).cast("string")))
 
 
