@@ -159,11 +159,15 @@ def _padded(o: int) -> str:
     return f"CASE WHEN i + {o} < 1 THEN chr(2) WHEN i + {o} > len(chars) THEN chr(3) ELSE chars[i + {o}] END"
 
 
+def _same(o: int, d: int) -> str:
+    return f"CASE WHEN i + {o} >= 1 AND i + {o + d} <= len(chars) AND chars[i + {o}] = chars[i + {o + d}] THEN '1' ELSE '0' END"
+
+
 _FAMILY = {
     "unigram": [f"'U[{o}]=' || {_padded(o)}" for o in range(-2, 3)],
     "bigram": [f"'Bi[{o}]=' || {_padded(o)} || {_padded(o + 1)}" for o in range(-2, 2)],
-    "redup1": [f"'R1[{o}]=' || CASE WHEN {_padded(o)} = {_padded(o + 1)} THEN '1' ELSE '0' END" for o in range(-1, 2)],
-    "redup2": [f"'R2[{o}]=' || CASE WHEN {_padded(o)} = {_padded(o + 2)} THEN '1' ELSE '0' END" for o in range(-3, 2)],
+    "redup1": [f"'R1[{o}]=' || {_same(o, 1)}" for o in range(-1, 2)],
+    "redup2": [f"'R2[{o}]=' || {_same(o, 2)}" for o in range(-3, 2)],
 }
 
 
@@ -551,3 +555,64 @@ cn AS (SELECT doc_id, sent_no, array_to_string(list_transform(cs, lambda x: CASE
 @query(f"WITH {EN}, {CHUNK} SELECT doc_id, sent_no, tags FROM cn")
 def chunk_bmes(spark, d):
     return chunking.labeled(_en(spark, d)).select("doc_id", "sent_no", F.array_join("tags", "").alias("tags"))
+
+
+# --- taggers: no SQL says what they learn; tests hold the kernels against enumeration ------------------------------
+
+
+@query()
+def crf_segment(spark, d):
+    """A CRF of baseline attributes, trained on the labeled sources, segments the test sources: scores."""
+    from . import featurize
+    from .taggers import crf
+
+    labeled, test = generation(_en(spark, d, 0, 7)), generation(_en(spark, d, 18, 19))
+    model = crf.fit(labeled, featurize.Featurizer(bits=16), epochs=2)
+    return evaluate.prf(tags.decode_bmes(test), tags.decode_bmes(model.transform(corpora.unlabeled(test))))
+
+
+@query()
+def crf_marginals(spark, d):
+    """Posterior of each tag on the best path of the test sentences."""
+    from . import featurize
+    from .taggers import crf
+
+    model = crf.fit(generation(_en(spark, d, 0, 7)), featurize.Featurizer(bits=16), epochs=2)
+    return model.marginals(corpora.unlabeled(_en(spark, d, 18, 19))).select("doc_id", "sent_no", F.array_join("tags", "").alias("tags"), F.round("confidence", 4).alias("confidence"))
+
+
+def _small(spark, d):
+    return corpora.make(spark, d, u_chars=50_000, twentieths=5)
+
+
+@query()
+def cotrain_small(spark, d):
+    """Two rounds of the crossed loop with a quarter of the labels: the curve."""
+    from . import cotrain
+
+    c = _small(spark, d)
+    return cotrain.run(c.labeled, c.u_a, c.u_b, c.dev, cotrain.Config(max_rounds=2, epochs=3, bits=16, patience=3)).curve(spark)
+
+
+@query()
+def cv_choose_n(spark, d):
+    """Cross-validation of the integer that distributions are multiplied with."""
+    from . import cotrain
+
+    c = _small(spark, d)
+    scores, _ = cotrain.choose_scale(c.labeled, c.u_a, c.u_b, (5, 10), 2, cotrain.Config(epochs=1, bits=14, features=frozenset({"base", "dsf"})))
+    return spark.createDataFrame([(s["scale"], s["fold"], float(s["f"])) for s in scores], "scale int, fold int, f double")
+
+
+_DETAILS = " UNION ALL ".join(
+    f"SELECT '{name}' AS corpus, (SELECT count(DISTINCT w) FROM (SELECT unnest(words) AS w FROM {of} WHERE {where})) AS word_types, (SELECT sum(len(words))::BIGINT FROM {of} WHERE {where}) AS words, (SELECT count(DISTINCT c) FROM (SELECT unnest(chars) AS c FROM {of} WHERE {where})) AS char_types, (SELECT sum(len(chars))::BIGINT FROM {of} WHERE {where}) AS chars"
+    for name, of, where in (("labeled", "gold", "src <= 7"), ("in_domain", "gold", "src BETWEEN 8 AND 15"), ("out_of_domain", "page", "true"), ("conversations", "conv", "true"))
+)
+
+
+@query(f"WITH {EN}, {PAGES}, {_sentences('conv', 'SELECT conv_id * 1000 + turn AS doc_id, text, 0 AS src FROM conversations')} {_DETAILS}")
+def corpus_details(spark, d):
+    """Sizes of all corpora."""
+    from . import experiments
+
+    return experiments.corpus_details(spark, d)

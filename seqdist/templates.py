@@ -20,7 +20,7 @@ def attributes(chars: str, i: Column, unigram: int = 2, bigram: int = 2, redup1:
     the next; whether the one at -3..1 equals the next but one.
     """
     at = lambda o: _symbol(chars, i, o)
-    same = lambda o, d: F.when(at(o) == at(o + d), "1").otherwise("0")
+    same = lambda o, d: F.when(F.get(chars, i + o) == F.get(chars, i + o + d), "1").otherwise("0")  # noqa: E731  edges equal nothing
     out = {
         "unigram": [F.concat(F.lit(f"U[{o}]="), at(o)) for o in range(-unigram, unigram + 1)],
         "bigram": [F.concat(F.lit(f"Bi[{o}]="), at(o), at(o + 1)) for o in range(-bigram, bigram)],
