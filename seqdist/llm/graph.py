@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import cut
+from .shared import cut, drop
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -18,9 +18,13 @@ def components(edges: DataFrame) -> DataFrame:
     now = cut(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("least")).select("node", F.least("node", "least").alias("root")))
     while True:
         near = both.join(now.select(F.col("node").alias("b"), F.col("root").alias("other")), "b").groupBy(F.col("a").alias("node")).agg(F.min("other").alias("other"))
-        step = now.join(near, "node").select("node", F.col("root").alias("old"), F.least("root", "other").alias("root"))
+        step = now.select("node", "root").join(near, "node").select("node", F.col("root").alias("old"), F.least("root", "other").alias("root"))
         jump = now.select(F.col("node").alias("root"), F.col("root").alias("further"))
         new = cut(step.join(jump, "root").select("node", "old", F.least("root", "further").alias("root")))
         if new.where(F.col("old") != F.col("root")).limit(1).count() == 0:
-            return new.select("node", "root")
-        now = new.select("node", "root")
+            drop(both, now)
+            out = new.select("node", "root")
+            out._seqdist_path = new._seqdist_path
+            return out
+        drop(now)
+        now = new

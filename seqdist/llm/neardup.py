@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .graph import components
-from .shared import cut, give_back, list_array, map_batches, mix64, ranges, read
+from .shared import cut, drop, give_back, list_array, map_batches, mix64, ranges, read
 from .words import Rolling, slices, words
 
 SHINGLE = 5
@@ -138,7 +138,9 @@ def linked(pairs: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
     one = left.join(sets.select(F.col("cls").alias("b"), F.col("shingles").alias("y")), "b")
     two = one.join(sets.select(F.col("cls").alias("a"), F.col("shingles").alias("x")), "a")
     both = F.size(F.array_intersect("x", "y"))
-    return two.where(100 * both >= PERCENT * (F.size("x") + F.size("y") - both)).select("a", "b")
+    out = cut(two.where(100 * both >= PERCENT * (F.size("x") + F.size("y") - both)).select("a", "b"))
+    drop(left, sets)
+    return out
 
 
 def links_between(table: pa.Table) -> list[tuple[int, int]]:
@@ -183,7 +185,8 @@ def links_between(table: pa.Table) -> list[tuple[int, int]]:
 def linked_in_blocks(members: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
     """Links (a, b) between members (leader, cls, root) of one leader and of other roots."""
     sizes = members.groupBy("leader").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
-    full = members.join(classes.select("cls", "sig"), "cls").join(sets_of(members.select("cls").distinct(), classes, docs), "cls")
+    sets = sets_of(members.select("cls").distinct(), classes, docs)
+    full = members.join(classes.select("cls", "sig"), "cls").join(sets, "cls")
     placed = full.join(sizes, "leader").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
     left = F.transform(F.sequence("block", F.col("blocks") - 1), lambda j: F.struct(F.col("block").alias("i"), j.alias("j"), F.lit(0).alias("side")))
     right = F.transform(F.sequence(F.lit(0), F.col("block")), lambda i: F.struct(i.alias("i"), F.col("block").alias("j"), F.lit(1).alias("side")))
@@ -195,7 +198,9 @@ def linked_in_blocks(members: DataFrame, classes: DataFrame, docs: DataFrame) ->
         give_back()
         return pa.table({"a": pa.array([min(p) for p in found], pa.int64()), "b": pa.array([max(p) for p in found], pa.int64())})
 
-    return spread.groupBy("leader", "i", "j").applyInArrow(run, "a long, b long").distinct()
+    out = cut(spread.groupBy("leader", "i", "j").applyInArrow(run, "a long, b long").distinct())
+    drop(sets)
+    return out
 
 
 def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -213,9 +218,10 @@ def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -
             sig = iter(signatures(found, sizes))
             yield {"doc_id": batch.column(0).slice(a, b - a), "n_shingles": sizes, "cls": class_ids(found, sizes), "sig": [next(sig).tobytes() if n else None for n in sizes.tolist()]}
 
-    rows = cut(map_batches(texts, run, "doc_id long, n_shingles long, cls long, sig binary"))
-    full = rows.where("n_shingles > 0")
-    classes = cut(full.groupBy("cls").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("sig").alias("sig")))
+    signed = cut(map_batches(texts, run, "doc_id long, n_shingles long, cls long, sig binary"))
+    rows = cut(signed.drop("sig"))
+    classes = cut(signed.where("n_shingles > 0").groupBy("cls").agg(F.min("doc_id").alias("rep"), F.first("sig").alias("sig")))
+    drop(signed)
 
     def banded(batch: pa.RecordBatch) -> dict:
         sig = np.frombuffer(b"".join(batch.column(1).to_pylist()), dtype=np.uint16).reshape(-1, BANDS * ROWS)
@@ -223,25 +229,29 @@ def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -
 
     bands = map_batches(classes.select("cls", "sig"), banded, "cls long, keys array<long>").select("cls", F.explode("keys").alias("key"))
     buckets = bands.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-    members = cut(bands.join(buckets, "key"))
-    degrees = cut(members.groupBy("cls").agg(F.sum("size").alias("degree")))
-    leaders = members.join(degrees, "cls").groupBy("key").agg(F.max(F.struct("degree", "cls"))["cls"].alias("leader"))
-    members = cut(members.join(leaders, "key").select("key", "leader", "cls"))
-    stars = members.where("cls <> leader").select(F.least("cls", "leader").alias("a"), F.greatest("cls", "leader").alias("b"))
-    links = cut(linked(cut(stars.distinct()), classes, texts))
+    shared = cut(bands.join(buckets, "key"))
+    degrees = cut(shared.groupBy("cls").agg(F.sum("size").alias("degree")))
+    leaders = shared.join(degrees, "cls").groupBy("key").agg(F.max(F.struct("degree", "cls"))["cls"].alias("leader"))
+    members = cut(shared.join(leaders, "key").select("key", "leader", "cls"))
+    drop(shared, degrees)
+    stars = cut(members.where("cls <> leader").select(F.least("cls", "leader").alias("a"), F.greatest("cls", "leader").alias("b")).distinct())
+    links = linked(stars, classes, texts)
     roots = components(links)
 
     placed = cut(members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "leader", "cls", F.coalesce("root", "cls").alias("root")))
-    mixed = placed.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("key")
-    mixed = cut(placed.join(mixed, "key", "left_semi").select("leader", "cls", "root").distinct())
-    more = cut(linked_in_blocks(mixed, classes, texts))
+    several = placed.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("key")
+    mixed = cut(placed.join(several, "key", "left_semi").select("leader", "cls", "root").distinct())
+    drop(members, stars, placed)
+    more = linked_in_blocks(mixed, classes, texts)
     if not more.isEmpty():
+        drop(roots)
         roots = components(links.unionByName(more))
 
     known = cut(classes.select("cls", "rep").join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "rep", F.coalesce("root", "cls").alias("root")))
+    drop(classes, links, mixed, more, roots)
     named = known.join(known.groupBy("root").agg(F.min("rep").alias("component_id")), "root").select("cls", "component_id")
     component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
-    return rows.drop("sig").join(named, "cls", "left").select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
+    return rows.join(named, "cls", "left").select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
 
 
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

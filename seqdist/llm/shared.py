@@ -33,7 +33,17 @@ def cut(df: DataFrame, **options: str) -> DataFrame:
     """Writes df as a table in the shared folder and reads it back: lineage ends here, lost executors cost nothing."""
     spark, path = df.sparkSession, shared_dir(df.sparkSession)
     df.write.options(**options).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._seqdist_path = path
+    return out
+
+
+def drop(*tables: DataFrame) -> None:
+    """Deletes what cut wrote, once nothing that is still to be computed reads it."""
+    for df in tables:
+        if path := getattr(df, "_seqdist_path", None):
+            at = df.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
 
 def small_batches(spark: SparkSession, most: int = 2000) -> None:

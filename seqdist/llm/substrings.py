@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import cut, map_batches, read, rows_that_may_be_in
+from .shared import cut, drop, map_batches, read, rows_that_may_be_in
 from .words import Words, slices, words
 
 LENGTH = 20
@@ -119,6 +119,7 @@ def dedup_passages(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     wanted = wanted.join(once, "doc_id", "left").where("n_runs > coalesce(size(answers), 0)").select("doc_id", "answers")
     wanted = cut(wanted)
     open_ = cut(rows_that_may_be_in(texts, wanted.select("doc_id"), "doc_id").join(wanted, "doc_id"))
+    drop(wanted)
 
     def level_two(batch: pa.RecordBatch):
         for a, b in slices(batch.column(1)):
