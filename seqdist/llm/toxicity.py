@@ -62,7 +62,7 @@ class OrdinalModel:
         return self.at_least(self.scores(pa.array(texts, pa.string()))).sum(axis=1)
 
 
-def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4, z: float = 3.0, l1: float = 3e-4, steps: int = 2000) -> OrdinalModel:
+def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4, z: float = 5.0, l1: float = 3e-4, steps: int = 2000) -> OrdinalModel:
     """Accelerated proximal gradient on the mean negative log-likelihood with an L1 penalty on the shared weights.
 
     Buckets get a weight if they are in min_docs rows and their share of rows above grade 0 is z standard errors from the
