@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import cut, list_array, map_batches, ranges, read, small_batches
+from .shared import cut, give_back, list_array, map_batches, ranges, read, small_batches
 from .words import Words, slices, words
 
 BITS = 18
@@ -256,6 +256,7 @@ def build(docs: DataFrame, items: list[tuple[int, str]], *, id_col: str = "doc_i
         square = (idf[(w.hash[a:b] >> np.uint64(64 - BITS)).astype(np.int64)] ** 2).sum()
         z = vectors[index.place(w.hash[a:b].view(np.int64))].sum(axis=0) / np.sqrt(square)
         index.latent[k] = z / max(float(z @ z), 1e-6)
+    give_back()
     return index
 
 

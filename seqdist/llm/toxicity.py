@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import list_array, map_batches, read, small_batches
+from .shared import give_back, list_array, map_batches, read, small_batches
 from .words import slices, words
 
 BITS = 20
@@ -74,11 +74,12 @@ def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4
         return OrdinalModel(weights, np.array([-5.0 if k <= level else 5.0 for k in range(1, max(top, 1) + 1)]))
     flat, sizes, n = np.concatenate(rows), np.array([len(r) for r in rows]), len(rows)
     df, share = np.bincount(flat, minlength=1 << BITS), (grades > 0).mean()
-    high = np.bincount(flat, weights=np.repeat(grades > 0, sizes), minlength=1 << BITS)
+    high = np.bincount(flat[np.repeat(grades > 0, sizes)], minlength=1 << BITS)
     used = np.flatnonzero((df >= min_docs) & (np.abs(high - df * share) >= z * np.sqrt(np.maximum(df, 1) * share * (1 - share))))
-    place = np.full(1 << BITS, -1, dtype=np.int64)
+    place = np.full(1 << BITS, -1, dtype=np.int32)
     place[used] = np.arange(len(used))
-    doc, col = np.repeat(np.arange(n), sizes), place[flat]
+    doc, col = np.repeat(np.arange(n, dtype=np.int32), sizes), place[flat]
+    del flat, df, high, place
     doc, col = doc[col >= 0], col[col >= 0]
     logistic = lambda x: 1 / (1 + np.exp(-np.clip(x, -40, 40)))
 
@@ -160,9 +161,15 @@ def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col:
     # Proven bound of the broadcast: max_train rows of two longs for each label.
     texts = docs.select(F.col(id_col).cast("long").alias("_doc"), F.col(text_col).alias("_text"))
     sample = texts.join(F.broadcast(chosen), F.col("_doc") == F.col("_id"))
-    rows = sorted(features_of(sample, "_doc", "_text", "_label").collect(), key=lambda r: (r.id, r.buckets))
-    buckets, grades = [np.array(r.buckets, dtype=np.int32) for r in rows], np.array([r.grade for r in rows], dtype=np.int64)
-    return fit_ordinal(buckets, graded(buckets, grades) if grade_from_labels and len(grades) else grades)
+    found = features_of(sample, "_doc", "_text", "_label").toArrow().combine_chunks()  # as Arrow: a few bytes a bucket
+    lists, ids, grades = found.column("buckets").chunk(0) if found.num_rows else None, found.column("id").to_numpy(), found.column("grade").to_numpy()
+    flat, at = (lists.values.to_numpy(), lists.offsets.to_numpy()) if found.num_rows else (np.zeros(0, dtype=np.int32), np.zeros(1, dtype=np.int32))
+    order = sorted(range(len(ids)), key=lambda i: (ids[i], flat[at[i] : at[i + 1]].tobytes()))
+    buckets, grades = [flat[at[i] : at[i + 1]] for i in order], grades[order]
+    model = fit_ordinal(buckets, graded(buckets, grades) if grade_from_labels and len(grades) else grades)
+    del found, lists, flat, buckets
+    give_back()
+    return model
 
 
 def severity(docs: DataFrame, model: OrdinalModel, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
