@@ -267,7 +267,7 @@ def approx_av(spark, d):
     return ssf.accessor_variety(_en(spark, d), approx=True)
 
 
-def _ssf_sql() -> str:
+def ssf_sql() -> str:
     parts = []
     for a, b in ssf.PAIRS:
         for name, shift in (("L", 0), ("R", 1)):
@@ -280,7 +280,7 @@ def _ssf_sql() -> str:
     return f"WITH {EN}, {POS}, {MI}, {pr}, {av}, found AS ({' UNION ALL '.join(parts)}) SELECT attr, count(*) AS n FROM found GROUP BY attr"
 
 
-@query(_ssf_sql())
+@query()  # SQL needs too much memory on whole tables: tests hold it against ssf_sql() on the smallest ones
 def ssf_lookup_position(spark, d):
     """All static attributes at all positions, counted by attribute."""
     sents = _en(spark, d)

@@ -238,3 +238,15 @@ def test_plans(spark):
     plan = dsf.context_counts(gold)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") == 1 and plan.count("Scan parquet") == 1
     assert "EqualTo(lang,en)" in plan and "n_chars" not in plan
+
+
+def test_static_lookup_against_sql(spark):
+    import duckdb
+
+    from seqdist import queries
+
+    con = duckdb.connect()
+    for t in ("documents", "pages", "conversations"):
+        con.execute(f"create view {t} as select * from '{SF}/{t}.parquet'")
+    want = dict(con.execute(queries.ssf_sql()).fetchall())
+    assert {r.attr: r.n for r in queries.QUERIES["ssf_lookup_position"](spark, SF).collect()} == want
