@@ -284,8 +284,7 @@ def ssf_sql() -> str:
 def ssf_lookup_position(spark, d):
     """All static attributes at all positions, counted by attribute."""
     sents = _en(spark, d)
-    found = ssf.attach(sents, ssf.mutual_information(sents), ssf.punctuation_rate(sents), ssf.accessor_variety(sents))
-    return found.select(F.explode("attrs").alias("attr")).groupBy("attr").agg(F.count(F.lit(1)).alias("n"))
+    return ssf.attribute_counts(sents, ssf.mutual_information(sents), ssf.punctuation_rate(sents), ssf.accessor_variety(sents))
 
 
 # --- dynamic statistics --------------------------------------------------------------------------------------------

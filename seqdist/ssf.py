@@ -64,6 +64,19 @@ def attach(sents: DataFrame, mi: DataFrame, pr: DataFrame, av: DataFrame, max_le
     At position i: mutual information over the boundaries before and after i; left rates and varieties of strings that
     start at i, right ones of strings that end at i.  This form needs no table in memory and works at any size.
     """
+    keys, tables = _asked(sents, max_len, pairs), _values(mi, pr, av)
+    found = keys.join(tables, ["table", "s"]).groupBy("doc_id", "sent_no", "pos")
+    return found.agg(F.sort_array(F.collect_list(F.concat_ws("=", "name", F.col("v").cast("string")))).alias("attrs"))
+
+
+def attribute_counts(sents: DataFrame, mi: DataFrame, pr: DataFrame, av: DataFrame, max_len: int = 4, pairs: tuple[tuple[int, int], ...] = PAIRS) -> DataFrame:
+    """(attr, n) over all positions: equal strings are counted before they are looked up, so the join is small."""
+    keys = _asked(sents, max_len, pairs).groupBy("table", "name", "s").agg(F.count(F.lit(1)).alias("n"))
+    return keys.join(_values(mi, pr, av), ["table", "s"]).groupBy(F.concat_ws("=", "name", F.col("v").cast("string")).alias("attr")).agg(F.sum("n").alias("n"))
+
+
+def _asked(sents: DataFrame, max_len: int, pairs: tuple[tuple[int, int], ...]) -> DataFrame:
+    """(doc_id, sent_no, pos, table, name, s): what each position looks up."""
     at = sents.select("doc_id", "sent_no", F.posexplode("chars").alias("pos", "c"), "chars")
     piece = lambda start, k: F.when((start >= 0) & (start + k <= F.size("chars")), F.array_join(F.slice("chars", start + 1, F.lit(k)), ""))
     asked = []
@@ -73,10 +86,13 @@ def attach(sents: DataFrame, mi: DataFrame, pr: DataFrame, av: DataFrame, max_le
     for k in range(1, max_len + 1):
         for name, start in (("l", F.col("pos")), ("r", F.col("pos") - k + 1)):
             asked += [F.struct(F.lit(f"{name}{what}").alias("table"), F.lit(f"{name}{what}{k}").alias("name"), piece(start, k).alias("s")) for what in ("pr", "av")]
-    keys = at.select("doc_id", "sent_no", "pos", F.explode(F.array(*asked)).alias("q")).where("q.s is not null").select("doc_id", "sent_no", "pos", "q.*")
+    return at.select("doc_id", "sent_no", "pos", F.explode(F.array(*asked)).alias("q")).where("q.s is not null").select("doc_id", "sent_no", "pos", "q.*")
+
+
+def _values(mi: DataFrame, pr: DataFrame, av: DataFrame) -> DataFrame:
+    """(table, s, v): the discrete values of all tables."""
     tables = mi.select(F.concat(F.lit("mi"), F.col("len_a"), F.col("len_b")).alias("table"), F.concat("a", "b").alias("s"), F.col("mi_int").alias("v"))
     for side in "lr":
         tables = tables.unionByName(pr.select(F.lit(f"{side}pr").alias("table"), "s", F.col(f"{side}pr_int").alias("v")))
         tables = tables.unionByName(av.select(F.lit(f"{side}av").alias("table"), "s", F.col(f"{side}av_int").alias("v")))
-    found = keys.join(tables.where("v is not null"), ["table", "s"]).groupBy("doc_id", "sent_no", "pos")
-    return found.agg(F.sort_array(F.collect_list(F.concat_ws("=", "name", F.col("v").cast("string")))).alias("attrs"))
+    return tables.where("v is not null")
