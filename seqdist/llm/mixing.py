@@ -53,20 +53,22 @@ def demand_time(words: Column, target: Column, tilt: Column) -> Column:
     return F.when(target > 0, F.when(b + root > 0, 2 * y / (b + root)).otherwise(F.lit(0.0)))
 
 
-def assign(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = WEIGHTS, tilts: tuple[float, ...] = TILTS, limit: int = LIMIT, seed: int = 0) -> DataFrame:
+def assign(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = WEIGHTS, tilts: tuple[float, ...] = TILTS, limit: int = LIMIT, seed: int = 0, row_col: str | None = None) -> DataFrame:
     """Per row: doc_id, size, source, source_size, target, positions (ascending times of the copies taken, 0 to limit of them).
 
     Null texts have size 0 and are taken without words: an empty copy costs nothing, so rows of size 0 get the copies their
     place in the order gives them.  Null sources form one source.  Rows that are alike are told apart by nothing but are
-    all counted; equal ids follow each other.  An empty table gives an empty one.
+    all counted; equal ids follow each other.  An empty table gives an empty one.  row_col, a unique key of the rows, comes
+    last in the result; with it, null ids are placed by their text, and rows of one id are ordered by text, then by key.
     """
     blank = r"[\x20\x09-\x0D]+"
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     inner = F.regexp_replace(text, f"^{blank}|{blank}$", "")
     size = F.when(inner == "", F.lit(0)).otherwise(F.size(F.split(inner, blank))).cast("long")
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size"))
+    keys = [F.xxhash64(text).alias("mark"), F.col(row_col).alias("row")] if row_col else []
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size"), *keys)
     rows = cut(rows)  # the texts are read and counted once
-    rows = rows.withColumn("place", F.xxhash64("doc_id", F.lit(seed)))
+    rows = rows.withColumn("place", F.xxhash64(F.coalesce("doc_id", "mark") if row_col else "doc_id", F.lit(seed)))
     totals = rows.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("rows"))
     targets = source_targets(totals.select("source", "source_size"), weights, tilts, limit)
     slots = totals.select("source", F.greatest(F.lit(1), F.ceil(F.col("rows") / SLOT_ROWS)).alias("slots"))
@@ -77,19 +79,23 @@ def assign(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", s
     sums = rows.groupBy("source", "slot").agg(F.sum("size").alias("n"))
     before = sums.select(F.col("source").alias("of"), F.col("slot").alias("of_slot"), (F.sum("n").over(Window.partitionBy("source").orderBy("slot")) - F.col("n")).alias("slot_start"))
     rows = rows.join(before, F.col("source").eqNullSafe(F.col("of")) & (F.col("slot") == F.col("of_slot"))).drop("of", "of_slot")
-    inside = Window.partitionBy("source", "slot").orderBy("place", "doc_id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    inside = Window.partitionBy("source", "slot").orderBy("place", "doc_id", "size", *(["mark", "row"] if row_col else [])).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     rows = rows.withColumn("start", F.col("slot_start") + F.sum("size").over(inside) - F.col("size"))
 
     first = lambda k: F.col("start") + k * F.col("source_size")
     times = F.transform(F.sequence(F.lit(0), F.lit(limit - 1)), lambda k: F.when(first(k) + F.col("size") / 2 <= F.col("target"), demand_time(first(k).cast("double"), F.col("target"), F.col("tilt"))))
-    return rows.select("doc_id", "size", "source", "source_size", "target", F.filter(times, lambda t: t.isNotNull()).alias("positions"))
+    return rows.select("doc_id", "size", "source", "source_size", "target", F.filter(times, lambda t: t.isNotNull()).alias("positions"), *([F.col("row").alias(row_col)] if row_col else []))
 
 
 def mix(docs: DataFrame, *, id_col: str = "doc_id", **options) -> DataFrame:
-    """docs with a row for each copy taken, all columns, range-sorted by training position; ids are taken to be unique."""
-    plan = assign(docs, id_col=id_col, **options).select(F.col("doc_id").alias("_mix_id"), F.explode("positions").alias("_mix_at"))
-    taken = docs.join(plan, F.col(id_col).cast("long") == F.col("_mix_id"))
-    return taken.repartitionByRange(partitions(docs.sparkSession), "_mix_at", "_mix_id").sortWithinPartitions("_mix_at", "_mix_id").drop("_mix_at", "_mix_id")
+    """docs with a row for each copy taken, all columns, range-sorted by training position.
+
+    Rows are keyed before they are planned, so each gets its own copies, whether its id is null, repeated or neither.
+    """
+    keyed = cut(docs.withColumn("_mix_row", F.monotonically_increasing_id()))
+    plan = assign(keyed, id_col=id_col, row_col="_mix_row", **options).select("_mix_row", F.col("doc_id").alias("_mix_id"), F.explode("positions").alias("_mix_at"))
+    order = ["_mix_at", "_mix_id", "_mix_row"]
+    return keyed.join(plan, "_mix_row").repartitionByRange(partitions(docs.sparkSession), *order).sortWithinPartitions(*order).select(docs.columns)
 
 
 def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -62,3 +62,19 @@ def test_empty_and_one_source(spark):
     docs = spark.createDataFrame([(1, None, None), (2, "", None)], "doc_id long, text string, source string")
     assert mixing.assign(docs.limit(0)).count() == 0
     assert all(r.target == 0 and r.size == 0 for r in mixing.assign(docs).collect())
+
+
+def test_null_and_shared_ids_get_their_own_copies(spark):
+    rng_text = lambda i: " ".join(f"w{i}x{k}" for k in range(5 + i % 40))
+    rows = [(None if i % 3 == 0 else i % 50, rng_text(i), ["a", "b", None][i % 7 % 3]) for i in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    size, sizes = {t: len(t.split()) for _, t, _ in rows}, {}
+    for _, t, s in rows:
+        sizes[s] = sizes.get(s, 0) + size[t]
+    want, copies, taken = filled(sizes), {}, dict.fromkeys(sizes, 0)
+    for r in mixing.mix(docs).collect():
+        copies[tuple(r)] = copies.get(tuple(r), 0) + 1
+        taken[r.source] += size[r.text]
+    assert set(copies) <= set(rows) and max(copies.values()) <= 3 and any(i is None for i, _, _ in copies)
+    for s in sizes:
+        assert abs(taken[s] - want[s]) <= 44
