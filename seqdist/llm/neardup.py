@@ -128,6 +128,9 @@ def sets_of(wanted: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame
 
     # rows that share the id but not the set are in other classes and join nothing; equal rows are one
     sets = map_batches(docs.join(ids, "doc_id", "left_semi").select("text"), run, "cls long, shingles array<long>")
+    # classes without any id: their rows are found by class alone, among the rows without id
+    nameless = classes.where(F.col("rep").isNull()).join(wanted, "cls", "left_semi").select("cls")
+    sets = sets.unionByName(map_batches(docs.where(F.col("doc_id").isNull()).select("text"), run, "cls long, shingles array<long>").join(nameless, "cls", "left_semi"))
     return cut(sets.groupBy("cls").agg(F.first("shingles").alias("shingles")))
 
 
@@ -203,22 +206,25 @@ def linked_in_blocks(members: DataFrame, classes: DataFrame, docs: DataFrame) ->
     return out
 
 
-def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) for every row.
+def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", row_col: str | None = None) -> DataFrame:
+    """(doc_id, n_shingles, component_id, kept) for every row; with row_col, a unique key of the rows, also (cls, key).
 
     Texts that are null or have no word have the empty set and are linked with nothing.  Repeated rows have equal results;
     rows that share a doc_id but not the text are each looked at by their own text.  Null ids stay null and never name a
-    component that has another id.
+    component that has another id.  Of a component the rows of its smallest id are kept, and of several classes under that
+    id (or under none, where no row has one) the smallest.
     """
-    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    keys = [row_col] if row_col else []
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *keys)
 
     def run(batch: pa.RecordBatch):
         for a, b in slices(batch.column(1)):
             found, sizes = shingle_sets(batch.column(1).slice(a, b - a))
             sig = iter(signatures(found, sizes))
-            yield {"doc_id": batch.column(0).slice(a, b - a), "n_shingles": sizes, "cls": class_ids(found, sizes), "sig": [next(sig).tobytes() if n else None for n in sizes.tolist()]}
+            yield {"doc_id": batch.column(0).slice(a, b - a), "n_shingles": sizes, "cls": class_ids(found, sizes), "sig": [next(sig).tobytes() if n else None for n in sizes.tolist()]} | {k: batch.column(2).slice(a, b - a) for k in keys}
 
-    signed = cut(map_batches(texts, run, "doc_id long, n_shingles long, cls long, sig binary"))
+    signed = cut(map_batches(texts, run, "doc_id long, n_shingles long, cls long, sig binary" + "".join(f", {k} long" for k in keys)))
+    texts = texts.select("doc_id", "text")
     rows = cut(signed.drop("sig"))
     classes = cut(signed.where("n_shingles > 0").groupBy("cls").agg(F.min("doc_id").alias("rep"), F.first("sig").alias("sig")))
     drop(signed)
@@ -247,11 +253,15 @@ def groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -
         drop(roots)
         roots = components(links.unionByName(more))
 
+    # a class stands under each id that its rows have; its place in a component is that of its smallest
     known = cut(classes.select("cls", "rep").join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "rep", F.coalesce("root", "cls").alias("root")))
     drop(classes, links, mixed, more, roots)
-    named = known.join(known.groupBy("root").agg(F.min("rep").alias("component_id")), "root").select("cls", "component_id")
+    first = F.min(F.struct(F.col("rep").isNull().alias("nameless"), "rep", "cls"))
+    named = known.join(known.groupBy("root").agg(first.alias("first")), "root").select("cls", F.col("first.rep").alias("component_id"), F.col("first.cls").alias("component_cls"))
     component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
-    return rows.join(named, "cls", "left").select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
+    kept = (F.col("n_shingles") == 0) | (component.eqNullSafe(F.col("doc_id")) & (F.col("cls") == F.col("component_cls")))
+    extra = ["cls", *keys] if keys else []
+    return rows.join(named, "cls", "left").select("doc_id", "n_shingles", component.alias("component_id"), kept.alias("kept"), *extra)
 
 
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -68,3 +68,14 @@ def test_components_of_long_path(spark):
     edges = spark.createDataFrame([(order[i], order[i + 1]) for i in range(n - 1)] + [(500, 501), (501, 500), (600, 600)], "a long, b long")
     got = {r.node: r.root for r in graph.components(edges).collect()}
     assert got == {**dict.fromkeys(range(n), 0), 500: 500, 501: 500, 600: 600}
+
+
+def test_near_copies_without_ids(spark):
+    words = [f"w{i}" for i in range(120)]
+    near = lambda k: " ".join(words[:k] + ["other"] + words[k + 1 :])
+    docs = spark.createDataFrame([(None, near(60)), (4, " ".join(words)), (None, "alone among all these rows of words"), (None, "")], "doc_id long, text string")
+    rows = sorted(((r.doc_id is None, r.n_shingles, r.component_id, r.kept) for r in neardup.groups(docs).collect()), key=str)
+    assert rows == sorted([(True, 116, 4, False), (False, 116, 4, True), (True, 3, None, True), (True, 0, None, True)], key=str)
+    # both of its neighbours are linked through a document without id only
+    far = spark.createDataFrame([(1, " ".join(words)), (None, " ".join(words[12:] + [f"x{i}" for i in range(12)])), (2, " ".join(words[24:] + [f"x{i}" for i in range(24)]))], "doc_id long, text string")
+    assert {r.component_id for r in neardup.groups(far).collect()} == {1}
