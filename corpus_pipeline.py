@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from seqdist.llm import decontaminate, mixing, neardup, tokens, toxicity
-from seqdist.llm.shared import cut, read, rows_that_may_be_in
+from seqdist.llm.shared import cut, drop, read, rows_that_may_be_in
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -19,18 +19,22 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of the smallest id of each group of near-duplicates; of rows that share that id, one."""
-    gone = cut(neardup.groups(docs).where(~F.col("kept")).select(F.col("doc_id").alias("doc_id")).distinct())
-    one = docs.dropDuplicates(["doc_id"]) if _repeats(docs) else docs
-    # only rows that the filter cannot rule out are shuffled: those of ids that go, and a few more
-    suspects = rows_that_may_be_in(one, gone, "doc_id").select(one.columns)
-    sure = rows_that_may_be_in(one, gone, "doc_id", outside=True).select(one.columns)
-    return sure.unionByName(suspects.join(gone, "doc_id", "left_anti"))
-
-
-def _repeats(docs: DataFrame) -> bool:
-    """Whether any id has several rows (read from the id column alone)."""
-    return not docs.groupBy("doc_id").count().where("count > 1").isEmpty()
+    """Keeps one row of each group of near-duplicates: of its smallest id, null being the largest.
+
+    Rows are judged one by one, by their texts: rows that share an id, or have none, go only as near-duplicates.  Rows
+    without words are no near-duplicates; of those that share an id, one stays.
+    """
+    keyed = cut(docs.withColumn("_row", F.monotonically_increasing_id()))
+    rows = cut(neardup.groups(keyed, row_col="_row").select("_row", "doc_id", "cls", "kept", "n_shingles"))
+    stay = rows.where(F.col("kept") & ((F.col("n_shingles") > 0) | F.col("doc_id").isNotNull()))
+    again = cut(stay.groupBy("doc_id", "cls").agg(F.min("_row").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("of"), F.col("cls").alias("of_cls"), "first"))
+    copies = stay.join(again, (F.col("cls") == F.col("of_cls")) & F.col("doc_id").eqNullSafe(F.col("of"))).where("_row <> first")
+    gone = cut(rows.where(~F.col("kept")).select("_row").unionByName(copies.select("_row")))
+    drop(rows, again)
+    # only rows that the filter cannot rule out are shuffled: those that go, and a few more
+    suspects = rows_that_may_be_in(keyed, gone, "_row").join(gone, "_row", "left_anti")
+    sure = rows_that_may_be_in(keyed, gone, "_row", outside=True)
+    return sure.unionByName(suspects).select(docs.columns)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -54,3 +54,14 @@ def test_stages(spark, tmp_path):
     assert key(whole) == key(out)
     assert [name for name, _ in corpus_pipeline.STAGES] == ["toxicity", "near_duplicates", "decontamination", "mixing", "token_output"]
     assert tokens.END_ID == 2
+
+
+def test_near_copies_go_by_row(spark):
+    words = [f"w{i}" for i in range(60)]
+    text, near = " ".join(words), " ".join([*words[:30], "other", *words[31:]])
+    rows = [(1, text), (2, near), (2, "a clean text that stands under the same id"), (None, "one text that has no id"), (None, "another text without an id here"), (None, near), (3, "x y z"), (3, "x y z"), (None, "no id but twice"), (None, "no id but twice"), (4, None), (None, None), (None, "")]
+    docs = spark.createDataFrame([(t, i, k) for k, (i, t) in enumerate(rows)], "text string, doc_id long, n int")
+    out = corpus_pipeline.drop_near_copies(spark, docs, "")
+    assert out.columns == docs.columns
+    left = sorted(((r.doc_id, r.text) for r in out.collect()), key=str)
+    assert left == sorted(set(rows) - {(2, near), (None, near)}, key=str)
