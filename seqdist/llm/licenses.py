@@ -134,27 +134,45 @@ class Scanner:
         return out
 
     def spans(self, ids: np.ndarray) -> list[tuple[int, int, int, float]]:
-        """(template, first word, word after the last, covered share) of the best chain of each template that is met."""
+        """(template, first word, word after the last, covered share) of the best chain of each template that is met.
+
+        Left and right of a chain that covers enough, the best of the other matches follow, as long as they cover enough too.
+        """
         by: dict[int, list[tuple[int, int, int]]] = {}
         for which, at, inner, length in self.matches(ids):
             by.setdefault(which, []).append((at, inner, length))
         out = []
         for which, found in sorted(by.items()):
             found.sort()
-            best: list[tuple[int, int]] = []  # words covered by the best chain that ends with this match, its start
-            for j, (at, inner, length) in enumerate(found):
-                own = (length, at)
-                for i in range(j - 1, -1, -1):
-                    a, b, n = found[i]
-                    if at - (a + n) > self.max_gap + self.sizes[which]:
-                        break
-                    if 0 <= at - (a + n) <= self.max_gap and 0 <= inner - (b + n) <= self.max_gap:
-                        own = max(own, (best[i][0] + length, best[i][1]), key=lambda x: (x[0], -x[1]))
-                best.append(own)
-            covered, j = max((c, -j) for j, (c, _) in enumerate(best))
-            end = found[-j]
-            out.append((which, best[-j][1], end[0] + end[2], covered / self.sizes[which]))
-        return out
+            size = self.sizes[which]
+            covered, start, end = self.best_chain(found, size)
+            out.append((which, start, end, covered / size))
+            parts = [(found, start, end)] if covered >= self.least_covered * size else []
+            while parts:
+                whole, start, end = parts.pop()
+                for part in ([x for x in whole if x[0] + x[2] <= start], [x for x in whole if x[0] >= end]):
+                    if sum(x[2] for x in part) >= self.least_covered * size:
+                        covered, a, b = self.best_chain(part, size)
+                        if covered >= self.least_covered * size:
+                            out.append((which, a, b, covered / size))
+                            parts.append((part, a, b))
+        return sorted(out)
+
+    def best_chain(self, found: list[tuple[int, int, int]], size: int) -> tuple[int, int, int]:
+        """(words covered, first word, word after the last) of the best chain of sorted matches (at, inner, length)."""
+        best: list[tuple[int, int]] = []  # words covered by the best chain that ends with this match, its start
+        for j, (at, inner, length) in enumerate(found):
+            own = (length, at)
+            for i in range(j - 1, -1, -1):
+                a, b, n = found[i]
+                if at - (a + n) > self.max_gap + size:
+                    break
+                if 0 <= at - (a + n) <= self.max_gap and 0 <= inner - (b + n) <= self.max_gap:
+                    own = max(own, (best[i][0] + length, best[i][1]), key=lambda x: (x[0], -x[1]))
+            best.append(own)
+        covered, j = max((c, -j) for j, (c, _) in enumerate(best))
+        end = found[-j]
+        return covered, best[-j][1], end[0] + end[2]
 
     def scan(self, hashes: np.ndarray, first: np.ndarray) -> dict:
         ids, n = self.numbers(hashes), len(first) - 1

@@ -71,3 +71,14 @@ def test_license_scan(spark):
     assert got[n + 1].labels == "gpl-3" and got[n + 1].base_labels == "" and got[n + 1].first_word is None
     assert got[n + 2].labels == "" and got[n + 2].score < 0.5
     assert got[n + 3].labels == "mit" and got[n + 3].score > 0.9
+
+
+def test_every_notice_of_a_text_is_a_span(spark):
+    notice = "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction"
+    filler = " ".join(f"filler{i}" for i in range(80))
+    docs = spark.createDataFrame([(1, " ".join([notice, filler, notice, filler, notice])), (2, notice)], "doc_id long, text string")
+    got = {r.doc_id: r for r in licenses.scan(docs).collect()}
+    one = [s for s in got[2].spans if s.label == "mit"]
+    n, step = one[0].end - one[0].first, len(notice.split()) + 80
+    assert len(one) == 1 and [(s.first, s.end) for s in got[1].spans if s.label == "mit"] == [(one[0].first + k * step, one[0].first + k * step + n) for k in range(3)]
+    assert got[1].labels == got[2].labels and got[1].score == got[2].score
