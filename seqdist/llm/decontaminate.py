@@ -1,9 +1,10 @@
 """Benchmark decontamination by latent semantic retrieval.
 
 1. Document frequencies of hashed words over the whole corpus give TF-IDF weights.
-2. Passages (all of the benchmark, and with less weight one each of a bounded sample of documents) form a sparse matrix A
-   over the benchmark's words; a randomised SVD by subspace iteration, whose products with A and its transpose are summed over partitions, gives DIMENSIONS right
-   singular vectors: a latent vector for each word.
+2. Passages (all of the benchmark, and all of every document, which together weigh as much as FIT_PASSAGES) form a sparse
+   matrix A over the benchmark's words; a randomised SVD by subspace iteration gives DIMENSIONS right singular vectors: a
+   latent vector for each word.  Up to GRAM_WORDS words, tasks sum A^T A in one pass over the documents; beyond, the
+   products with A and its transpose are summed over partitions in each round.
 3. Every document is cut into overlapping windows of three lengths; a window's latent vector is the sum of its words'.  Its
    cosine to each benchmark piece of about that length (norms are those of the full TF-IDF vectors), as a share of what a
    copy of the piece would reach, picks candidates.
@@ -24,16 +25,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import cut, give_back, list_array, map_batches, ranges, read, small_batches
+from .shared import cut, drop, give_back, list_array, map_batches, ranges, read, small_batches
 from .words import Words, slices, words
 
 BITS = 18
 DIMENSIONS, OVERSAMPLE, ROUNDS = 256, 16, 3
+#: What all passages of the documents weigh together in the SVD, as so many passages of SAMPLE_WEIGHT.
 FIT_PASSAGES = 500
+GRAM_WORDS = 4096
 #: Window lengths and the step between windows, in words.
 SCALES = ((16, 8), (32, 16), (64, 32))
 MIN_COSINE = 0.5
-#: Weight of a sampled passage beside a benchmark piece in the SVD.
 SAMPLE_WEIGHT = 0.25
 #: Shares of a piece's words, in order, that make a copy; or a paraphrase, if the answer is there by half.
 COPY, PARAPHRASE, ANSWER = 0.75, 0.55, 0.5
@@ -121,6 +123,100 @@ def singular_vectors(passages: DataFrame, vocabulary: np.ndarray, idf: np.ndarra
     return (basis @ turn[:, np.argsort(-values)[:dimensions]]).astype(np.float32)
 
 
+def unit_rows(hashes: np.ndarray, passage: np.ndarray, n: int, vocabulary: np.ndarray, idf: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(place, value, passage) of the words in the vocabulary, one entry an occurrence; the entries of a word in one of the n passages add up to
+    its value in the passage's unit TF-IDF row.  Norms are over all words; words of one bucket count as one."""
+    bucket = (hashes >> np.uint64(64 - BITS)).astype(np.int64)
+    key = np.sort(passage << BITS | bucket)
+    edge = np.flatnonzero(np.concatenate([np.ones(min(1, len(key)), dtype=bool), key[1:] != key[:-1]]))
+    distinct = key[edge]
+    x = np.diff(np.append(edge, len(key))) * idf[distinct & ((1 << BITS) - 1)]
+    norm = np.sqrt(np.bincount(distinct >> BITS, weights=x.astype(np.float64) ** 2, minlength=n))
+    may = np.zeros(1 << BITS, dtype=bool)
+    may[(vocabulary.view(np.uint64) >> np.uint64(64 - BITS)).astype(np.int64)] = True
+    some = np.flatnonzero(may[bucket])
+    own = hashes[some].view(np.int64)
+    place = np.minimum(np.searchsorted(vocabulary, own), len(vocabulary) - 1)
+    hit = vocabulary[place] == own
+    some, place = some[hit], place[hit]
+    return place, idf[bucket[some]] / np.maximum(norm[passage[some]], 1e-30), passage[some]
+
+
+def add_products(out: np.ndarray, width: int, place: np.ndarray, value: np.ndarray, passage: np.ndarray, both: bool = False) -> None:
+    """Adds the products of all pairs of entries of a passage to out (flat, width x width): half of A^T A, whose transpose is the
+    other half; or all of it."""
+    np.add.at(out, place * (width + 1), (value * value * (1 if both else 0.5)).astype(out.dtype))
+    for lag in range(1, len(place)):
+        i = np.flatnonzero(passage[lag:] == passage[:-lag])
+        if not len(i):
+            break
+        product = (value[i] * value[i + lag]).astype(out.dtype)
+        np.add.at(out, place[i] * width + place[i + lag], product)
+        if both:
+            np.add.at(out, place[i + lag] * width + place[i], product)
+
+
+def windows_of(w: Words, length: int) -> tuple[np.ndarray, int]:
+    """The passage each word is in, passages being `length` words one after the other in each text; and how many there are."""
+    per = -(-w.counts // length)
+    inside = np.arange(len(w.hash)) - np.repeat(w.first[:-1], w.counts)
+    return np.repeat(np.cumsum(per) - per, w.counts) + inside // length, int(per.sum())
+
+
+def corpus_products(texts: DataFrame, vocabulary: np.ndarray, idf: np.ndarray) -> tuple[np.ndarray, np.ndarray, int]:
+    """A^T A of all passages of the texts (text), its rows in the order of how common words are (so that what is added to most
+    lies together); the row of each word of the vocabulary; and how many passages there are.  A task adds up what it reads, so there are as many
+    tasks as cores and not more; a vocabulary's square is what each of them sends."""
+    width, length, context = len(vocabulary), SCALES[1][0], texts.sparkSession.sparkContext
+    rank = np.empty(width, dtype=np.int64)
+    rank[np.argsort(idf[(vocabulary.view(np.uint64) >> np.uint64(64 - BITS)).astype(np.int64)], kind="stable")] = np.arange(width)
+    shared = context.broadcast((vocabulary, idf, rank))
+    step = max(1, (1 << 21) // width)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, weight, row = shared.value
+        out, n = np.zeros(width * width, dtype=np.float64), 0
+        for batch in batches:
+            for a, b in slices(batch.column(0)):
+                w = tokens(batch.column(0).slice(a, b - a))
+                passage, more = windows_of(w, length)
+                place, value, passage = unit_rows(w.hash, passage, more, known, weight)
+                add_products(out, width, row[place], value, passage)
+                n += more
+        out = out.reshape(width, width)
+        for i in range(0, width if n else 0, step):
+            part = (out[i : i + step, i:] + out[i:, i : i + step].T).astype(np.float32)
+            yield pa.RecordBatch.from_arrays([pa.array([i]), pa.array([n]), pa.array([part.tobytes()])], names=["block", "n", "part"])
+        del out
+        give_back()
+
+    def add(rows: pd.DataFrame) -> pd.DataFrame:
+        total = np.frombuffer(rows["part"].iloc[0], dtype=np.float32).astype(np.float64)
+        for p in rows["part"].iloc[1:]:
+            total += np.frombuffer(p, dtype=np.float32)
+        return pd.DataFrame({"block": rows["block"][:1], "n": [rows["n"].sum()], "part": [total.astype(np.float32).tobytes()]})
+
+    schema = "block long, n long, part binary"
+    sums = texts.coalesce(max(1, context.defaultParallelism)).mapInArrow(run, schema).groupBy("block").applyInPandas(add, schema)
+    out, n = np.zeros((width, width), dtype=np.float32), 0
+    for r in sums.toLocalIterator():
+        part = np.frombuffer(r.part, dtype=np.float32).reshape(-1, width - r.block)
+        out[r.block : r.block + len(part), r.block :] = part
+        out[r.block :, r.block : r.block + len(part)] = part.T
+        n = r.n
+    return out, rank, n
+
+
+def leading_vectors(products: np.ndarray, dimensions: int = DIMENSIONS) -> np.ndarray:
+    """The leading eigenvectors of A^T A, by subspace iteration."""
+    k = min(dimensions + OVERSAMPLE, max(1, len(products)))
+    basis = np.linalg.qr(np.random.Generator(np.random.PCG64(1)).standard_normal((len(products), k)))[0].astype(np.float32)
+    for _ in range(ROUNDS):
+        basis = np.linalg.qr(products @ basis)[0]
+    values, turn = np.linalg.eigh((basis.T @ (products @ basis)).astype(np.float64))
+    return (basis @ turn[:, np.argsort(-values)[:dimensions]]).astype(np.float32)
+
+
 @dataclass
 class Index:
     """Latent vectors of words, and the benchmark's pieces."""
@@ -222,7 +318,7 @@ def longest_common(a: list[int], b: list[int]) -> list[int]:
 
 
 def build(docs: DataFrame, items: list[tuple[int, str]], *, id_col: str = "doc_id", text_col: str = "text", answer_words: int = ANSWER_WORDS, fit_passages: int = FIT_PASSAGES) -> Index:
-    """Statistics over all documents; the SVD on the benchmark and about fit_passages sampled passages (hash of the id)."""
+    """Statistics over all documents; the SVD on the benchmark and all passages of all documents, which weigh as fit_passages."""
     spark = docs.sparkSession
     df, n = document_frequencies(docs.select(F.col(text_col).cast("string")))
     idf = idf_of(df, n)
@@ -232,24 +328,33 @@ def build(docs: DataFrame, items: list[tuple[int, str]], *, id_col: str = "doc_i
     last = {k: int(w.first[k + 1]) for k in range(len(items))}
     ends = {i: last[k] for k, (i, _) in enumerate(items)}
 
-    part = F.pmod(F.xxhash64(F.col(id_col)), F.lit(1 << 30)) / float(1 << 30)
-
-    def passage(batch: pa.RecordBatch):
-        for a, b in slices(batch.column(0)):
-            x = tokens(batch.column(0).slice(a, b - a))
-            turn = batch.column(1).slice(a, b - a).to_numpy() % np.maximum(1, x.counts - middle + 1)
-            size = np.minimum(x.counts, middle)
-            at = np.repeat(x.first[:-1] + turn, size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
-            yield {"hashes": list_array(x.hash[at].view(np.int64), size, pa.int64())}
-
-    sampled = docs.where(part * max(n, 1) < fit_passages).select(F.col(text_col).cast("string"), F.pmod(F.xxhash64(F.col(id_col), F.lit(3)), F.lit(1 << 30)).alias("turn"))
-    sample = cut(map_batches(sampled, passage, "hashes array<long>").where("size(hashes) > 0"))
-    flat = np.concatenate([w.hash[a:b] for _, a, b in pieces] or [w.hash[:0]]).view(np.int64)
-    own = spark.createDataFrame(pa.table({"hashes": list_array(flat, np.array([b - a for _, a, b in pieces], dtype=np.int64), pa.int64())}))
-    passages = cut(sample.withColumn("share", F.lit(SAMPLE_WEIGHT)).unionByName(own.withColumn("share", F.lit(1.0))))
-    vocabulary = np.unique(flat)
+    flat = np.concatenate([w.hash[a:b] for _, a, b in pieces] or [w.hash[:0]])
+    sizes = np.array([b - a for _, a, b in pieces], dtype=np.int64)
+    vocabulary = np.unique(flat.view(np.int64))
     weight = idf[(vocabulary.view(np.uint64) >> np.uint64(64 - BITS)).astype(np.int64)]
-    vectors = weight[:, None] * singular_vectors(passages, vocabulary, idf) if len(vocabulary) else np.zeros((0, 1), dtype=np.float32)
+    texts = docs.select(F.col(text_col).cast("string").alias("text"))
+    share = lambda found: SAMPLE_WEIGHT * min(1.0, fit_passages / max(1, found)) ** 0.5
+    if not len(vocabulary):
+        vectors = np.zeros((0, 1), dtype=np.float32)
+    elif len(vocabulary) <= GRAM_WORDS:
+        products, rank, found = corpus_products(texts, vocabulary, idf)
+        products *= np.float32(share(found) ** 2)
+        place, value, piece = unit_rows(flat, np.repeat(np.arange(len(sizes)), sizes), len(sizes), vocabulary, idf)
+        add_products(products.reshape(-1), len(vocabulary), rank[place], value, piece, both=True)
+        vectors = weight[:, None] * leading_vectors(products)[rank]
+        del products
+    else:
+
+        def every(batch: pa.RecordBatch):
+            for a, b in slices(batch.column(0)):
+                x = tokens(batch.column(0).slice(a, b - a))
+                passage, n = windows_of(x, middle)
+                yield {"hashes": list_array(x.hash.view(np.int64), np.bincount(passage, minlength=n), pa.int64())}
+
+        all_ = cut(map_batches(texts, every, "hashes array<long>"))
+        own = spark.createDataFrame(pa.table({"hashes": list_array(flat.view(np.int64), sizes, pa.int64())}))
+        vectors = weight[:, None] * singular_vectors(all_.withColumn("share", F.lit(share(all_.count()))).unionByName(own.withColumn("share", F.lit(1.0))), vocabulary, idf)
+        drop(all_)
     vectors = np.concatenate([vectors, np.zeros((1, vectors.shape[1]), dtype=np.float32)]).astype(np.float32)
     index = Index(vocabulary, vectors, idf, np.array([i for i, _, _ in pieces], dtype=np.int64), np.array([int(np.argmin([abs(np.log((b - a) / s)) for s, _ in SCALES])) for _, a, b in pieces], dtype=np.int64), np.zeros((len(pieces), vectors.shape[1]), dtype=np.float32), [w.hash[a:b].tolist() for _, a, b in pieces], [min(answer_words, b - a) if b == ends[i] else 0 for i, a, b in pieces])
     for k, (_, a, b) in enumerate(pieces):

@@ -94,3 +94,31 @@ def test_singular_vectors_against_numpy(spark):
     a /= np.linalg.norm(a, axis=1)[:, None]
     best = (np.linalg.svd(a)[1][:10] ** 2).sum()
     assert np.allclose(got.T @ got, np.eye(10), atol=1e-4) and (np.linalg.norm(a @ got) ** 2) > 0.97 * best
+
+
+def test_every_passage_of_every_document_is_fitted(spark, monkeypatch):
+    rng = np.random.default_rng(2)
+    rows = [(i, " ".join(f"c{x}" for x in rng.integers(0, 60, 20 + i % 90))) for i in range(1200)]
+    items = [(0, " ".join(f"c{x}" for x in range(40)))]
+    frame = lambda rows: spark.createDataFrame(rows, "doc_id long, text string")
+    df, n = decontaminate.document_frequencies(frame(rows).select("text"))
+    idf = decontaminate.idf_of(df, n)
+    vocabulary = np.unique(decontaminate.tokens(pa.array([items[0][1]])).hash.view(np.int64))
+    got, rank, passages = decontaminate.corpus_products(frame(rows).select("text"), vocabulary, idf)
+    want, many = np.zeros((40, 40)), 0
+    for _, t in rows:
+        h = decontaminate.tokens(pa.array([t])).hash
+        for a in range(0, len(h), 32):
+            found, tf = np.unique(h[a : a + 32].view(np.int64), return_counts=True)
+            x = tf * idf[(found.view(np.uint64) >> np.uint64(64 - decontaminate.BITS)).astype(np.int64)]
+            x = dict(zip(found.tolist(), x / np.linalg.norm(x)))
+            y = np.array([x.get(k, 0) for k in vocabulary.tolist()])
+            want, many = want + np.outer(y, y), many + 1
+    assert passages == many and np.allclose(got[np.ix_(rank, rank)], want, rtol=1e-4, atol=1e-4)
+
+    # the same space by the products of each round
+    monkeypatch.setattr(decontaminate, "DIMENSIONS", 8)
+    small = decontaminate.build(frame(rows), items)
+    monkeypatch.setattr(decontaminate, "GRAM_WORDS", 1)
+    large = decontaminate.build(frame(rows), items)
+    assert np.allclose(np.abs(small.vectors @ small.vectors.T), np.abs(large.vectors @ large.vectors.T), atol=0.05)
