@@ -580,26 +580,22 @@ def crf_marginals(spark, d):
     return model.marginals(corpora.unlabeled(_en(spark, d, 18, 19))).select("doc_id", "sent_no", F.array_join("tags", "").alias("tags"), F.round("confidence", 4).alias("confidence"))
 
 
-def _small(spark, d):
-    return corpora.make(spark, d, u_chars=50_000, twentieths=5)
-
-
 @query()
 def cotrain_small(spark, d):
-    """Two rounds of the crossed loop with a quarter of the labels: the curve."""
+    """The crossed loop over the whole corpora with all labels: the curve."""
     from . import cotrain
 
-    c = _small(spark, d)
-    return cotrain.run(c.labeled, c.u_a, c.u_b, c.dev, cotrain.Config(max_rounds=2, epochs=3, bits=16, patience=3)).curve(spark)
+    c = corpora.make(spark, d)
+    return cotrain.run(c.labeled, c.u_a, c.u_b, c.dev).curve(spark)
 
 
 @query()
 def cv_choose_n(spark, d):
-    """Cross-validation of the integer that distributions are multiplied with."""
+    """Cross-validation of the integer that distributions are multiplied with, over the whole corpora."""
     from . import cotrain
 
-    c = _small(spark, d)
-    scores, _ = cotrain.choose_scale(c.labeled, c.u_a, c.u_b, (5, 10), 2, cotrain.Config(epochs=1, bits=14, features=frozenset({"base", "dsf"})))
+    c = corpora.make(spark, d)
+    scores, _ = cotrain.choose_scale(c.labeled, c.u_a, c.u_b)
     return spark.createDataFrame([(s["scale"], s["fold"], float(s["f"])) for s in scores], "scale int, fold int, f double")
 
 
