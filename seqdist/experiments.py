@@ -7,10 +7,10 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import baselines, chunking, corpora, cotrain, dsf, evaluate, events, featurize, io, ner, ssf, tags
+from . import baselines, chunking, corpora, cotrain, dsf, evaluate, events, featurize, html, io, ner, ssf, tags
 from .cotrain import Config
 from .session import generation
-from .taggers import crf, hmm, majority, perceptron
+from .taggers import crf, hmm, latent, majority, maxent, perceptron, semicrf
 
 
 def _table(spark: SparkSession, rows: list[dict]) -> DataFrame:
@@ -110,7 +110,7 @@ class _Fixed:
         return self.fn(sents)
 
 
-def system_comparison(spark: SparkSession, sf_dir: str, cfg: Config = Config(), u_chars: int | None = 50_000, twentieths: int = 5) -> DataFrame:
+def system_comparison(spark: SparkSession, sf_dir: str, cfg: Config = Config(), u_chars: int | None = None, twentieths: int = 20) -> DataFrame:
     """The method beside its rivals and floors."""
     c = corpora.make(spark, sf_dir, u_chars=u_chars, twentieths=twentieths)
     labeled, vocab = generation(c.labeled), generation(vocabulary(c.labeled))
@@ -122,6 +122,9 @@ def system_comparison(spark: SparkSession, sf_dir: str, cfg: Config = Config(),
         "crf": base,
         "crf+rules": _Fixed(lambda s: baselines.crf_plus_rules(base.transform(s), vocab)),
         "perceptron": perceptron.fit(plain, own),
+        "maxent": _Fixed(maxent.fit(plain).transform),
+        "latent crf": _Fixed(latent.fit(plain, own).transform),
+        "semi-markov crf": _Fixed(semicrf.fit(labeled, own).transform),
         "hmm": _Fixed(hmm.fit(plain).transform),
         "majority": _Fixed(majority.fit(plain).transform),
         "max match": _Fixed(lambda s: baselines.max_match(s, vocab)),
@@ -145,7 +148,7 @@ def pseudo_labels_or_distributions(spark: SparkSession, sf_dir: str, cfg: Config
     return evaluate.dsf_divergence(dsf.context_counts(gold), dsf.context_counts(tagged)).withColumn("tag_accuracy", F.lit(float(accuracy)))
 
 
-def contexts_and_discretization(spark: SparkSession, sf_dir: str, cfg: Config = Config(), u_chars: int | None = 50_000, twentieths: int = 5) -> DataFrame:
+def contexts_and_discretization(spark: SparkSession, sf_dir: str, cfg: Config = Config(), u_chars: int | None = None, twentieths: int = 20) -> DataFrame:
     """Context subsets, thresholds against integers, majority label against distribution."""
     c = corpora.make(spark, sf_dir, u_chars=u_chars, twentieths=twentieths)
     vocab, rows = generation(vocabulary(c.labeled)), []
@@ -166,13 +169,15 @@ def larger_labeled_set(spark: SparkSession, sf_dir: str, cfg: Config = Config(),
     return _table(spark, rows)
 
 
-def entities(spark: SparkSession, sf_dir: str, cfg: Config = Config(), features: frozenset[str] = frozenset({"base", "dsf"})) -> tuple[DataFrame, DataFrame]:
-    """Entity recognition: scores by kind of the pure tagger and of the loop with the same machinery."""
+def entities(spark: SparkSession, sf_dir: str, cfg: Config = Config(), features: frozenset[str] = frozenset({"base", "ssf", "dsf"})) -> tuple[DataFrame, DataFrame]:
+    """Entity recognition: scores by kind of the pure tagger and of the loop with the same machinery; pages and conversations are out of domain."""
     docs = io.load(spark, sf_dir, "documents", ["doc_id", "text", "source"]).withColumn("src", corpora.source_number(F.col("source")))
-    part = lambda lo, hi: generation(corpora.cap(ner.labeled(docs.where(F.col("src").between(lo, hi)).select("doc_id", "text"))).withColumn("sent_no", F.col("sent_no") * 1000 + F.col("part")).drop("part"))
+    lines = lambda rows: generation(corpora.cap(ner.labeled(rows)).withColumn("sent_no", F.col("sent_no") * 1000 + F.col("part")).drop("part"))
+    part = lambda lo, hi: lines(docs.where(F.col("src").between(lo, hi)).select("doc_id", "text"))
     train, u_a, dev, test = part(0, 7), part(8, 15), part(16, 17), part(18, 19)
-    train = generation(train.where(F.exists("tags", lambda t: t != "O") | (F.pmod(F.xxhash64("doc_id", "sent_no"), F.lit(10)) == 0)))
-    u_b = generation(corpora.cap(ner.labeled(io.load(spark, sf_dir, "conversations", ["conv_id", "turn", "text"]).select((F.col("conv_id") * 1000 + F.col("turn")).alias("doc_id"), "text"))).drop("part", "tags"))
+    pages = io.load(spark, sf_dir, "pages", ["page_id", "html"]).select(F.col("page_id").alias("doc_id"), html.article_text(F.col("html")).alias("text"))
+    turns = io.load(spark, sf_dir, "conversations", ["conv_id", "turn", "text"]).select((-F.col("conv_id") * 1000 - F.col("turn") - 1).alias("doc_id"), "text")
+    u_b = lines(pages.unionByName(turns)).drop("tags")
     own = replace(cfg, tagset=tags.bioes(tuple(ner.PATTERNS)), features=features)
     gold = ner.spans(test)
     outs = []
@@ -195,7 +200,7 @@ def event_sessions(spark: SparkSession, sf_dir: str, cfg: Config = Config()) ->
 
 
 def chunks(spark: SparkSession, sf_dir: str, cfg: Config = Config()) -> DataFrame:
-    return generic_task(spark, chunking.labeled(corpora.documents(spark, sf_dir, 0, 3)), cfg)
+    return generic_task(spark, chunking.labeled(corpora.documents(spark, sf_dir)), cfg)
 
 
 def worked_examples(spark: SparkSession) -> DataFrame:
