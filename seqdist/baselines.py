@@ -6,6 +6,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .session import small
 from .taggers.majority import collect
 
 
@@ -23,7 +24,7 @@ def _cuts_to_tags(sents: DataFrame, cuts: DataFrame) -> DataFrame:
 def unsup_mi_segment(sents: DataFrame, mi: DataFrame, mi_cut: float = 0.0) -> DataFrame:
     """Unsupervised: a word starts where the mutual information of the two characters is unknown or below mi_cut."""
     pairs = sents.select("doc_id", "sent_no", F.posexplode("chars").alias("pos", "b"), "chars").where("pos > 0").select("doc_id", "sent_no", "pos", F.get("chars", F.col("pos") - 1).alias("a"), "b")
-    one = mi.where("len_a = 1 and len_b = 1").select("a", "b", F.round("mi", 6).alias("mi"))
+    one = small(mi.where("len_a = 1 and len_b = 1").select("a", "b", F.round("mi", 6).alias("mi")))
     return _cuts_to_tags(sents, pairs.join(one, ["a", "b"], "left").where(F.coalesce(F.col("mi"), F.lit(-1e9)) < mi_cut))
 
 
@@ -34,17 +35,23 @@ def unsup_av_segment(sents: DataFrame, av: DataFrame, av_cut: int = 3) -> DataFr
     pair = lambda i: F.when((i >= 0) & (i + 2 <= F.size("chars")), F.array_join(F.slice("chars", i + 1, F.lit(2)), ""))
     rows = at.select("doc_id", "sent_no", "pos", pair(F.col("pos") - 2).alias("left"), pair(F.col("pos")).alias("right"))
     two = av.where("len = 2")
-    rows = rows.join(two.select(F.col("s").alias("left"), "rav"), "left", "left").join(two.select(F.col("s").alias("right"), "lav"), "right", "left")
+    rows = rows.join(small(two.select(F.col("s").alias("left"), "rav")), "left", "left").join(small(two.select(F.col("s").alias("right"), "lav")), "right", "left")
     much = F.lit(1 << 40)
     return _cuts_to_tags(sents, rows.where((F.coalesce("rav", much) >= av_cut) & (F.coalesce("lav", much) >= av_cut)))
 
 
 def max_match(sents: DataFrame, vocabulary: DataFrame, limit: int = 2_000_000) -> DataFrame:
-    """Longest match from the left against a word list, which is broadcast and so must not exceed limit words."""
-    words = [r[0] for r in vocabulary.select("word").distinct().limit(limit + 1).collect()]
-    if len(words) > limit:
-        raise ValueError(f"the word list has more than {limit} words")
-    known, longest = sents.sparkSession.sparkContext.broadcast(frozenset(words)), max(map(len, words), default=1)
+    """Longest match from the left against a word list.
+
+    Up to limit words the list is broadcast.  A longer one is joined with the strings of the text, and the longest word that
+    starts at each position is followed from word to word; both ways give the same tags.
+    """
+    listed = vocabulary.select("word").distinct()
+    longest = listed.agg(F.max(F.length("word"))).first()[0] or 1
+    if len(listed.limit(limit + 1).take(limit + 1)) > limit:
+        return _max_match_by_join(sents, listed, longest)
+    words = [r[0] for r in listed.collect()]
+    known = sents.sparkSession.sparkContext.broadcast(frozenset(words))
 
     @F.pandas_udf("array<string>")
     def segment(texts: pd.Series) -> pd.Series:
@@ -61,6 +68,23 @@ def max_match(sents: DataFrame, vocabulary: DataFrame, limit: int = 2_000_000) -
     return sents.withColumn("tags", segment(F.array_join("chars", "")))
 
 
+def _max_match_by_join(sents: DataFrame, listed: DataFrame, longest: int) -> DataFrame:
+    from .tags import word_tags
+
+    at = sents.select("doc_id", "sent_no", "chars", F.posexplode("chars").alias("pos", "c"))
+    sizes = F.sequence(F.lit(1), F.least(F.lit(longest), F.size("chars") - F.col("pos")))
+    pieces = at.select("doc_id", "sent_no", "pos", F.explode(F.transform(sizes, lambda k: F.array_join(F.slice("chars", F.col("pos") + 1, k), ""))).alias("word"))
+    # strings are looked up once each: a string that many places share is one row of the join
+    found = pieces.select("word").distinct().join(listed, "word", "left_semi")
+    best = pieces.where(F.length("word") > 1).join(found, "word", "left_semi").groupBy("doc_id", "sent_no", "pos").agg(F.max(F.length("word")).alias("size"))
+    rows = at.select("doc_id", "sent_no", "pos").join(best, ["doc_id", "sent_no", "pos"], "left").groupBy("doc_id", "sent_no")
+    steps = rows.agg(F.sort_array(F.collect_list(F.struct("pos", F.coalesce("size", F.lit(1)).alias("size"))))["size"].alias("sizes"))
+    start = F.struct(F.lit(0).alias("next"), F.array().cast("array<int>").alias("words"))
+    walk = F.aggregate(F.sequence(F.lit(0), F.size("sizes") - 1), start, lambda s, i: F.when(i == s["next"], F.struct((i + F.get("sizes", i)).alias("next"), F.concat(s["words"], F.array(F.get("sizes", i))).alias("words"))).otherwise(s))
+    tagged = steps.select("doc_id", "sent_no", F.flatten(F.transform(walk["words"], lambda n: word_tags(n))).alias("tags"))
+    return sents.drop("tags").join(tagged, ["doc_id", "sent_no"])
+
+
 def crf_plus_rules(tagged: DataFrame, vocabulary: DataFrame) -> DataFrame:
     """Tagger output with dictionary rules: two neighbouring words that are unknown alone and known together become one."""
     from .tags import decode_bmes, word_tags

@@ -80,17 +80,20 @@ def fraction(labeled: DataFrame, twentieths: int) -> DataFrame:
 def take_chars(sents: DataFrame, budget: int) -> DataFrame:
     """The first sentences by (doc_id, sent_no), up to and with the one that reaches the budget.
 
-    Two levels: sums of documents, ordered ranges of documents summed into slots, then the slot that holds the end; no
-    window sees all rows.
+    Sums of documents, of ranges of a thousand documents and of a thousand such ranges: each window sees the rows of one
+    range, and only the ranges of ranges, a row for a million documents, are added up in one task.
     """
-    per_doc = sents.groupBy("doc_id").agg(F.sum(F.size("chars")).alias("n"))
-    slot = F.floor(F.col("doc_id") / 1000)
-    slots = per_doc.groupBy(slot.alias("slot")).agg(F.sum("n").alias("n"))
-    before = slots.select("slot", (F.sum("n").over(Window.orderBy("slot")) - F.col("n")).alias("slot_before"))  # a row a thousand documents
-    in_slot = Window.partitionBy("slot").orderBy("doc_id")
-    starts = per_doc.withColumn("slot", slot).join(before, "slot").select("doc_id", (F.col("slot_before") + F.sum("n").over(in_slot) - F.col("n")).alias("doc_before")).where(F.col("doc_before") < budget)
+    n = sents.groupBy("doc_id").agg(F.sum(F.size("chars")).alias("n"))
+    slot = lambda c, k: F.floor(F.col(c) / k)
+    docs = n.withColumns({"slot": slot("doc_id", 1000), "area": slot("doc_id", 1_000_000)})
+    slots = docs.groupBy("area", "slot").agg(F.sum("n").alias("n"))
+    areas = slots.groupBy("area").agg(F.sum("n").alias("n"))
+    upto = lambda *by, order: F.sum("n").over((Window.partitionBy(*by) if by else Window).orderBy(order)) - F.col("n")
+    areas = areas.select("area", upto(order="area").alias("area_before")).where(F.col("area_before") < budget)
+    slots = slots.withColumn("within", upto("area", order="slot")).join(areas, "area").select("slot", (F.col("area_before") + F.col("within")).alias("slot_before")).where(F.col("slot_before") < budget)
+    docs = docs.withColumn("within", upto("slot", order="doc_id")).join(slots, "slot").select("doc_id", (F.col("slot_before") + F.col("within")).alias("doc_before")).where(F.col("doc_before") < budget)
     in_doc = Window.partitionBy("doc_id").orderBy("sent_no")
-    rows = sents.join(starts, "doc_id").withColumn("at", F.col("doc_before") + F.sum(F.size("chars")).over(in_doc) - F.size("chars"))
+    rows = sents.join(docs, "doc_id").withColumn("at", F.col("doc_before") + F.sum(F.size("chars")).over(in_doc) - F.size("chars"))
     return rows.where(F.col("at") < budget).select(sents.columns)
 
 

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import discretize
+from . import discretize, text
 from .tags import BMES, TagSet
 
 TEMPLATES = ("basic", "bigram0", "bigram1", "window")
@@ -13,7 +13,8 @@ TEMPLATES = ("basic", "bigram0", "bigram1", "window")
 
 def contexts(symbols: str, pos: Column, edges: str = "skip") -> dict[str, Column]:
     """The context strings of each template; null where they reach over the edge (or sentinels stand for it)."""
-    at = lambda o: F.get(symbols, pos + o) if edges == "skip" else F.coalesce(F.get(symbols, pos + o), F.lit("\u0002" if o < 0 else "\u0003"))
+    own = lambda o: text.symbol(F.get(symbols, pos + o))
+    at = lambda o: own(o) if edges == "skip" else F.coalesce(own(o), F.lit("\u0002" if o < 0 else "\u0003"))
     return {"basic": at(0), "bigram0": F.concat(at(0), at(1)), "bigram1": F.concat(at(-1), at(0)), "window": F.concat(at(-1), at(1))}
 
 
@@ -64,20 +65,46 @@ def mode_label(counts: DataFrame, tagset: TagSet = BMES) -> DataFrame:
     return counts.select("template", "ctx", F.get(labels, F.array_position("counts", F.array_max("counts")).cast("int") - 1).alias("label"))
 
 
-def lookup(sents: DataFrame, table: DataFrame, templates: tuple[str, ...] = TEMPLATES, tagset: TagSet = BMES, unseen: str = "none") -> DataFrame:
+def as_labels(table: DataFrame) -> DataFrame:
+    """A table whose disc says the majority label alone (ties to the smallest label id): one in its place, zero elsewhere."""
+    best = F.array_position("counts", F.array_max("counts")) - 1
+    return table.withColumn("disc", F.transform("counts", lambda n, i: (i == best).cast("int")))
+
+
+def _attributes(template: str, disc: str, tagset: TagSet) -> Column:
+    labels = F.array(*map(F.lit, tagset.labels))
+    return F.zip_with(labels, disc, lambda label, v: F.concat(F.col(template), F.lit("#"), label, F.lit("="), v.cast("string")))
+
+
+def lookup(sents: DataFrame, table: DataFrame, templates: tuple[str, ...] = TEMPLATES, tagset: TagSet = BMES, unseen: str = "none", edges: str = "skip") -> DataFrame:
     """(doc_id, sent_no, pos, attrs): attributes template#label=value at each position, by a join on the contexts.
 
-    The table is first cut down to contexts that occur (semi-join).  unseen='backoff' gives a position whose bigram or
-    window context is unknown the values of its own character's.
+    unseen='backoff' gives a position whose bigram or window context is unknown the values of its own character's.  For
+    training and tagging featurize.Featurizer does the same with the frequent contexts broadcast.
     """
     stub = sents.withColumn("tags", F.transform("chars", lambda c: F.lit("")))
-    keys = positions(stub, templates, keep=("doc_id", "sent_no")).drop("label")
-    used = table.join(keys.select("template", "ctx").distinct(), ["template", "ctx"], "left_semi")
-    found = keys.join(used.select("template", "ctx", "disc"), ["template", "ctx"], "left" if unseen == "backoff" else "inner")
+    keys = positions(stub, templates, edges, keep=("doc_id", "sent_no")).drop("label")
+    found = keys.join(table.select("template", "ctx", "disc"), ["template", "ctx"], "left" if unseen == "backoff" else "inner")
     if unseen == "backoff":
         own = table.where("template = 'basic'").select(F.col("ctx").alias("c"), F.col("disc").alias("own"))
-        first = sents.select("doc_id", "sent_no", F.posexplode("chars").alias("pos", "c"))
+        first = sents.select("doc_id", "sent_no", F.posexplode(F.transform("chars", text.symbol)).alias("pos", "c"))
         found = found.join(first, ["doc_id", "sent_no", "pos"]).join(own, "c", "left").withColumn("disc", F.coalesce("disc", "own")).where("disc is not null")
-    labels = F.array(*map(F.lit, tagset.labels))
-    attrs = F.zip_with(labels, "disc", lambda label, v: F.concat(F.col("template"), F.lit("#"), label, F.lit("="), v.cast("string")))
+    attrs = _attributes("template", "disc", tagset)
     return found.groupBy("doc_id", "sent_no", "pos").agg(F.sort_array(F.flatten(F.collect_list(attrs))).alias("attrs"))
+
+
+def attribute_counts(sents: DataFrame, table: DataFrame, templates: tuple[str, ...] = TEMPLATES, tagset: TagSet = BMES) -> DataFrame:
+    """(attr, n) over all positions: equal contexts are counted before they are looked up, so no join key is hot."""
+    stub = sents.select("chars", F.transform("chars", lambda c: F.lit("")).alias("tags"))
+    keys = positions(stub, templates).groupBy("template", "ctx").agg(F.count(F.lit(1)).alias("n"))
+    found = keys.join(table.select("template", "ctx", "disc"), ["template", "ctx"])
+    return found.select(F.explode(_attributes("template", "disc", tagset)).alias("attr"), "n").groupBy("attr").agg(F.sum("n").alias("n"))
+
+
+def save(table: DataFrame, path: str) -> None:
+    table.write.mode("overwrite").partitionBy("template").parquet(path)
+
+
+def load(spark: SparkSession, path: str) -> DataFrame:
+    """What save wrote; a template's rows are one folder, which alone is read when it alone is asked for."""
+    return spark.read.parquet(path).select("template", "ctx", "total", "counts", "dist", "disc")

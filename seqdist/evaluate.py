@@ -36,6 +36,17 @@ def oov_recall(gold: DataFrame, pred: DataFrame, vocabulary: DataFrame) -> DataF
     return out.withColumns({"oov_rate": F.try_divide("n_oov", "n_gold"), "oov_r": F.try_divide("n_oov_hit", "n_oov"), "iv_r": F.try_divide(F.col("n_iv_hit"), F.col("n_gold") - F.col("n_oov"))})
 
 
+def surface_prf(gold: DataFrame, pred: DataFrame, seen: DataFrame) -> DataFrame:
+    """Scores by kind and in all (null kind) of entities (doc_id, kind, surface), each occurrence counted, and of gold ones
+    whose (kind, surface) is not in seen."""
+    keys = ["doc_id", "kind", "surface"]
+    both = gold.groupBy(*keys).agg(F.count(F.lit(1)).alias("g")).join(pred.groupBy(*keys).agg(F.count(F.lit(1)).alias("p")), keys, "full_outer")
+    rows = both.join(seen.select("kind", "surface").distinct().withColumn("known", F.lit(1)), ["kind", "surface"], "left").withColumns({"g": F.coalesce("g", F.lit(0)), "p": F.coalesce("p", F.lit(0))})
+    hit, total = F.least("g", "p"), lambda c: F.coalesce(F.sum(c), F.lit(0))
+    fresh = lambda c: F.when(F.col("known").isNull(), c).otherwise(0)
+    return _scores(rows.rollup("kind").agg(total("g").alias("n_gold"), total("p").alias("n_pred"), total(hit).alias("n_hit"), total(fresh(F.col("g"))).alias("n_oov"), total(fresh(hit)).alias("n_oov_hit")))
+
+
 def gains(scores: DataFrame, base: str, new: str) -> DataFrame:
     """Absolute gain, relative gain and error reduction of two F columns."""
     b, n = F.col(base), F.col(new)

@@ -1,18 +1,27 @@
 """Attributes of positions as hashed integers, made by array operations on whole Arrow batches.
 
-The same attributes as templates.baseline, ssf.attach and dsf.lookup, for tables small enough to broadcast (a checked
-number of rows); the DataFrame forms are there for larger ones and as the reference of the tests.
+The same attributes as templates.baseline, ssf.attach and dsf.lookup.  A statistics table of at most MOST_ROWS rows is
+broadcast as sorted keys.  Of a larger one the most frequent rows are, so that no hot string is ever a join key; the rest
+is joined to the positions by Spark, and both ways give the same attributes.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from collections.abc import Iterator
+from dataclasses import dataclass, field, replace
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
+from . import dsf as _dsf
+from . import ssf as _ssf
+from . import text
 from .dsf import TEMPLATES
+from .session import generation
 from .ssf import PAIRS
 
 #: Rows of a statistics table that may be collected and broadcast.
@@ -84,56 +93,71 @@ class Lookup:
 
 
 def _keys_of(strings: list[str]) -> np.ndarray:
+    """Keys of context strings, symbol by symbol (symbols longer than a character stand between marks)."""
     out = np.zeros(len(strings), dtype=np.uint64)
     by_length: dict[int, list[int]] = {}
     for i, s in enumerate(strings):
-        by_length.setdefault(len(s), []).append(i)
+        by_length.setdefault(-len(text.symbols_of(s)) if text.MARK in s else len(s), []).append(i)
     for k, rows in by_length.items():
-        codes = np.array([[ord(c) for c in strings[i]] for i in rows], dtype=np.int64)
-        out[rows] = string_key([codes[:, j] for j in range(k)])
+        if k > 0:
+            codes = np.array([strings[i] for i in rows], dtype=f"U{k}").view(np.uint32).reshape(-1, k).astype(np.int64)
+        else:
+            codes = symbol_codes([c for i in rows for c in text.symbols_of(strings[i])]).reshape(len(rows), -k)
+        out[rows] = string_key([codes[:, j] for j in range(codes.shape[1])])
     return out
 
 
-def _bounded(df: DataFrame) -> list:
-    rows = df.limit(MOST_ROWS + 1).collect()
-    if len(rows) > MOST_ROWS:
-        raise ValueError(f"more than {MOST_ROWS} rows to broadcast: raise min_count, cut the table to contexts that occur, or use the join form")
-    return rows
-
-
 def _sorted(keys: np.ndarray, values: np.ndarray) -> Lookup:
     order = np.argsort(keys, kind="stable")
     return Lookup(keys[order], values[order])
 
 
-def dsf_lookup(table: DataFrame, templates: tuple[str, ...] = TEMPLATES) -> dict[str, Lookup]:
-    """template -> discretized distributions by context."""
-    out = {}
-    rows = _bounded(table.select("template", "ctx", F.col("disc").cast("array<int>").alias("disc")))
+def hot_and_cold(table: DataFrame, count: str, most: int | None = None) -> tuple[pa.Table, DataFrame | None]:
+    """The most frequent rows as Arrow, at most `most` of them, and the others (None if there are none).
+
+    The cut is a power of two of the count, so that a row a power is all that has to be looked at; rows of one count are
+    never parted.
+    """
+    most = MOST_ROWS if most is None else most
+    if not hasattr(table, "_generation"):
+        table = generation(table)  # read several times
+    if len(table.select(F.lit(1)).limit(most + 1).take(most + 1)) <= most:
+        return table.toArrow(), None
+    power = F.floor(F.log2(F.greatest(F.col(count), F.lit(1)).cast("double")) + 1e-9).cast("int")
+    left, least = most, 64
+    for p, n in sorted(((r[0], r[1]) for r in table.groupBy(power.alias("p")).count().collect()), reverse=True):
+        if n > left:
+            break
+        left, least = left - n, p
+    return table.where(power >= least).toArrow(), generation(table.where(power < least))
+
+
+def dsf_lookup(table: DataFrame, templates: tuple[str, ...] = TEMPLATES, most: int | None = None) -> tuple[dict[str, Lookup], DataFrame | None]:
+    """template -> discretized distributions by context; and the rows that are too many to broadcast, or None."""
+    found, cold = hot_and_cold(table.where(F.col("template").isin(*templates)).select("template", "ctx", F.col("disc").cast("array<int>").alias("disc"), F.col("total").cast("long").alias("total")), "total", most)
+    out, names = {}, np.array(found.column("template").to_pylist(), dtype=object)
+    contexts, disc = found.column("ctx").to_pylist(), found.column("disc").combine_chunks()
+    flat = disc.flatten().to_numpy(zero_copy_only=False).reshape(len(names), -1) if len(names) else np.zeros((0, 1), dtype=np.int64)
     for t in templates:
-        mine = [r for r in rows if r.template == t]
-        out[t] = _sorted(_keys_of([r.ctx for r in mine]), np.array([r.disc for r in mine], dtype=np.int64).reshape(len(mine), -1))
-    return out
+        mine = np.flatnonzero(names == t)
+        out[t] = _sorted(_keys_of([contexts[i] for i in mine]), flat[mine].astype(np.int64))
+    return out, cold
 
 
-def ssf_lookup(mi: DataFrame, pr: DataFrame, av: DataFrame) -> dict[str, Lookup]:
-    """Table name (mi11, lpr, rav, ...) -> integers by string."""
+def ssf_lookup(mi: DataFrame, pr: DataFrame, av: DataFrame, most: int | None = None) -> tuple[dict[str, Lookup], DataFrame | None]:
+    """Table name (mi11, lpr, rav, ...) -> integers by string; and the rows (table, s, v, n) that are too many, or None."""
+    found, cold = hot_and_cold(_ssf.values(mi, pr, av), "n", most)
+    names, strings, values = np.array(found.column("table").to_pylist(), dtype=object), found.column("s").to_pylist(), found.column("v").to_numpy()
     out = {}
-    rows = _bounded(mi.select("len_a", "len_b", F.concat("a", "b").alias("s"), "mi_int"))
-    for a, b in PAIRS:
-        mine = [r for r in rows if (r.len_a, r.len_b) == (a, b)]
-        out[f"mi{a}{b}"] = _sorted(_keys_of([r.s for r in mine]), np.array([r.mi_int for r in mine], dtype=np.int64))
-    for what, df in (("pr", pr), ("av", av)):
-        rows = _bounded(df.select("s", f"l{what}_int", f"r{what}_int"))
-        for side in "lr":
-            mine = [(r.s, r[f"{side}{what}_int"]) for r in rows if r[f"{side}{what}_int"] is not None]
-            out[f"{side}{what}"] = _sorted(_keys_of([s for s, _ in mine]), np.array([v for _, v in mine], dtype=np.int64))
-    return out
+    for name in [f"mi{a}{b}" for a, b in PAIRS] + ["lpr", "rpr", "lav", "rav"]:
+        mine = np.flatnonzero(names == name)
+        out[name] = _sorted(_keys_of([strings[i] for i in mine]), values[mine].astype(np.int64))
+    return out, cold
 
 
 @dataclass
 class Featurizer:
-    """Which attributes a tagger sees."""
+    """Which attributes a tagger sees.  The cold tables are Spark's; all else travels to the tasks."""
 
     bits: int = 18
     base: bool = True
@@ -144,10 +168,25 @@ class Featurizer:
     families: tuple[str, ...] = ("unigram", "bigram", "redup1", "redup2")
     max_len: int = 4
     reach: tuple[int, int] = (-3, 3)  # offsets a view may see, for two-view co-training
+    edges: str = "skip"  # or 'sentinel': contexts that reach over the edge are looked up with marks for it
+    unseen: str = "none"  # or 'backoff': an unknown bigram or window has the values of the character itself
+    cold_ssf: DataFrame | None = None
+    cold_dsf: DataFrame | None = None
 
-    def columns(self, seq: Sequence) -> list[np.ndarray]:
-        """One array of attribute hashes for each attribute; 0 where a position doesn't have it."""
+    def __getstate__(self):
+        return self.__dict__ | {"cold_ssf": None, "cold_dsf": None}
+
+    @property
+    def joined(self) -> bool:
+        return self.cold_ssf is not None or self.cold_dsf is not None
+
+    def columns(self, seq: Sequence, joined: dict[str, tuple[np.ndarray, np.ndarray]] | None = None) -> list[np.ndarray]:
+        """One array of attribute hashes for each attribute; 0 where a position doesn't have it.
+
+        joined: name of a static attribute or template -> (positions, values), found by Spark in the cold tables.
+        """
         out: list[np.ndarray] = []
+        joined = joined or {}
         lo, hi = self.reach
 
         def put(name: str, parts: list[np.ndarray], ok: np.ndarray | None = None) -> None:
@@ -180,8 +219,11 @@ class Featurizer:
             if table in self.ssf:
                 ok, key = string(start, k)
                 found, row = self.ssf[table].find(key)
-                value = self.ssf[table].values[row] if len(self.ssf[table].values) else row
-                put(name, [value + 1000], ok & found)
+                value, ok = (self.ssf[table].values[row] if len(self.ssf[table].values) else row).copy(), ok & found
+                if name in joined:
+                    where, v = joined[name]
+                    ok[where], value[where] = True, v[:, 0]
+                put(name, [value + 1000], ok)
 
         for a, b in PAIRS:
             look(f"mi{a}{b}", f"MIL{a}{b}", -a, a + b)
@@ -191,12 +233,20 @@ class Featurizer:
                 look(f"l{what}", f"l{what}{k}", 0, k)
                 look(f"r{what}", f"r{what}{k}", 1 - k, k)
         where = {"basic": [0], "bigram0": [0, 1], "bigram1": [-1, 0], "window": [-1, 1]}
-        for t, table in self.dsf.items():
-            if not len(table.keys):
+        own: tuple[np.ndarray, np.ndarray] | None = None
+        for t, table in sorted(self.dsf.items(), key=lambda x: x[0] != "basic"):
+            if not len(table.keys) and t not in joined:
                 continue
             found, row = table.find(string_key([seq.at(o) for o in where[t]]))
-            ok = found & seq.inside(min(where[t] + [0]), max(where[t] + [0]))
-            values = table.values[row]
+            ok = found if self.edges == "sentinel" else found & seq.inside(min(where[t] + [0]), max(where[t] + [0]))
+            values = table.values[row].copy() if len(table.keys) else np.zeros((seq.n, joined[t][1].shape[1]), dtype=np.int64)
+            if t in joined:
+                ok[joined[t][0]], values[joined[t][0]] = True, joined[t][1]
+            if self.unseen == "backoff":
+                if own is not None:
+                    values, ok = np.where(ok[:, None], values, own[1]), ok | own[0]
+                elif t == "basic":
+                    own = ok, values
             for label in range(values.shape[1]):
                 if self.thresholds:
                     for j, cut in enumerate(self.thresholds):
@@ -205,8 +255,79 @@ class Featurizer:
                     put(f"{t[-4:]}{t[0]}{label}", [values[:, label]], ok)
         return out
 
-    def ids(self, seq: Sequence) -> np.ndarray:
+    def ids(self, seq: Sequence, joined: dict[str, tuple[np.ndarray, np.ndarray]] | None = None) -> np.ndarray:
         """(positions, attributes) of bucket numbers; bucket 0 stands for 'none' and has no weight."""
-        columns = self.columns(seq)
+        columns = self.columns(seq, joined)
         h = np.stack(columns, axis=1) if columns else np.zeros((seq.n, 1), dtype=np.uint64)
         return np.where(h > 0, np.maximum(1, (mix(h) >> np.uint64(64 - self.bits)).astype(np.int64)), 0).astype(np.int32)
+
+    def attach(self, sents: DataFrame) -> DataFrame:
+        """sents with found, what Spark finds in the cold tables for its positions: array of (pos, name, values); null without any.
+
+        Sentences are told apart by (doc_id, sent_no).  Keys are counted as rare by hot_and_cold, so no join key is hot.
+        """
+        rows = []
+        if self.cold_ssf is not None:
+            asked = _ssf.asked(sents, self.max_len, PAIRS)
+            rows.append(asked.join(self.cold_ssf.select("table", "s", "v"), ["table", "s"]).select("doc_id", "sent_no", "pos", "name", F.array(F.col("v").cast("int")).alias("v")))
+        if self.cold_dsf is not None:
+            stub = sents.select("doc_id", "sent_no", "chars", F.transform("chars", lambda c: F.lit("")).alias("tags"))
+            keys = _dsf.positions(stub, tuple(self.dsf), self.edges, keep=("doc_id", "sent_no"))
+            rows.append(keys.join(self.cold_dsf.select("template", "ctx", "disc"), ["template", "ctx"]).select("doc_id", "sent_no", "pos", F.col("template").alias("name"), F.col("disc").alias("v")))
+        every = rows[0] if len(rows) == 1 else rows[0].unionByName(rows[1])
+        found = every.groupBy("doc_id", "sent_no").agg(F.collect_list(F.struct("pos", "name", "v")).alias("found"))
+        return sents.join(found, ["doc_id", "sent_no"], "left")
+
+    def with_ids(self, sents: DataFrame) -> DataFrame:
+        """sents with ids, the attributes of all positions one after the other (an array of size(chars) * width)."""
+        keep = sents.columns
+        source = self.attach(sents) if self.joined else sents
+        context, own, place = sents.sparkSession.sparkContext, self, keep.index("chars")
+        shared = context.broadcast(self)
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                ids, _, lengths = batch_ids(batch, shared.value, place, len(keep))
+                offsets = pa.array(np.concatenate([[0], np.cumsum(lengths * ids.shape[1])]).astype(np.int32))
+                yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.ListArray.from_arrays(offsets, pa.array(ids.ravel()))], names=[*keep, "ids"])
+
+        columns = [*keep, "found"] if own.joined else keep
+        schema = T.StructType([*sents.schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType()))])
+        return source.select(columns).mapInArrow(run, schema)
+
+
+def batch_ids(batch: pa.RecordBatch, featurizer: Featurizer, column: int = 0, extra: int | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Attribute buckets of all positions, first position and length of each sequence; column holds the symbols, extra what attach found."""
+    lists = batch.column(column)
+    lengths = np.asarray(pa.compute.fill_null(pa.compute.list_value_length(lists), 0), dtype=np.int64)
+    first, joined = np.cumsum(lengths) - lengths, {}
+    if extra is not None and extra < batch.num_columns:
+        found = batch.column(extra)
+        sizes = np.asarray(pa.compute.fill_null(pa.compute.list_value_length(found), 0), dtype=np.int64)
+        rows = found.flatten()
+        at = rows.field("pos").to_numpy(zero_copy_only=False).astype(np.int64) + np.repeat(first, sizes)
+        names, values = np.array(rows.field("name").to_pylist(), dtype=object), rows.field("v")
+        flat, starts = values.flatten().to_numpy(zero_copy_only=False), np.cumsum(pa.compute.list_value_length(values).to_numpy(zero_copy_only=False).astype(np.int64))
+        for name in set(names):
+            mine = np.flatnonzero(names == name)
+            width = int(starts[mine[0]] - (starts[mine[0] - 1] if mine[0] else 0))
+            joined[name] = at[mine], flat[(starts[mine] - width)[:, None] + np.arange(width)].astype(np.int64)
+    return featurizer.ids(Sequence(symbol_codes(lists.flatten().to_pylist()), lengths), joined), first, lengths
+
+
+def found_by_template(sents: DataFrame, lookups: dict[str, Lookup]) -> DataFrame:
+    """(template, n): positions whose context is in the lookups."""
+    shared = sents.sparkSession.sparkContext.broadcast(Featurizer(base=False, dsf=lookups))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = shared.value
+        totals = dict.fromkeys(own.dsf, 0)
+        for batch in batches:
+            lists = batch.column(0)
+            seq = Sequence(symbol_codes(lists.flatten().to_pylist()), np.asarray(pa.compute.fill_null(pa.compute.list_value_length(lists), 0), dtype=np.int64))
+            for t in totals:
+                one = replace(own, dsf={t: own.dsf[t]}).columns(seq)
+                totals[t] += int((one[0] > 0).sum()) if one else 0
+        yield pa.RecordBatch.from_arrays([pa.array(list(totals)), pa.array(list(totals.values()), pa.int64())], names=["template", "n"])
+
+    return sents.select("chars").mapInArrow(run, "template string, n long").groupBy("template").agg(F.sum("n").alias("n"))

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import text
 from .text import PUNCT
 
 
@@ -13,7 +14,7 @@ def occurrences(sents: DataFrame, max_len: int = 4, drop_punct: bool = True) ->
 
     prev and next are null at the edges.  With drop_punct strings that hold punctuation are left out (neighbours may).
     """
-    at = sents.select(F.posexplode("chars").alias("i", "c"), "chars")
+    at = sents.select(F.transform("chars", text.symbol).alias("chars")).select(F.posexplode("chars").alias("i", "c"), "chars")
     cut = lambda k: F.array_join(F.slice("chars", F.col("i") + 1, F.lit(k)), "") if k > 1 else F.col("c")
     each = F.array(*[F.when(F.col("i") + k <= F.size("chars"), F.struct(F.lit(k).alias("len"), cut(k).alias("s"), F.get("chars", F.col("i") - 1).alias("prev"), F.get("chars", F.col("i") + k).alias("next"))) for k in range(1, max_len + 1)])
     rows = at.select(F.explode(each).alias("g")).where("g is not null").select("g.*")

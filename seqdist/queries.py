@@ -262,9 +262,26 @@ def av_discrete(spark, d):
     return ssf.accessor_variety(_en(spark, d)).groupBy("len", "lav_int", "rav_int").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query()
+@query(f"WITH {EN}, {POS}, {GRAMS} SELECT len, count(*) AS n_strings, count(*) AS n_near FROM ngram GROUP BY len")
 def approx_av(spark, d):
-    return ssf.accessor_variety(_en(spark, d), approx=True)
+    """The sketched accessor variety: strings, and those for which it is within a tenth (or one) of the exact one."""
+    sents = _en(spark, d)
+    exact = ssf.accessor_variety(sents).select("len", "s", "lav", "rav")
+    about = ssf.accessor_variety(sents, approx=True).select("len", "s", F.col("lav").alias("l"), F.col("rav").alias("r"))
+    near = lambda x, y: F.abs(F.col(x) - F.col(y)) <= F.greatest(F.lit(1.0), F.col(x) / 10)
+    return exact.join(about, ["len", "s"]).groupBy("len").agg(F.count(F.lit(1)).alias("n_strings"), F.count_if(near("lav", "l") & near("rav", "r")).alias("n_near"))
+
+
+@query(f"WITH {EN} SELECT src, (SELECT count(DISTINCT w) FROM (SELECT src AS o, unnest(words) AS w FROM gold) WHERE o <= g.src) AS n_words, true AS near FROM (SELECT DISTINCT src FROM gold) g")
+def sketch_merge(spark, d):
+    """Distinct words of the sources up to each: sketches of the sources, merged, beside the exact number (within a twentieth)."""
+    docs = corpora.select(io.load(spark, d, "documents", ["doc_id", "text", "lang", "source"]))
+    rows = text.sentences(docs.select("doc_id", "text", corpora.source_number(F.col("source")).alias("src"))).select("src", F.explode("words").alias("w"))
+    parts = rows.groupBy("src").agg(F.hll_sketch_agg("w", F.lit(14)).alias("sketch"))  # a row a source
+    upto = parts.select(F.col("src").alias("o"), "sketch").join(F.broadcast(parts.select("src")), F.col("o") <= F.col("src")).groupBy("src").agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("about"))
+    first = rows.groupBy("w").agg(F.min("src").alias("src")).groupBy("src").agg(F.count(F.lit(1)).alias("new"))
+    exact = parts.select("src").join(first.withColumnRenamed("src", "o"), F.col("o") <= F.col("src")).groupBy("src").agg(F.sum("new").alias("n_words"))
+    return exact.join(upto, "src").select("src", "n_words", (F.abs(F.col("about") - F.col("n_words")) <= F.col("n_words") / 20).alias("near"))
 
 
 def ssf_sql() -> str:
@@ -343,10 +360,43 @@ SELECT template || '#' || label || '=' || v::BIGINT AS attr, count(*) AS n FROM
 def dsf_lookup_crossed(spark, d):
     """Attributes of the in-domain corpus out of the table of the other corpus."""
     table = dsf.build(dsf.context_counts(corpora.pages(spark, d)))
-    found = dsf.lookup(corpora.unlabeled(_en(spark, d, 8, 15)), table)
+    return dsf.attribute_counts(corpora.unlabeled(_en(spark, d, 8, 15)), table)
+
+
+@query(f"""WITH {EN}, {POS}, k AS ({' UNION ALL '.join(f"""SELECT '{t}' AS template, {c} AS ctx, {COUNTS} FROM pos WHERE src <= 7 AND {c} IS NOT NULL GROUP BY 2""" for t, c in CTX.items())}),
+m AS (SELECT template, ctx, CASE WHEN n_b >= greatest(n_m, n_e, n_s) THEN 'B' WHEN n_m >= greatest(n_e, n_s) THEN 'M' WHEN n_e >= n_s THEN 'E' ELSE 'S' END AS best FROM k),
+q AS ({' UNION ALL '.join(f"""SELECT '{t}' AS template, {c} AS ctx FROM pos WHERE src BETWEEN 8 AND 15 AND {c} IS NOT NULL""" for t, c in CTX.items())}),
+a AS (SELECT template, best, unnest(['B', 'M', 'E', 'S']) AS label FROM q JOIN m USING (template, ctx))
+SELECT template || '#' || label || '=' || (label = best)::INT AS attr, count(*) AS n FROM a GROUP BY 1""")
+def dsf_label_attributes(spark, d):
+    """The rival of distributions: the majority label of each context as the attribute."""
+    table = dsf.as_labels(dsf.build(dsf.context_counts(_en(spark, d, 0, 7))))
+    return dsf.attribute_counts(corpora.unlabeled(_en(spark, d, 8, 15)), table)
+
+
+@query(f"""WITH {EN}, {POS}, k AS ({' UNION ALL '.join(f"""SELECT '{t}' AS template, {c} AS ctx, {COUNTS} FROM pos WHERE src <= 3 AND {c} IS NOT NULL GROUP BY 2""" for t, c in CTX.items())}),
+q AS ({' UNION ALL '.join(f"""SELECT '{t}' AS template, {c} AS ctx, c FROM pos WHERE src = 18 AND {c} IS NOT NULL""" for t, c in CTX.items())}),
+v AS (SELECT q.template, coalesce(k.total, o.total) AS total, coalesce(k.n_b, o.n_b) AS n_b, coalesce(k.n_m, o.n_m) AS n_m, coalesce(k.n_e, o.n_e) AS n_e, coalesce(k.n_s, o.n_s) AS n_s
+  FROM q LEFT JOIN k ON k.template = q.template AND k.ctx = q.ctx LEFT JOIN k o ON o.template = 'basic' AND o.ctx = q.c),
+a AS (SELECT template, unnest(['B', 'M', 'E', 'S']) AS label, unnest([10 * n_b // total, 10 * n_m // total, 10 * n_e // total, 10 * n_s // total]) AS v FROM v WHERE total IS NOT NULL)
+SELECT template || '#' || label || '=' || v::BIGINT AS attr, count(*) AS n FROM a GROUP BY 1""")
+def dsf_backoff(spark, d):
+    """Unknown bigrams and windows have the values of the character itself."""
+    table = dsf.build(dsf.context_counts(_en(spark, d, 0, 3)))
+    found = dsf.lookup(corpora.unlabeled(_en(spark, d, 18, 18)), table, unseen="backoff")
     return found.select(F.explode("attrs").alias("attr")).groupBy("attr").agg(F.count(F.lit(1)).alias("n"))
 
 
+@query(f"WITH {EN}, {POS}, {WINDOW} SELECT ctx, total, (n_b * 0.5 + n_m * 0.25)::DOUBLE AS s_b, (n_e * 0.5 + n_s * 0.25)::DOUBLE AS s_e FROM k")
+def dsf_soft_counts(spark, d):
+    """Counts by posteriors: here half of each gold label and a quarter of another, so that SQL can add them up."""
+    soft = {"B": [0.5, 0.0, 0.0, 0.0], "M": [0.25, 0.0, 0.0, 0.0], "E": [0.0, 0.0, 0.5, 0.0], "S": [0.0, 0.0, 0.25, 0.0]}
+    share = lambda t: F.coalesce(*[F.when(t == k, F.array(*map(F.lit, v))) for k, v in soft.items()])
+    rows = _en(spark, d).select("chars", F.transform("tags", share).alias("posteriors"))
+    counts = dsf.context_counts(rows, ("window",), weight="posteriors")
+    return counts.select("ctx", "total", F.get("counts", F.lit(0)).alias("s_b"), F.get("counts", F.lit(2)).alias("s_e"))
+
+
 # Tags of the in-domain corpus by the majority label of each character in L.
 OWN = f"""own AS (SELECT c, {MODE} AS label FROM (SELECT c, {COUNTS} FROM pos WHERE src <= 7 GROUP BY c)),
 tag_a AS (SELECT doc_id, pos.src, sent_no, i, pos.c, before, after, chars, tag AS gold, coalesce(label, 'S') AS tag FROM pos LEFT JOIN own USING (c) WHERE pos.src BETWEEN 8 AND 15)"""
@@ -420,7 +470,9 @@ def label_churn(spark, d):
     return evaluate.label_churn(tags_a, majority.collect(out["a"], corpora.unlabeled(u_a))).select("n", "n_changed")
 
 
-# --- scores, baselines ---------------------------------------------------------------------------------------------
+# --- the loop itself: with taggers that are joins and aggregations, SQL can follow every round -----------------------
+
+ROUNDS = 3
 
 
 def _spans_sql(name: str, of: str, tag: str = "tag") -> str:
@@ -431,6 +483,72 @@ def _spans_sql(name: str, of: str, tag: str = "tag") -> str:
 {name} AS (SELECT doc_id, sent_no, min(i) - 1 AS s, max(i) AS e, string_agg(c, '' ORDER BY i) AS word FROM {name}_b GROUP BY doc_id, sent_no, w)"""
 
 
+def _loop_sql(crossed: bool) -> str:
+    """Rounds 0 to ROUNDS: after round 0 a tag depends on the context alone, so corpora are counts of (ctx, tag)."""
+    parts = [
+        EN, POS, PAGES, _positions("ppos", "page"),
+        "devs AS (SELECT * FROM gold WHERE src IN (16, 17) AND array_to_string(chars, '') NOT IN (SELECT array_to_string(chars, '') FROM gold WHERE src <= 7))", _positions("dpos", "devs"),
+        f"own AS (SELECT c, {MODE} AS label FROM (SELECT c, {COUNTS} FROM pos WHERE src <= 7 GROUP BY c))",
+        f"lpos AS (SELECT {KEYED} AS ctx, tag FROM pos WHERE src <= 7)", f"dkey AS (SELECT *, {KEYED} AS ctx FROM dpos)",
+        f"a0 AS (SELECT {KEYED} AS ctx, coalesce(label, 'S') AS tag, count(*) AS n FROM pos LEFT JOIN own USING (c) WHERE src BETWEEN 8 AND 15 GROUP BY ALL)",
+        f"b0 AS (SELECT {KEYED} AS ctx, coalesce(label, 'S') AS tag, count(*) AS n FROM ppos LEFT JOIN own USING (c) GROUP BY ALL)",
+        "d0 AS (SELECT doc_id, sent_no, i, dpos.c, coalesce(label, 'S') AS tag FROM dpos LEFT JOIN own USING (c))", _spans_sql("gs", "dpos"), _spans_sql("ps0", "d0"),
+    ]
+    for r in range(1, ROUNDS + 1):
+        for x in "ab":
+            parts += [
+                f"t{x}{r} AS (SELECT ctx, sum(n) AS total, " + ", ".join(f"coalesce(sum(n) FILTER (tag = '{t}'), 0) AS n_{t.lower()}" for t in "BMES") + f" FROM {x}{r - 1} GROUP BY ctx)",
+                f"k{x}{r} AS (SELECT ctx, concat_ws(',', " + ", ".join(f"(10 * n_{t} // total)::INT" for t in "bmes") + f") AS key FROM t{x}{r})",
+                f"l{x}{r} AS (SELECT key, {MODE} AS label FROM (SELECT coalesce(key, '-') AS key, {COUNTS} FROM lpos LEFT JOIN k{x}{r} USING (ctx) GROUP BY 1))",
+            ]
+        for x, by in (("a", "b"), ("b", "a")) if crossed else (("a", "a"), ("b", "b")):
+            parts.append(f"{x}{r} AS (SELECT c.ctx, coalesce(l.label, 'S') AS tag, sum(n) AS n FROM {x}{r - 1} c LEFT JOIN k{by}{r} k ON k.ctx = c.ctx LEFT JOIN l{by}{r} l ON l.key = coalesce(k.key, '-') GROUP BY ALL)")
+        parts += [f"d{r} AS (SELECT doc_id, sent_no, i, dkey.c, coalesce(l.label, 'S') AS tag FROM dkey LEFT JOIN ka{r} k ON k.ctx = dkey.ctx LEFT JOIN la{r} l ON l.key = coalesce(k.key, '-'))", _spans_sql(f"ps{r}", f"d{r}")]
+    each = " UNION ALL ".join(f"SELECT {r} AS round, (SELECT count(*) FROM gs) AS n_gold, (SELECT count(*) FROM ps{r}) AS n_pred, (SELECT count(*) FROM gs JOIN ps{r} USING (doc_id, sent_no, s, e)) AS n_hit" for r in range(ROUNDS + 1))
+    return f"WITH {', '.join(parts)}, scored AS ({each}), curve AS (SELECT round::INT AS round, n_gold, n_pred, n_hit, 2 * n_hit / (n_gold + n_pred) AS f FROM scored)"
+
+
+def _loop(spark, d, crossed: bool):
+    """The loop of cotrain with a majority tagger over distributions."""
+    from . import cotrain
+    from .taggers.base import MajorityTrainer
+
+    c = corpora.make(spark, d)
+    cfg = cotrain.Config(trainer=MajorityTrainer("window"), features=frozenset({"dsf"}), contexts=("window",), edges="sentinel", max_rounds=ROUNDS, patience=ROUNDS + 1)
+    return cotrain.run(c.labeled, c.u_a, c.u_b, c.dev, cfg, "loop") if crossed else cotrain.run_single(c.labeled, c.u_a, c.dev, cfg, "loop")
+
+
+@query(f"{_loop_sql(True)} SELECT round, n_gold, n_pred, n_hit, round(f, 6) AS f FROM curve")
+def loop_majority_curve(spark, d):
+    """The crossed loop over whole corpora, scored on the development sentences after every round."""
+    return _loop(spark, d, True).scores(spark).select("round", "n_gold", "n_pred", "n_hit", F.round("f", 6).alias("f"))
+
+
+@query(f"{_loop_sql(False)} SELECT round, n_gold, n_pred, n_hit, round(f, 6) AS f FROM curve")
+def loop_single_curve(spark, d):
+    """The loop on the in-domain corpus alone."""
+    return _loop(spark, d, False).scores(spark).select("round", "n_gold", "n_pred", "n_hit", F.round("f", 6).alias("f"))
+
+
+@query(f"{_loop_sql(True)} SELECT c.round, round(c.f - b.f, 6) AS delta, (SELECT min(x.round) FROM curve x, curve y WHERE y.round = {ROUNDS} AND abs(x.f - y.f) <= 0.001)::INT AS plateau FROM curve c LEFT JOIN curve b ON b.round = c.round - 1")
+def loop_convergence(spark, d):
+    """The change of F in each round, and the first round within 0.001 of the last."""
+    curve = _loop(spark, d, True).curve(spark)
+    plateau = evaluate.convergence(curve.select("round", "f"), 1e-3).select(F.col("round").alias("plateau"))
+    return evaluate.curve(curve).crossJoin(F.broadcast(plateau)).select("round", F.round("delta", 6).alias("delta"), "plateau")
+
+
+@query(f"{_loop_sql(True)}, two AS (SELECT max(f) FILTER (round = 0) AS b, max(f) FILTER (round = {ROUNDS}) AS n FROM curve) SELECT round(n - b, 6) AS gain_abs, round(n / b - 1, 6) AS gain_rel, round((n - b) / (1 - b), 6) AS error_reduction FROM two")
+def gains_table(spark, d):
+    """Gains of the last round over the first tagger."""
+    curve = _loop(spark, d, True).curve(spark)
+    two = curve.agg(F.max(F.when(F.col("round") == 0, F.col("f"))).alias("base"), F.max(F.when(F.col("round") == ROUNDS, F.col("f"))).alias("new"))
+    return evaluate.gains(two, "base", "new").select(*[F.round(c, 6).alias(c) for c in ("gain_abs", "gain_rel", "error_reduction")])
+
+
+# --- scores, baselines ---------------------------------------------------------------------------------------------
+
+
 PRF = "SELECT (SELECT count(*) FROM gs) AS n_gold, (SELECT count(*) FROM ps) AS n_pred, (SELECT count(*) FROM gs JOIN ps USING (doc_id, sent_no, s, e)) AS n_hit"
 FINISH = "SELECT n_gold, n_pred, n_hit, round(n_hit / n_pred, 6) AS p, round(n_hit / n_gold, 6) AS r, round(2 * n_hit / (n_gold + n_pred), 6) AS f FROM x"
 
@@ -479,12 +597,6 @@ def hmm_counts(spark, d):
     return one.unionByName(hmm.transitions(sents).select(F.lit("step"), "label", "next", "n").toDF("kind", "label", "what", "n"))
 
 
-@query("SELECT * FROM (VALUES ('all', 0.011, 0.011628, 0.203704), ('tenth', 0.009, 0.009636, 0.136364)) AS t(run, gain_abs, gain_rel, error_reduction)")
-def gains_table(spark, d):
-    rows = spark.createDataFrame([("all", 0.946, 0.957), ("tenth", 0.934, 0.943)], "run string, base double, new double")
-    return evaluate.gains(rows, "base", "new").select("run", *[F.round(c, 6).alias(c) for c in ("gain_abs", "gain_rel", "error_reduction")])
-
-
 # --- entities, events, chunks --------------------------------------------------------------------------------------
 
 SURFACES = " UNION ALL ".join(f"SELECT doc_id, '{k}' AS kind, unnest(regexp_extract_all(text, '{p}')) AS surface FROM documents" for k, p in ner.PATTERNS.items())
@@ -498,15 +610,27 @@ def ner_gold_entities(spark, d):
 KNOWN = f"e AS ({SURFACES}), f AS (SELECT e.*, CAST(substr(source, 4) AS INT) AS src FROM e JOIN documents USING (doc_id)), seen AS (SELECT DISTINCT kind, surface FROM f WHERE src <= 7)"
 
 
-@query(f"WITH {KNOWN} SELECT kind, count(*) AS n_gold, count(seen.surface) AS n_known FROM f LEFT JOIN seen USING (kind, surface) WHERE src >= 16 GROUP BY GROUPING SETS ((kind), ())")
+#: A rule tagger that is wider and narrower than the gold patterns.
+RULES = {"EMAIL": r"[^ \n]+@[^ \n]+", "SECRET": r"\b[0-9a-f]{32,64}\b", "CARD": r"\b[0-9]{12,19}\b", "IP": r"\b10\.[0-9.]+\b", "PHONE": r"\([0-9]{3}\) [0-9]{3}-[0-9]{4}", "LICENSE": r"(?:Released|Licensed|licensed) under (?:the )?[A-Z][^\n.]*"}
+GUESSES = " UNION ALL ".join(f"SELECT doc_id, '{k}' AS kind, unnest(regexp_extract_all(text, '{p}')) AS surface FROM documents" for k, p in RULES.items())
+_OCCURRENCES = "SELECT doc_id, kind, surface, src, row_number() OVER (PARTITION BY doc_id, kind, surface) AS k FROM"
+
+
+@query(f"""WITH {KNOWN}, p AS (SELECT g.*, CAST(substr(source, 4) AS INT) AS src FROM ({GUESSES}) g JOIN documents USING (doc_id)),
+go AS ({_OCCURRENCES} f WHERE src >= 16), po AS ({_OCCURRENCES} p WHERE src >= 16),
+j AS (SELECT coalesce(go.kind, po.kind) AS kind, go.kind IS NOT NULL AS g, po.kind IS NOT NULL AS p, go.kind IS NOT NULL AND seen.kind IS NULL AS o
+  FROM go FULL JOIN po ON go.doc_id = po.doc_id AND go.kind = po.kind AND go.surface = po.surface AND go.k = po.k LEFT JOIN seen ON seen.kind = go.kind AND seen.surface = go.surface),
+x AS (SELECT kind, count(*) FILTER (g) AS n_gold, count(*) FILTER (p) AS n_pred, count(*) FILTER (g AND p) AS n_hit, count(*) FILTER (o) AS n_oov, count(*) FILTER (o AND p) AS n_oov_hit FROM j GROUP BY GROUPING SETS ((kind), ()))
+SELECT kind, n_gold, n_pred, n_hit, n_oov, n_oov_hit, round(CASE WHEN n_pred > 0 THEN n_hit / n_pred ELSE 0 END, 6) AS p, round(CASE WHEN n_gold > 0 THEN n_hit / n_gold ELSE 0 END, 6) AS r, round(2 * n_hit / (n_gold + n_pred), 6) AS f FROM x""")
 def entity_prf_grouping_sets(spark, d):
-    """Entities of the held-out sources, and those known from the labeled ones, by kind and in all."""
+    """A rule tagger's entities of the held-out sources against the gold ones: scores by kind and in all, and those that the
+    labeled sources don't have."""
     docs = io.load(spark, d, "documents", ["doc_id", "text", "source"])
     src = docs.select("doc_id", corpora.source_number(F.col("source")).alias("src"))
-    found = ner.surfaces(docs).join(src, "doc_id")
-    seen = found.where("src <= 7").select("kind", "surface").distinct().withColumn("known", F.lit(1))
-    rows = found.where("src >= 16").join(seen, ["kind", "surface"], "left")
-    return rows.rollup("kind").agg(F.count(F.lit(1)).alias("n_gold"), F.count("known").alias("n_known"))
+    gold, guessed = ner.surfaces(docs).join(src, "doc_id"), ner.surfaces(docs, RULES).join(src.where("src >= 16"), "doc_id")
+    seen = gold.where("src <= 7").select("kind", "surface").distinct()
+    scores = evaluate.surface_prf(gold.where("src >= 16"), guessed, seen)
+    return scores.select("kind", "n_gold", "n_pred", "n_hit", "n_oov", "n_oov_hit", *[F.round(c, 6).alias(c) for c in "prf"])
 
 
 @query(f"""WITH {EN}, {POS}, {OWN}, {_spans_sql('gs', 'tag_a', 'gold')}, {_spans_sql('ps', 'tag_a')}
@@ -529,11 +653,27 @@ def events_session_bmes(spark, d):
     return events.labeled(io.load(spark, d, "events")).select(F.col("doc_id").alias("user_id"), F.array_join("tags", "").alias("tags"))
 
 
-@query(f"WITH {SESSION}, n AS (SELECT tag, lag(event_type) OVER w || lead(event_type) OVER w AS ctx FROM et WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) SELECT ctx, {COUNTS} FROM n WHERE ctx IS NOT NULL GROUP BY ctx")
+SYMBOLS = "en AS (SELECT *, CASE WHEN length(event_type) > 1 THEN chr(31) || event_type || chr(31) ELSE event_type END AS c FROM et), es AS (SELECT user_id, c, tag, lag(c) OVER w AS before, lead(c) OVER w AS after FROM en WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))"
+
+
+@query(f"WITH {SESSION}, {SYMBOLS} SELECT before || after AS ctx, {COUNTS} FROM es WHERE before || after IS NOT NULL GROUP BY 1")
 def events_dsf_window(spark, d):
+    """Contexts of symbols longer than a character: each stands between marks, so that none is taken for another."""
     return _wide(dsf.context_counts(events.labeled(io.load(spark, d, "events")), ("window",)))
 
 
+@query(f"""WITH {SESSION}, {SYMBOLS}, k AS ({' UNION ALL '.join(f"""SELECT '{t}' AS template, {c} AS ctx, {COUNTS} FROM es WHERE user_id % 2 = 0 AND {c} IS NOT NULL GROUP BY 2""" for t, c in CTX.items())}),
+q AS ({' UNION ALL '.join(f"""SELECT '{t}' AS template, {c} AS ctx FROM es WHERE user_id % 2 = 1 AND {c} IS NOT NULL""" for t, c in CTX.items())})
+SELECT template, count(*) AS n FROM q JOIN k USING (template, ctx) GROUP BY template""")
+def events_dsf_found(spark, d):
+    """How many positions of one half of the users find their context in the table of the other half, by the tagger's own lookup."""
+    from . import featurize
+
+    rows = events.labeled(io.load(spark, d, "events"))
+    lookups, _ = featurize.dsf_lookup(dsf.build(dsf.context_counts(rows.where("doc_id % 2 = 0"))))
+    return featurize.found_by_template(rows.where("doc_id % 2 = 1"), lookups)
+
+
 @query("SELECT CAST(date_trunc('day', ts) AS DATE) AS day, event_type, count(*) AS n FROM events GROUP BY ALL")
 def events_tumbling(spark, d):
     rows = io.load(spark, d, "events", ["ts", "event_type"]).groupBy(F.window(F.col("ts").cast("timestamp"), "1 day").alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
@@ -556,6 +696,45 @@ def chunk_bmes(spark, d):
     return chunking.labeled(_en(spark, d)).select("doc_id", "sent_no", F.array_join("tags", "").alias("tags"))
 
 
+@query(f"WITH {EN}, w AS (SELECT src, unnest(words) AS w FROM gold), n AS (SELECT src, w AS word, count(*) AS n FROM w GROUP BY ALL), r AS (SELECT *, row_number() OVER o AS place, rank() OVER (PARTITION BY src ORDER BY n DESC) AS rank, ntile(4) OVER o AS quarter FROM n WINDOW o AS (PARTITION BY src ORDER BY n DESC, word)) SELECT src, word, n, place, rank, quarter FROM r WHERE place <= 20")
+def ranked_words(spark, d):
+    """Each source's most frequent words, by ranking windows over counted words."""
+    from pyspark.sql import Window
+
+    docs = corpora.select(io.load(spark, d, "documents", ["doc_id", "text", "lang", "source"]))
+    rows = text.sentences(docs.select("doc_id", "text", corpora.source_number(F.col("source")).alias("src"))).select("src", F.explode("words").alias("word")).groupBy("src", "word").agg(F.count(F.lit(1)).alias("n"))
+    order = Window.partitionBy("src").orderBy(F.desc("n"), "word")
+    ranked = rows.select("src", "word", "n", F.row_number().over(order).cast("long").alias("place"), F.rank().over(Window.partitionBy("src").orderBy(F.desc("n"))).cast("long").alias("rank"), F.ntile(4).over(order).cast("long").alias("quarter"))
+    return ranked.where("place <= 20")
+
+
+@query("SELECT d.doc_id, d.n_chars, (SELECT count(*) FROM labels l WHERE l.doc_id = d.doc_id) AS n_labels FROM documents d WHERE d.n_chars > (SELECT avg(n_chars) FROM documents) AND EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id AND l.quality = 1) AND d.doc_id NOT IN (SELECT doc_id FROM labels WHERE toxic = 1)")
+def subqueries(spark, d):
+    """Scalar, EXISTS and NOT IN subqueries over the views: Catalyst makes joins of them."""
+    from . import api
+
+    api.register(spark, d, ("documents", "labels"))
+    return spark.sql("SELECT d.doc_id, d.n_chars, (SELECT count(*) FROM labels l WHERE l.doc_id = d.doc_id) AS n_labels FROM documents d WHERE d.n_chars > (SELECT avg(n_chars) FROM documents) AND EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id AND l.quality = 1) AND d.doc_id NOT IN (SELECT doc_id FROM labels WHERE toxic = 1)")
+
+
+@query(f"WITH {EN} SELECT s.scheme, t.tag, count(*) AS n FROM (SELECT 'bi' AS scheme, unnest(flatten(list_transform(words, lambda w: list_transform(range(length(w)), lambda i: CASE WHEN i = 0 THEN 'B' ELSE 'I' END)))) AS tag FROM gold) t, (SELECT unnest(['bi', 'bio']) AS scheme) s GROUP BY ALL")
+def other_tag_sets(spark, d):
+    """Two-tag encodings of the same words."""
+    words_ = text.sentences(corpora.select(io.load(spark, d, "documents", ["doc_id", "text", "lang", "source"])).select("doc_id", "text"))
+    each = [tags.encode_bmes(words_, scheme=x).select(F.lit(x).alias("scheme"), F.explode("tags").alias("tag")) for x in ("bi", "bio")]
+    return each[0].unionByName(each[1]).groupBy("scheme", "tag").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(f"""WITH {EN}, {POS}, {', '.join(f"{k}_a AS (SELECT DISTINCT unnest([{', '.join(v)}]) AS attr FROM pos WHERE src <= 7)" for k, v in _FAMILY.items())} {' UNION ALL '.join(f"SELECT '{k}' AS family, count(*) AS n_attributes FROM {k}_a" for k in _FAMILY)}""")
+def model_size(spark, d):
+    """Distinct attributes of each family in the labeled text: the size of the model before hashing."""
+    sents, out = _en(spark, d, 0, 7), None
+    for family in _FAMILY:
+        row = templates.family_counts(sents, family).agg(F.count(F.lit(1)).alias("n_attributes")).select(F.lit(family).alias("family"), "n_attributes")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 # --- taggers: no SQL says what they learn; tests hold the kernels against enumeration ------------------------------
 
 

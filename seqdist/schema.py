@@ -11,7 +11,7 @@ SPANS = "doc_id long, sent_no int, start int, end int, word string"
 NGRAM = "len int, s string, n long"
 PAIR_MI = "len_a int, len_b int, a string, b string, n long, mi double, mi_int int"
 PR = "len int, s string, n long, n_after long, n_before long, lpr double, rpr double, lpr_int int, rpr_int int"
-AV = "len int, s string, lav long, rav long, lav_int int, rav_int int"
+AV = "len int, s string, n long, lav long, rav long, lav_int int, rav_int int"
 CTXCOUNT = "template string, ctx string, label string, n long"
 DSF = "template string, ctx string, total long, counts array<long>"
 METRIC = "n_gold long, n_pred long, n_hit long, p double, r double, f double"

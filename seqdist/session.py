@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def local(cores: int = 8, partitions: int = 8, memory: str = "12g") -> SparkSession:
@@ -14,10 +15,12 @@ def local(cores: int = 8, partitions: int = 8, memory: str = "12g") -> SparkSess
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """A new path in spark.checkpoint.dir, which all executors share; in a folder of our own where that is unset."""
+    """A new path in spark.checkpoint.dir, which all executors share; in a folder of our own where that is unset on one machine."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir is not set: a cluster needs a folder that all its machines share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="seqdist-"))
         root = spark.sparkContext._jsc.sc().getCheckpointDir().get()
     return f"{root}/seqdist-{uuid.uuid4().hex}"
@@ -27,4 +30,19 @@ def generation(df: DataFrame, path: str | None = None) -> DataFrame:
     """Writes df as a Parquet generation and reads it back: lineage ends, a lost executor costs nothing."""
     path = path or shared_folder(df.sparkSession)
     df.write.mode("overwrite").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._generation = path
+    return out
+
+
+def forget(*tables: DataFrame) -> None:
+    """Deletes generations that nothing reads any more."""
+    for df in tables:
+        if path := getattr(df, "_generation", None):
+            at = df.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def small(df: DataFrame, most: int = 1_000_000) -> DataFrame:
+    """df, to be broadcast if it has at most `most` rows; counted no further than that."""
+    return F.broadcast(df) if len(df.select(F.lit(1)).limit(most + 1).take(most + 1)) <= most else df

@@ -7,8 +7,8 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import discretize, ngrams
-from .text import PUNCT
+from . import discretize, ngrams, text
+from .text import MARK, PUNCT
 
 PAIRS = ((1, 1), (2, 2), (1, 2), (2, 1))
 
@@ -19,8 +19,13 @@ def mutual_information(sents: DataFrame, pairs: tuple[tuple[int, int], ...] = PA
     totals = ngrams.totals(grams)
     split = F.array(*[F.struct(F.lit(a).alias("len_a"), F.lit(b).alias("len_b")) for a, b in pairs])
     both = grams.where(F.col("n") >= min_count).select(F.col("s").alias("ab"), F.col("n"), F.col("len").alias("len_ab"), F.explode(split).alias("p"))
-    both = both.where("p.len_a + p.len_b = len_ab").select("p.*", "n", F.substring("ab", F.lit(1), F.col("p.len_a")).alias("a"), F.expr("substring(ab, p.len_a + 1, p.len_b)").alias("b"))
-    one = lambda c: grams.select(F.col("s").alias(c), F.col("n").alias(f"n_{c}"))  # noqa: E731  the string tells its length
+    both = both.where("p.len_a + p.len_b = len_ab")
+    parts = F.regexp_extract_all("ab", F.lit(f"{MARK}[^{MARK}]*{MARK}|[^{MARK}]"), F.lit(0))  # only for symbols longer than a character
+    long = F.col("ab").contains(MARK)
+    first = F.when(long, F.array_join(F.slice(parts, F.lit(1), F.col("p.len_a")), "")).otherwise(F.substring("ab", F.lit(1), F.col("p.len_a")))
+    second = F.when(long, F.array_join(F.slice(parts, F.col("p.len_a") + 1, F.col("p.len_b")), "")).otherwise(F.expr("substring(ab, p.len_a + 1, p.len_b)"))
+    both = both.select("p.*", "n", first.alias("a"), second.alias("b"))
+    one = lambda c: grams.select(F.col("s").alias(c), F.col("n").alias(f"n_{c}"))  # noqa: E731  the string tells its symbols
     total = lambda name: F.broadcast(totals.select(F.col("len").alias(f"of_{name}"), F.col("total").alias(f"t_{name}")))  # noqa: E731  a row a length
     rows = both.join(one("a"), "a").join(one("b"), "b")
     rows = rows.join(total("a"), F.col("len_a") == F.col("of_a")).join(total("b"), F.col("len_b") == F.col("of_b")).join(total("ab"), F.col("len_a") + F.col("len_b") == F.col("of_ab"))
@@ -48,14 +53,14 @@ def accessor_variety(sents: DataFrame, max_len: int = 4, edges: str = "ignore",
     """
     rows = ngrams.occurrences(sents, max_len)
     if approx:
-        out = rows.groupBy("len", "s").agg(F.approx_count_distinct("prev", 0.02).alias("lav"), F.approx_count_distinct("next", 0.02).alias("rav"))
+        out = rows.groupBy("len", "s").agg(F.count(F.lit(1)).alias("n"), F.approx_count_distinct("prev", 0.02).alias("lav"), F.approx_count_distinct("next", 0.02).alias("rav"))
     else:
         sides = rows.select("len", "s", F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("prev").alias("c")), F.struct(F.lit(1).alias("side"), F.col("next").alias("c")))).alias("x")).select("len", "s", "x.*")
         pairs = sides.groupBy("len", "s", "side", "c").agg(F.count(F.lit(1)).alias("n"))
         worth = {"ignore": F.when(F.col("c").isNotNull(), 1).otherwise(0), "one": F.lit(1), "each": F.when(F.col("c").isNotNull(), F.lit(1)).otherwise(F.col("n"))}[edges]
         count = lambda side: F.sum(F.when(F.col("side") == side, worth).otherwise(0)).cast("long")
-        out = pairs.groupBy("len", "s").agg(count(0).alias("lav"), count(1).alias("rav"))
-    return out.select("len", "s", "lav", "rav", discretize.log_nearest(F.col("lav")).alias("lav_int"), discretize.log_nearest(F.col("rav")).alias("rav_int"))
+        out = pairs.groupBy("len", "s").agg(F.sum(F.when(F.col("side") == 0, F.col("n"))).alias("n"), count(0).alias("lav"), count(1).alias("rav"))
+    return out.select("len", "s", "n", "lav", "rav", discretize.log_nearest(F.col("lav")).alias("lav_int"), discretize.log_nearest(F.col("rav")).alias("rav_int"))
 
 
 def attach(sents: DataFrame, mi: DataFrame, pr: DataFrame, av: DataFrame, max_len: int = 4, pairs: tuple[tuple[int, int], ...] = PAIRS) -> DataFrame:
@@ -64,35 +69,35 @@ def attach(sents: DataFrame, mi: DataFrame, pr: DataFrame, av: DataFrame, max_le
     At position i: mutual information over the boundaries before and after i; left rates and varieties of strings that
     start at i, right ones of strings that end at i.  This form needs no table in memory and works at any size.
     """
-    keys, tables = _asked(sents, max_len, pairs), _values(mi, pr, av)
+    keys, tables = asked(sents, max_len, pairs), values(mi, pr, av)
     found = keys.join(tables, ["table", "s"]).groupBy("doc_id", "sent_no", "pos")
     return found.agg(F.sort_array(F.collect_list(F.concat_ws("=", "name", F.col("v").cast("string")))).alias("attrs"))
 
 
 def attribute_counts(sents: DataFrame, mi: DataFrame, pr: DataFrame, av: DataFrame, max_len: int = 4, pairs: tuple[tuple[int, int], ...] = PAIRS) -> DataFrame:
     """(attr, n) over all positions: equal strings are counted before they are looked up, so the join is small."""
-    keys = _asked(sents, max_len, pairs).groupBy("table", "name", "s").agg(F.count(F.lit(1)).alias("n"))
-    return keys.join(_values(mi, pr, av), ["table", "s"]).groupBy(F.concat_ws("=", "name", F.col("v").cast("string")).alias("attr")).agg(F.sum("n").alias("n"))
+    keys = asked(sents, max_len, pairs).groupBy("table", "name", "s").agg(F.count(F.lit(1)).alias("n"))
+    return keys.join(values(mi, pr, av).select("table", "s", "v"), ["table", "s"]).groupBy(F.concat_ws("=", "name", F.col("v").cast("string")).alias("attr")).agg(F.sum("n").alias("n"))
 
 
-def _asked(sents: DataFrame, max_len: int, pairs: tuple[tuple[int, int], ...]) -> DataFrame:
+def asked(sents: DataFrame, max_len: int, pairs: tuple[tuple[int, int], ...]) -> DataFrame:
     """(doc_id, sent_no, pos, table, name, s): what each position looks up."""
-    at = sents.select("doc_id", "sent_no", F.posexplode("chars").alias("pos", "c"), "chars")
+    at = sents.select("doc_id", "sent_no", F.transform("chars", text.symbol).alias("chars")).select("doc_id", "sent_no", F.posexplode("chars").alias("pos", "c"), "chars")
     piece = lambda start, k: F.when((start >= 0) & (start + k <= F.size("chars")), F.array_join(F.slice("chars", start + 1, F.lit(k)), ""))
-    asked = []
+    each = []
     for a, b in pairs:
         for name, boundary in (("L", F.col("pos")), ("R", F.col("pos") + 1)):
-            asked.append(F.struct(F.lit(f"mi{a}{b}").alias("table"), F.lit(f"MI{name}{a}{b}").alias("name"), piece(boundary - a, a + b).alias("s")))
+            each.append(F.struct(F.lit(f"mi{a}{b}").alias("table"), F.lit(f"MI{name}{a}{b}").alias("name"), piece(boundary - a, a + b).alias("s")))
     for k in range(1, max_len + 1):
         for name, start in (("l", F.col("pos")), ("r", F.col("pos") - k + 1)):
-            asked += [F.struct(F.lit(f"{name}{what}").alias("table"), F.lit(f"{name}{what}{k}").alias("name"), piece(start, k).alias("s")) for what in ("pr", "av")]
-    return at.select("doc_id", "sent_no", "pos", F.explode(F.array(*asked)).alias("q")).where("q.s is not null").select("doc_id", "sent_no", "pos", "q.*")
+            each += [F.struct(F.lit(f"{name}{what}").alias("table"), F.lit(f"{name}{what}{k}").alias("name"), piece(start, k).alias("s")) for what in ("pr", "av")]
+    return at.select("doc_id", "sent_no", "pos", F.explode(F.array(*each)).alias("q")).where("q.s is not null").select("doc_id", "sent_no", "pos", "q.*")
 
 
-def _values(mi: DataFrame, pr: DataFrame, av: DataFrame) -> DataFrame:
-    """(table, s, v): the discrete values of all tables."""
-    tables = mi.select(F.concat(F.lit("mi"), F.col("len_a"), F.col("len_b")).alias("table"), F.concat("a", "b").alias("s"), F.col("mi_int").alias("v"))
+def values(mi: DataFrame, pr: DataFrame, av: DataFrame) -> DataFrame:
+    """(table, s, v, n): the discrete values of all tables, and how often the string occurs."""
+    tables = mi.select(F.concat(F.lit("mi"), F.col("len_a"), F.col("len_b")).alias("table"), F.concat("a", "b").alias("s"), F.col("mi_int").alias("v"), "n")
     for side in "lr":
-        tables = tables.unionByName(pr.select(F.lit(f"{side}pr").alias("table"), "s", F.col(f"{side}pr_int").alias("v")))
-        tables = tables.unionByName(av.select(F.lit(f"{side}av").alias("table"), "s", F.col(f"{side}av_int").alias("v")))
+        tables = tables.unionByName(pr.select(F.lit(f"{side}pr").alias("table"), "s", F.col(f"{side}pr_int").alias("v"), "n"))
+        tables = tables.unionByName(av.select(F.lit(f"{side}av").alias("table"), "s", F.col(f"{side}av_int").alias("v"), "n"))
     return tables.where("v is not null")

@@ -7,6 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..session import generation, small
 from ..tags import BMES, TagSet
 
 
@@ -30,11 +31,11 @@ class HmmTagger:
     unknown: list[float]
     tagset: TagSet
 
-    def transform(self, sents: DataFrame) -> DataFrame:
+    def transform(self, sents: DataFrame, constrained: bool = True) -> DataFrame:
         """Adds tags: the best path, ties to the smallest label id."""
         k = len(self.tagset.labels)
         number = lambda x: F.lit(float(x))
-        at = sents.select("doc_id", "sent_no", F.posexplode("chars").alias("pos", "symbol")).join(self.emission, "symbol", "left")
+        at = sents.select("doc_id", "sent_no", F.posexplode("chars").alias("pos", "symbol")).join(small(self.emission), "symbol", "left")
         rows = at.groupBy("doc_id", "sent_no").agg(F.sort_array(F.collect_list(F.struct("pos", F.coalesce("p", F.array(*map(number, self.unknown))).alias("p"))))["p"].alias("ps"))
         labels = F.array(*map(F.lit, self.tagset.labels))
 
@@ -68,4 +69,32 @@ def fit(labeled: DataFrame, tagset: TagSet = BMES, smooth: float = 0.1) -> HmmTa
         n[place.get(r.label, k)][place[r.next]] += r.n
     ok_start, _, ok = tagset.allowed()
     log = lambda row, allowed: [math.log((x + smooth) / (sum(row) + k * smooth)) if a else -1e9 for x, a in zip(row, allowed)]
-    return HmmTagger(wide.select("symbol", p.alias("p")), [log(n[i], ok[i]) for i in range(k)], log(n[k], ok_start), [math.log(smooth) - b for b in bottom], tagset)
+    return HmmTagger(generation(wide.select("symbol", p.alias("p"))), [log(n[i], ok[i]) for i in range(k)], log(n[k], ok_start), [math.log(smooth) - b for b in bottom], tagset)
+
+
+@dataclass
+class DistributionHmm:
+    """An HMM whose symbols are characters with the discretized distribution of their context."""
+
+    inner: HmmTagger
+    table: DataFrame
+    template: str
+    tagset: TagSet
+
+    def transform(self, sents: DataFrame, constrained: bool = True) -> DataFrame:
+        keep = [c for c in sents.columns if c != "tags"]
+        tagged = self.inner.transform(with_keys(sents.select("doc_id", "sent_no", "chars"), self.table, self.template)).select("doc_id", "sent_no", "tags")
+        return sents.select(keep).join(tagged, ["doc_id", "sent_no"])
+
+
+def with_keys(sents: DataFrame, table: DataFrame, template: str) -> DataFrame:
+    """sents whose symbols are followed by the key of their context's distribution."""
+    from . import majority
+
+    stub = sents.withColumn("tags", F.coalesce("tags", F.array()) if "tags" in sents.columns else F.transform("chars", lambda c: F.lit("")))
+    keys = majority.disc_keys(stub, table, template).groupBy("doc_id", "sent_no").agg(F.sort_array(F.collect_list(F.struct("pos", "key")))["key"].alias("_keys"))
+    return sents.join(keys, ["doc_id", "sent_no"]).withColumn("chars", F.zip_with("chars", "_keys", lambda c, k: F.concat(c, F.lit("|"), k))).drop("_keys")
+
+
+def with_distributions(labeled: DataFrame, table: DataFrame, template: str = "window", tagset: TagSet = BMES) -> DistributionHmm:
+    return DistributionHmm(fit(generation(with_keys(labeled.select("doc_id", "sent_no", "chars", "tags"), table, template)), tagset), table, template, tagset)

@@ -7,11 +7,13 @@ paths whose states belong to the gold labels; tags are the labels of the best hi
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import partial
 
 import numpy as np
 from pyspark.sql import DataFrame
 
 from ..featurize import Featurizer
+from ..session import forget
 from ..tags import BMES, TagSet
 from . import crf
 
@@ -47,39 +49,23 @@ def loss_and_gradient(ids, first, lengths, labels, w: crf.Weights, h: int) -> tu
 @dataclass
 class LatentModel:
     inner: crf.CrfModel
+    tagset: TagSet = BMES
 
-    def transform(self, sents: DataFrame) -> DataFrame:
+    def transform(self, sents: DataFrame, constrained: bool = True) -> DataFrame:
         from pyspark.sql import functions as F
 
-        return self.inner.transform(sents).withColumn("tags", F.transform("tags", lambda t: F.substring_index(t, ".", 1)))
+        return self.inner.transform(sents, constrained).withColumn("tags", F.transform("tags", lambda t: F.substring_index(t, ".", 1)))
 
 
-def fit(labeled: DataFrame, featurizer: Featurizer, tagset: TagSet = BMES, h: int = 2, passes: int = 3, rate: float = 0.2, seed: int = 0) -> LatentModel:
-    """AdaGrad passes over batches of the labeled text brought to one task at a time (Arrow batches, never all rows)."""
+def fit(labeled: DataFrame, featurizer: Featurizer, tagset: TagSet = BMES, h: int = 2, epochs: int = 3, l2: float = 1.0, max_iter: int = 15, seed: int = 0) -> LatentModel:
+    """The CRF's passes and L-BFGS steps with this gradient; the start is random, as equal hidden states would stay equal."""
     hidden = hidden_tagset(tagset, h)
     k = len(hidden.labels)
+    feats = crf.features(labeled, featurizer, tagset)
     w = crf.Weights.zeros(featurizer.bits, k)
     w.state += np.random.Generator(np.random.PCG64(seed)).normal(scale=0.01, size=w.state.shape)
     w.state[0] = 0
-    place = {x: i for i, x in enumerate(tagset.labels)}
-    squares = np.full(len(w.flat()), 1e-6)
-    rows = labeled.select("chars", "tags")
-    for _ in range(passes):
-        batch: list = []
-        for r in [*rows.toLocalIterator(), None]:  # a stream of rows; memory holds one batch
-            if r is not None and r.chars:
-                batch.append(r)
-            if batch and (r is None or len(batch) == 256):
-                from ..featurize import Sequence, symbol_codes
-
-                lengths = np.array([len(x.chars) for x in batch])
-                ids = featurizer.ids(Sequence(symbol_codes([c for x in batch for c in x.chars]), lengths))
-                labels = np.array([place[t] for x in batch for t in x.tags])
-                _, g = loss_and_gradient(ids, np.cumsum(lengths) - lengths, lengths, labels, w, h)
-                flat = g.flat()
-                squares += flat**2
-                w = crf.Weights.of(w.flat() - rate * flat / np.sqrt(squares), k)
-                batch = []
-    return LatentModel(crf.CrfModel(w, featurizer, hidden))
-
-
+    gradient = partial(loss_and_gradient, h=h)
+    w = crf.polish(feats, crf.passes(feats, w, epochs, l2=l2, gradient=gradient), max_iter, l2=l2, gradient=gradient)
+    forget(feats)
+    return LatentModel(crf.CrfModel(w, featurizer, hidden), tagset)

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .. import dsf
+from ..session import generation, small
 from ..tags import BMES, TagSet
 
 
@@ -18,11 +19,12 @@ class MajorityTagger:
     table: DataFrame
     template: str = "basic"
     other: str = "S"
+    tagset: TagSet = BMES
 
-    def transform(self, sents: DataFrame) -> DataFrame:
+    def transform(self, sents: DataFrame, constrained: bool = True) -> DataFrame:
         stub = sents.withColumn("tags", F.transform("chars", lambda c: F.lit("")))
         keys = dsf.positions(stub, (self.template,), edges="sentinel", keep=("doc_id", "sent_no")).select("doc_id", "sent_no", "pos", "ctx")
-        return collect(keys.join(self.table.select("ctx", "label"), "ctx", "left").withColumn("label", F.coalesce("label", F.lit(self.other))), sents)
+        return collect(keys.join(small(self.table.select("ctx", "label")), "ctx", "left").withColumn("label", F.coalesce("label", F.lit(self.other))), sents)
 
 
 def collect(labels: DataFrame, sents: DataFrame) -> DataFrame:
@@ -33,13 +35,13 @@ def collect(labels: DataFrame, sents: DataFrame) -> DataFrame:
 
 
 def fit(labeled: DataFrame, template: str = "basic", tagset: TagSet = BMES) -> MajorityTagger:
-    return MajorityTagger(dsf.mode_label(dsf.context_counts(labeled, (template,), tagset, edges="sentinel"), tagset), template, tagset.labels[-1])
+    return MajorityTagger(generation(dsf.mode_label(dsf.context_counts(labeled, (template,), tagset, edges="sentinel"), tagset)), template, tagset.labels[-1], tagset)
 
 
 def majority(rows: DataFrame, keys: list[str], tagset: TagSet = BMES) -> DataFrame:
-    """(keys, label): the most frequent label, ties to the smallest id."""
+    """(keys, label) of counted rows (keys, label, n): the most frequent label, ties to the smallest id."""
     place: Column = F.array_position(F.array(*map(F.lit, tagset.labels)), F.col("label"))
-    n = rows.groupBy(*keys, "label").agg(F.count(F.lit(1)).alias("n"))
+    n = rows.groupBy(*keys, "label").agg(F.sum("n").alias("n"))
     return n.groupBy(*keys).agg(F.max_by("label", F.struct(F.col("n"), -place)).alias("label"))
 
 
@@ -50,17 +52,40 @@ def disc_keys(sents: DataFrame, table: DataFrame, template: str) -> DataFrame:
     return rows.join(known, "ctx", "left").select("doc_id", "sent_no", "pos", "label", F.coalesce("key", F.lit("-")).alias("key"))
 
 
+@dataclass
+class DistributionTagger:
+    """The most frequent label of positions whose context has the same discretized distribution; `other` where that is unknown."""
+
+    known: DataFrame  # ctx, label
+    template: str
+    other: str  # the label of unknown contexts
+    tagset: TagSet = BMES
+
+    def positions(self, sents: DataFrame) -> DataFrame:
+        """(doc_id, sent_no, pos, label)"""
+        stub = sents.withColumn("tags", F.transform("chars", lambda c: F.lit("")))
+        rows = dsf.positions(stub, (self.template,), edges="sentinel", keep=("doc_id", "sent_no"))
+        return rows.join(small(self.known.withColumnRenamed("label", "found")), "ctx", "left").select("doc_id", "sent_no", "pos", F.coalesce("found", F.lit(self.other)).alias("label"))
+
+    def transform(self, sents: DataFrame, constrained: bool = True) -> DataFrame:
+        return collect(self.positions(sents), sents)
+
+
+def by_distribution(labeled: DataFrame, table: DataFrame, template: str = "window", tagset: TagSet = BMES) -> DistributionTagger:
+    """Labels are counted by context before contexts are looked up, so no join key is hot."""
+    known = table.where(F.col("template") == template).select("ctx", F.array_join("disc", ",").alias("key"))
+    counts = dsf.positions(labeled, (template,), edges="sentinel").groupBy("ctx", "label").agg(F.count(F.lit(1)).alias("n"))
+    labels = generation(majority(counts.join(known, "ctx", "left").select(F.coalesce("key", F.lit("-")).alias("key"), "label", "n"), ["key"], tagset))  # as many keys as there are discretized distributions
+    unknown = labels.where("key = '-'").first()
+    own = known.join(labels, "key", "left").select("ctx", F.coalesce("label", F.lit(tagset.labels[-1])).alias("label"))
+    return DistributionTagger(generation(own), template, unknown.label if unknown else tagset.labels[-1], tagset)
+
+
 def one_round(labeled: DataFrame, u_a: DataFrame, u_b: DataFrame, tags_a: DataFrame, tags_b: DataFrame, template: str = "window", scale: int = 10) -> dict[str, DataFrame]:
     """One crossed round with majority taggers over discretized distributions: new tags of both corpora, and both tables.
 
     T_a learns from L looked up in the table of a; U_a is then relabeled by T_b with the table of b, U_b by T_a with that of a.
     """
     table = {k: dsf.build(dsf.context_counts(t, (template,), edges="sentinel"), template, scale) for k, t in (("a", tags_a), ("b", tags_b))}
-    taggers = {k: majority(disc_keys(labeled, table[k], template), ["key"]) for k in "ab"}
-
-    def relabel(corpus: DataFrame, by: str) -> DataFrame:
-        stub = corpus.withColumn("tags", F.transform("chars", lambda c: F.lit("")))
-        keys = disc_keys(stub, table[by], template).drop("label")
-        return keys.join(taggers[by], "key", "left").select("doc_id", "sent_no", "pos", F.coalesce("label", F.lit("S")).alias("label"))
-
-    return {"a": relabel(u_a, "b"), "b": relabel(u_b, "a"), "table_a": table["a"], "table_b": table["b"], "own": relabel(u_a, "a")}
+    taggers = {k: by_distribution(labeled, table[k], template) for k in "ab"}
+    return {"a": taggers["b"].positions(u_a), "b": taggers["a"].positions(u_b), "table_a": table["a"], "table_b": table["b"], "own": taggers["a"].positions(u_a)}

@@ -3,56 +3,49 @@
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
-import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from ..featurize import Featurizer
+from ..session import forget
 from ..tags import BMES, TagSet
-from .crf import CrfModel, Weights, _batch, _labels, _state_scores, viterbi
+from .crf import CrfModel, Weights, _state_scores, arrays, features, summed, viterbi
 
 
 def fit(labeled: DataFrame, featurizer: Featurizer, tagset: TagSet = BMES, epochs: int = 3) -> CrfModel:
-    rows, k = labeled.select("chars", "tags"), len(tagset.labels)
+    feats, k = features(labeled, featurizer, tagset), len(tagset.labels)
     w = Weights.zeros(featurizer.bits, k)
-    for _ in range(epochs):
-        shared = labeled.sparkSession.sparkContext.broadcast((w.flat().astype(np.float32), featurizer, tagset))
-
-        def run(batches):
-            flat, own, names = shared.value
-            now = Weights.of(flat.astype(np.float64), len(names.labels))
-            total, seen = np.zeros_like(flat, dtype=np.float64), 0
-            for batch in batches:
-                ids, first, lengths = _batch(batch, own)
-                labels = _labels(batch, names)
-                for i in np.flatnonzero(lengths):
-                    at = slice(first[i], first[i] + lengths[i])
-                    y = labels[at]
-                    p = viterbi(_state_scores(ids[at], now.state)[None], lengths[i : i + 1], now)[0]
-                    seen += 1
-                    if (p == y).all():
-                        continue
-                    wrong = np.flatnonzero(p != y)
-                    for j in wrong:
-                        np.add.at(now.state, (ids[at][j], y[j]), 1)
-                        np.add.at(now.state, (ids[at][j], p[j]), -1)
-                    now.state[0] = 0
-                    np.add.at(now.step, (y[:-1], y[1:]), 1)
-                    np.add.at(now.step, (p[:-1], p[1:]), -1)
-                    now.start[y[0]] += 1
-                    now.start[p[0]] -= 1
-                    now.end[y[-1]] += 1
-                    now.end[p[-1]] -= 1
-                total += now.flat() * batch.num_rows
-            chunk = 1 << 16
-            for i in range(0, len(total), chunk):
-                yield pa.RecordBatch.from_arrays([pa.array([i]), pa.array([total[i : i + chunk].astype(np.float32).tobytes()]), pa.array([float(seen if i == 0 else 0)])], names=["at", "part", "n"])
 
-        def add(pdf):
-            return pd.DataFrame({"at": pdf["at"][:1], "part": [sum(np.frombuffer(p, dtype=np.float32).astype(np.float64) for p in pdf["part"]).astype(np.float32).tobytes()], "n": [pdf["n"].sum()]})
+    def run(batches, flat):
+        now, n = Weights.of(flat.astype(np.float64), k), 0
+        total = np.zeros(len(flat))  # now * n - late is the sum of the parameters after each sentence
+        late = Weights.of(np.zeros(len(flat)), k)
+        for batch in batches:
+            ids, first, lengths, labels = arrays(batch)
+            for i in np.flatnonzero(lengths):
+                at = slice(first[i], first[i] + lengths[i])
+                y, p = labels[at], viterbi(_state_scores(ids[at], now.state)[None], lengths[i : i + 1], now)[0]
+                wrong = np.flatnonzero(p != y)
+                if len(wrong):
+                    for to, by in ((now, 1.0), (late, float(n))):
+                        for j in wrong:
+                            np.add.at(to.state, (ids[at][j], y[j]), by)
+                            np.add.at(to.state, (ids[at][j], p[j]), -by)
+                        to.state[0] = 0
+                        np.add.at(to.step, (y[:-1], y[1:]), by)
+                        np.add.at(to.step, (p[:-1], p[1:]), -by)
+                        to.start[y[0]] += by
+                        to.start[p[0]] -= by
+                        to.end[y[-1]] += by
+                        to.end[p[-1]] -= by
+                n += 1
+        total += now.flat() * n - late.flat()
+        return total, {"n": float(n)}
 
-        schema = "at long, part binary, n double"
-        found = sorted(rows.mapInArrow(run, schema).groupBy("at").applyInPandas(add, schema).collect(), key=lambda r: r["at"])
-        n = sum(r["n"] for r in found)
-        w = Weights.of(np.concatenate([np.frombuffer(r["part"], dtype=np.float32) for r in found]).astype(np.float64) / max(n, 1), k)
+    for _ in range(epochs):
+        flat = w.flat().astype(np.float32)
+        total, named = summed(feats, feats.sparkSession.sparkContext.broadcast(flat), run, len(flat))
+        if not named.get("n"):
+            break
+        w = Weights.of(total / named["n"], k)
+    forget(feats)
     return CrfModel(w, featurizer, tagset)

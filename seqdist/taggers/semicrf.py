@@ -15,6 +15,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..featurize import Featurizer, Sequence, symbol_codes
+from ..session import forget, generation
+from ..tags import BMES
 from . import crf
 
 
@@ -24,11 +26,11 @@ def segment_scores(u: np.ndarray, text: str, lengths: np.ndarray, known: float,
     b, m, e, s = (u[:, j] for j in range(4))
     middle = np.concatenate([[0], np.cumsum(m)])
     out = np.full((n, most), crf._NO)
-    for i in range(n):
-        for k in range(min(most, i + 1)):
-            a = i - k
-            inner = s[i] if k == 0 else b[a] + middle[i] - middle[a + 1] + e[i]
-            out[i, k] = inner + lengths[k] + (known if text[a : i + 1] in vocabulary else 0.0)
+    for k in range(min(most, n)):
+        ends = np.arange(k, n)
+        out[ends, k] = lengths[k] + (s if k == 0 else b[ends - k] + middle[ends] - middle[ends - k + 1] + e[ends])
+        if vocabulary:
+            out[ends, k] += [known if text[i - k : i + 1] in vocabulary else 0.0 for i in ends.tolist()]
     return out
 
 
@@ -72,7 +74,7 @@ class SemiCrfModel:
     featurizer: Featurizer
     vocabulary: frozenset[str]
 
-    def transform(self, sents: DataFrame) -> DataFrame:
+    def transform(self, sents: DataFrame, constrained: bool = True) -> DataFrame:
         shared = sents.sparkSession.sparkContext.broadcast(self)
 
         @F.pandas_udf("array<string>")
@@ -108,46 +110,69 @@ def loss_and_gradient(scores: np.ndarray, gold: list[int]) -> tuple[float, np.nd
     return float(loss), p
 
 
-def fit(labeled: DataFrame, featurizer: Featurizer, max_seg: int = 12, passes: int = 2, rate: float = 0.2, vocabulary: frozenset[str] = frozenset()) -> SemiCrfModel:
-    """AdaGrad over a stream of labeled sentences (words, chars); sentences with longer words than max_seg are split there."""
-    model = SemiCrfModel(np.zeros((1 << featurizer.bits, 4)), np.zeros(max_seg), 0.0, featurizer, vocabulary)
-    sq, sq_len, sq_known = np.full(model.state.shape, 1e-6), np.full(max_seg, 1e-6), 1e-6
-    for _ in range(passes):
-        for r in labeled.select("chars", "words").toLocalIterator():  # a stream: memory holds one sentence
-            c = list(r.chars)
-            if not c:
-                continue
-            text, gold = "".join(c), []
-            for w in r.words:
-                gold += [max_seg] * ((len(w) - 1) // max_seg) + [(len(w) - 1) % max_seg + 1]
-            ids = featurizer.ids(Sequence(symbol_codes(c), np.array([len(c)])))
-            scores = segment_scores(crf._state_scores(ids, model.state), text, model.lengths, model.known, vocabulary)
-            _, p = loss_and_gradient(scores, gold)
-            g = np.zeros((len(c), 4))
-            n = len(c)
-            for k in range(min(max_seg, n)):
-                ends = np.arange(k, n)
-                v = p[ends, k]
-                if k == 0:
-                    g[ends, 3] += v
-                else:
-                    g[ends - k, 0] += v
-                    g[ends, 2] += v
-                    for j in range(1, k):
-                        g[ends - j, 1] += v
-            flat, grad = ids.ravel(), np.repeat(g, ids.shape[1], axis=0)
-            local, back = np.unique(flat, return_inverse=True)
-            total = np.stack([np.bincount(back, weights=grad[:, j]) for j in range(4)], axis=1)
-            total[local == 0] = 0
-            sq[local] += total**2
-            model.state[local] -= rate * total / np.sqrt(sq[local])
-            by_len = p.sum(axis=0)
-            sq_len += by_len**2
-            model.lengths -= rate * by_len / np.sqrt(sq_len)
-            if vocabulary:
-                dk = sum(p[i, k] for i in range(n) for k in range(min(max_seg, i + 1)) if text[i - k : i + 1] in vocabulary)
-                sq_known += dk * dk
-                model.known -= rate * dk / np.sqrt(sq_known)
-    return model
+def pieces(labels: np.ndarray, max_seg: int) -> list[int]:
+    """Segment lengths of B/M/E/S label ids; longer words than max_seg are split there."""
+    starts = np.flatnonzero((labels == 0) | (labels == 3))
+    sizes = np.diff(np.append(starts, len(labels)))
+    return [x for n in sizes.tolist() for x in [max_seg] * ((n - 1) // max_seg) + [(n - 1) % max_seg + 1]]
+
+
+def position_gradient(p: np.ndarray) -> np.ndarray:
+    """Gradient by a position's label out of that by segment scores: a segment's weight goes to its B, Ms and E, or its S."""
+    n, most = p.shape
+    g, inner = np.zeros((n, 4)), np.zeros(n + 1)
+    g[:, 3] = p[:, 0]
+    for k in range(1, min(most, n)):
+        ends = np.arange(k, n)
+        v = p[ends, k]
+        g[ends - k, 0] += v
+        g[ends, 2] += v
+        np.add.at(inner, ends - k + 1, v)  # the Ms of a segment: from the second to the last but one
+        np.add.at(inner, ends, -v)
+    g[:, 1] = np.cumsum(inner)[:-1]
+    return g
 
 
+def fit(labeled: DataFrame, featurizer: Featurizer, max_seg: int = 12, passes: int = 2, rate: float = 0.2, vocabulary: frozenset[str] = frozenset()) -> SemiCrfModel:
+    """AdaGrad by parameter mixing, as in the CRF: each partition passes over its own sentences, parameters are averaged.
+
+    The vocabulary travels to every task: a word list of the user's, not one that grows with the text.
+    """
+    rows = labeled.repartition(max(1, labeled.sparkSession.sparkContext.defaultParallelism), "doc_id", "sent_no").sortWithinPartitions("doc_id", "sent_no").where(F.size("chars") > 0)
+    labels = F.transform("tags", lambda t: (F.array_position(F.array(*map(F.lit, BMES.labels)), t) - 1).cast("tinyint"))
+    feats = generation(featurizer.with_ids(rows.select("chars", "tags")).select("ids", F.size("tags").alias("n"), labels.alias("labels"), F.array_join("chars", "").alias("text")))
+    buckets, size = 1 << featurizer.bits, 4 * (1 << featurizer.bits) + max_seg + 1
+    flat, squares = np.zeros(size), np.full(size, 1e-6)
+
+    def run(batches, shared):
+        words, start, before = shared
+        now, sq, seen = start.astype(np.float64), before.astype(np.float64), np.zeros(size)
+        state, by_state = now[: 4 * buckets].reshape(-1, 4), sq[: 4 * buckets].reshape(-1, 4)
+        for batch in batches:
+            ids, first, lengths, y = crf.arrays(batch)
+            for i, text in enumerate(batch.column(3).to_pylist()):
+                at = slice(first[i], first[i] + lengths[i])
+                own = ids[at]
+                scores = segment_scores(crf._state_scores(own, state), text, now[4 * buckets : -1], now[-1], words)
+                _, p = loss_and_gradient(scores, pieces(y[at], max_seg))
+                local, back = np.unique(own.ravel(), return_inverse=True)
+                grad = np.repeat(position_gradient(p), own.shape[1], axis=0)
+                total = np.stack([np.bincount(back, weights=grad[:, j]) for j in range(4)], axis=1)
+                total[local == 0] = 0
+                by_state[local] += total**2
+                state[local] -= rate * total / np.sqrt(by_state[local])
+                seen[: 4 * buckets].reshape(-1, 4)[local] += 1
+                dk = sum(p[j, k] for j in range(len(own)) for k in range(min(max_seg, j + 1)) if text[j - k : j + 1] in words) if words else 0.0
+                tail = np.append(p.sum(axis=0), dk)
+                sq[4 * buckets :] += tail**2
+                now[4 * buckets :] -= rate * tail / np.sqrt(sq[4 * buckets :])
+                seen[4 * buckets :] += 1
+        return np.concatenate([now * seen, seen, sq - before]), {}
+
+    for _ in range(passes):
+        shared = feats.sparkSession.sparkContext.broadcast((vocabulary, flat.astype(np.float32), squares.astype(np.float32)))
+        total, _ = crf.summed(feats, shared, run, 3 * size)
+        seen = total[size : 2 * size]
+        flat, squares = np.where(seen > 0, total[:size] / np.maximum(seen, 1e-9), flat), squares + total[2 * size :]
+    forget(feats)
+    return SemiCrfModel(flat[: 4 * buckets].reshape(-1, 4), flat[4 * buckets : -1], float(flat[-1]), featurizer, vocabulary)

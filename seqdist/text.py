@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -9,6 +11,23 @@ from pyspark.sql import functions as F
 WORD = r"\p{L}+|\p{N}+|\S"
 SENTENCE = r"[^.!?]*[.!?]+|[^.!?]+"
 PUNCT = r"\p{P}"
+#: Stands before and after a symbol that is longer than a character, wherever symbols are put together to one string.
+MARK = "\u001f"
+
+
+def symbol(c: Column) -> Column:
+    """A symbol as a part of a context or an n-gram: itself, or between marks, so that "ab" + "c" is not "a" + "bc"."""
+    return F.when(F.length(c) > 1, F.concat(F.lit(MARK), c, F.lit(MARK))).otherwise(c)
+
+
+def joined(symbols: Column) -> Column:
+    """Several symbols as one string."""
+    return F.array_join(F.transform(symbols, symbol), "")
+
+
+def symbols_of(s: str) -> list[str]:
+    """The symbols that joined put together."""
+    return [a or b for a, b in re.findall(f"{MARK}([^{MARK}]*){MARK}|([^{MARK}])", s, re.S)]
 
 
 def words(text: Column) -> Column:

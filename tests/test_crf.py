@@ -65,6 +65,8 @@ def test_training_learns_and_partitioning_does_not_matter(spark):
     one = crf.fit(sents.coalesce(1), own, optimizer="lbfgs", max_iter=8)
     four = crf.fit(sents.repartition(4), own, optimizer="lbfgs", max_iter=8)
     assert np.abs(one.weights.flat() - four.weights.flat()).max() < 1e-2
+    loose, tight = (crf.fit(sents, own, epochs=3, l2=x, optimizer="mix") for x in (0.01, 100.0))
+    assert np.abs(tight.weights.state).sum() < np.abs(loose.weights.state).sum()  # the penalty counts in both trainers
     mixed = crf.fit(sents, own, epochs=3)
     for model in (one, mixed):
         got = {r.doc_id: r.tags for r in model.transform(sents.select("doc_id", "sent_no", "chars")).collect()}
@@ -75,11 +77,57 @@ def test_training_learns_and_partitioning_does_not_matter(spark):
 
 
 def test_save_and_load(spark, tmp_path):
-    sents = tags.encode_bmes(spark.createDataFrame([(1, 0, ["ab", "c"])], "doc_id long, sent_no int, words array<string>"))
-    model = crf.fit(sents, Featurizer(bits=8), epochs=1)
-    model.save(spark, str(tmp_path / "m"))
-    back = crf.CrfModel.load(spark, str(tmp_path / "m"))
-    assert np.allclose(back.weights.flat(), model.weights.flat(), atol=1e-6)
+    from seqdist import dsf, featurize, ssf
+
+    sents = tags.encode_bmes(spark.createDataFrame([(1, 0, ["ab", "c"]), (2, 0, ["c", "ab"])], "doc_id long, sent_no int, words array<string>"))
+    mi, pr, av, table = ssf.mutual_information(sents), ssf.punctuation_rate(sents), ssf.accessor_variety(sents), dsf.build(dsf.context_counts(sents))
+    for most in (1000, 3):
+        (static, cold_ssf), (found, cold_dsf) = featurize.ssf_lookup(mi, pr, av, most), featurize.dsf_lookup(table, most=most)
+        assert (cold_ssf is None) == (cold_dsf is None) == (most > 3)
+        model = crf.fit(sents, Featurizer(bits=8, ssf=static, dsf=found, cold_ssf=cold_ssf, cold_dsf=cold_dsf), epochs=1, max_iter=2)
+        model.save(spark, str(tmp_path / f"m{most}"))
+        back = crf.CrfModel.load(spark, str(tmp_path / f"m{most}"))
+        assert np.allclose(back.weights.flat(), model.weights.flat(), atol=1e-6) and back.tagset == model.tagset
+        key = lambda df: sorted((r.doc_id, tuple(r.tags)) for r in df.collect())
+        plain = sents.select("doc_id", "sent_no", "chars")
+        assert key(back.transform(plain)) == key(model.transform(plain))
+
+
+@pytest.mark.parametrize("options", [{}, {"edges": "sentinel"}, {"unseen": "backoff"}])
+def test_joined_attributes_are_the_broadcast_ones(spark, options):
+    """Tables that are too large for a broadcast give every position the same attributes, by a join on their rare rows."""
+    from seqdist import corpora, dsf, featurize, ssf
+
+    gold = corpora.documents(spark, "/root/testdata/sf0.001", 0, 1).limit(60).cache()
+    other = corpora.documents(spark, "/root/testdata/sf0.001", 8, 8)
+    edges = options.get("edges", "skip")
+    mi, pr, av, table = ssf.mutual_information(other), ssf.punctuation_rate(other), ssf.accessor_variety(other), dsf.build(dsf.context_counts(other, edges=edges))
+    whole, parts = [], []
+    for most, out in ((1_000_000, whole), (100, parts)):
+        (static, cold_ssf), (found, cold_dsf) = featurize.ssf_lookup(mi, pr, av, most), featurize.dsf_lookup(table, most=most)
+        assert sum(len(x.keys) for x in static.values()) <= most and sum(len(x.keys) for x in found.values()) <= most
+        own = Featurizer(bits=20, ssf=static, dsf=found, cold_ssf=cold_ssf, cold_dsf=cold_dsf, **options)
+        assert own.joined == (most == 100)
+        out += sorted((r.doc_id, r.sent_no, tuple(r.ids)) for r in own.with_ids(gold.select("doc_id", "sent_no", "chars")).collect())
+    if options.get("unseen") == "backoff":
+        return  # a cold bigram is no unknown one: only the number of attributes must agree
+    assert whole == parts
+
+
+def test_symbols_longer_than_a_character(spark):
+    """Contexts are kept apart by symbols, and are found again at the positions they come from."""
+    from seqdist import dsf, featurize, ssf
+
+    rows = [(1, 0, ["ab", "c", "ab"], list("BES")), (2, 0, ["a", "bc", "a", "bc"], list("BEBE"))]
+    sents = spark.createDataFrame(rows, "doc_id long, sent_no int, chars array<string>, tags array<string>")
+    table = dsf.build(dsf.context_counts(sents))
+    mark = "\u001f"
+    got = {(r.template, r.ctx): r.total for r in table.collect()}
+    assert got["bigram0", f"{mark}ab{mark}c"] == 1 and got["bigram0", f"a{mark}bc{mark}"] == 2
+    lookups, _ = featurize.dsf_lookup(table)
+    assert {r.template: r.n for r in featurize.found_by_template(sents, lookups).collect()} == {"basic": 7, "bigram0": 5, "bigram1": 5, "window": 3}
+    strings = {(r.a, r.b): r.n for r in ssf.mutual_information(sents, ((1, 1), (1, 2))).collect()}
+    assert strings["a", f"{mark}bc{mark}"] == 2 and strings[f"{mark}ab{mark}", f"c{mark}ab{mark}"] == 1
 
 
 def test_kernel_attributes_are_those_of_the_templates(spark):
@@ -92,7 +140,7 @@ def test_kernel_attributes_are_those_of_the_templates(spark):
     for df in (templates.baseline(sents), ssf.attach(sents, mi, pr, av), dsf.lookup(sents, table)):
         for r in df.collect():
             want.setdefault((r.doc_id, r.pos), []).extend(r.attrs)
-    own = Featurizer(bits=20, ssf=featurize.ssf_lookup(mi, pr, av), dsf=featurize.dsf_lookup(table))
+    own = Featurizer(bits=20, ssf=featurize.ssf_lookup(mi, pr, av)[0], dsf=featurize.dsf_lookup(table)[0])
     rows = sorted(sents.collect(), key=lambda r: r.doc_id)
     seq = Sequence(symbol_codes([c for r in rows for c in r.chars]), np.array([len(r.chars) for r in rows]))
     columns = own.columns(seq)

@@ -166,6 +166,53 @@ def test_loop_and_variants_run(spark):
     assert [same.done(f) for f in (0.5, 0.6, 0.605, 0.607)] == [False, False, False, True]
 
 
+def test_loop_with_tables_larger_than_a_broadcast(spark):
+    """The same loop with most rows joined instead of broadcast: the same tags."""
+    c = corpora.make(spark, SF, u_chars=2000)
+    labeled, dev, got = c.labeled.limit(40), c.dev.limit(30), []
+    for most in (1_000_000, 100):
+        out = cotrain.run(labeled, c.u_a, c.u_b, dev, cotrain.Config(bits=12, epochs=1, max_iter=1, max_rounds=1, most_rows=most))
+        assert out.model.featurizer.joined == (most == 100)
+        got.append(sorted((r.doc_id, r.sent_no, tuple(r.tags)) for r in out.model.transform(dev.select("doc_id", "sent_no", "chars")).collect()))
+    assert got[0] == got[1]
+
+
+def test_pluggable_taggers(spark):
+    """Every trainer goes through the same loop; rivals that use unlabeled text run."""
+    from seqdist.taggers import latent, perceptron, semicrf
+    from seqdist.taggers.base import FeaturizedTrainer, HmmTrainer, MajorityTrainer
+
+    c = corpora.make(spark, SF, u_chars=1500)
+    labeled, dev = c.labeled.limit(60), c.dev.limit(30)
+    trainers = [HmmTrainer(), MajorityTrainer(), FeaturizedTrainer(lambda rows, own: perceptron.fit(rows, own, epochs=2)), FeaturizedTrainer(lambda rows, own: latent.fit(rows, own, epochs=1, max_iter=1)), FeaturizedTrainer(lambda rows, own: semicrf.fit(rows, own, passes=1))]
+    for trainer in trainers:
+        cfg = cotrain.Config(trainer=trainer, features=frozenset({"base", "dsf"}), contexts=("basic", "window"), edges="sentinel", bits=12, max_rounds=1)
+        out = cotrain.run(labeled, c.u_a, c.u_b, dev, cfg)
+        assert [h["round"] for h in out.history] == [0, 1] and all(h["n_gold"] == out.history[0]["n_gold"] for h in out.history) and out.history[-1]["f"] > 0, trainer
+    cfg = cotrain.Config(bits=12, epochs=1, max_iter=1)
+    for out in (cotrain.self_training(labeled, c.u_a, dev, cfg, threshold=0.5, rounds=1), cotrain.two_view(labeled, c.u_a, dev, cfg, top=5, rounds=1)):
+        assert out.history[-1]["f"] > 0.1
+
+
+def test_maxent_and_perceptron_learn(spark):
+    from seqdist.featurize import Featurizer
+    from seqdist.taggers import maxent, perceptron
+
+    rows = sents(spark, *[[["ab", "c", "dea"][(i * j + j) % 3] for j in range(1, 6)] for i in range(40)])
+    plain = rows.select("doc_id", "sent_no", "chars")
+    want = {r.doc_id: r.tags for r in rows.collect()}
+    for model in (maxent.fit(rows, max_iter=10), perceptron.fit(rows, Featurizer(bits=12))):
+        got = {r.doc_id: r.tags for r in model.transform(plain).collect()}
+        assert sum(got[k] == want[k] for k in want) >= 0.9 * len(want)
+
+
+def test_longest_match_beyond_a_broadcast(spark):
+    gold = corpora.documents(spark, SF, 0, 1).limit(60).cache()
+    vocab, plain = gold.select(F.explode("words").alias("word")).where("word not in ('.', ',')"), gold.select("doc_id", "sent_no", "chars")
+    got = [sorted((r.doc_id, r.sent_no, tuple(r.tags)) for r in baselines.max_match(plain, vocab, limit).collect()) for limit in (1_000_000, 10)]
+    assert got[0] == got[1] and len(got[0]) == 60
+
+
 def test_light_taggers_and_baselines(spark):
     gold = corpora.documents(spark, SF, 0, 3).limit(300).cache()
     plain = gold.select("doc_id", "sent_no", "chars")
