@@ -23,8 +23,8 @@ def plain(rows, length):
     return out
 
 
-@pytest.mark.parametrize("length", [20, 6])
-def test_against_all_windows(spark, length):
+@pytest.mark.parametrize("length, start", [(20, 10), (20, 5), (6, 3), (6, 10)])
+def test_against_all_windows(spark, length, start):
     rng = random.Random(length)
     passages = [[rng.choice("abcdefghij") + rng.choice("klmnopé") for _ in range(rng.randrange(10, 70))] for _ in range(6)]
     rows = [(500, None), (501, ""), (502, " \n"), (503, "same " * 100), (504, "same " * 90)]
@@ -35,7 +35,7 @@ def test_against_all_windows(spark, length):
         rows.append((i, " ".join(ws)))
     rows += [(i + 200, t) for i, t in rows[5:25]]
     docs = spark.createDataFrame([(i, t, 1) for i, t in rows], "doc_id long, text string, at int")
-    got = {r.doc_id: r for r in substrings.dedup_passages(docs, length=length, with_text=True).collect()}
+    got = {r.doc_id: r for r in substrings.dedup_passages(docs, length=length, start=start, with_text=True).collect()}
     for i, (n, gone, sha, text) in plain(rows, length).items():
         r = got[i]
         assert (r.n_words, r.n_removed, r.kept_sha256) == (n, gone, sha), i
