@@ -1,6 +1,6 @@
 """Token-ID output: Parquet files of token lists with delta encoding, small row groups and page indexes.
 
-File format: one row per document in ascending doc_id order over the files' part numbers
+File format: one row per document in ascending doc_id order (or the order asked for) over the files' part numbers
   part          int         number of the range of doc_ids that the file holds
   first         long        ids before this document within its part
   doc_id        long
@@ -19,7 +19,7 @@ from itertools import chain
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import Window
@@ -56,7 +56,7 @@ def pieces(data: np.ndarray, at: np.ndarray) -> np.ndarray:
 
 
 class Table:
-    """64-bit key -> number, open addressing, whole arrays at a time.  Two pieces of equal hash would be taken for one."""
+    """64-bit key -> number, open addressing, whole arrays at a time.  Keys are hashes: the user compares what they stand for."""
 
     def __init__(self, bits: int):
         self.keys, self.numbers, self.mask = np.zeros(1 << bits, dtype=np.uint64), np.zeros(1 << bits, dtype=np.int32), np.uint64((1 << bits) - 1)
@@ -84,7 +84,11 @@ class Table:
 
 
 class Encoder:
-    """A tokenizer that remembers the ids of pieces by their hash; forgets everything when full, so memory is bounded."""
+    """A tokenizer that remembers the ids of pieces by their hash; forgets everything when full, so memory is bounded.
+
+    A piece that is met again is compared byte by byte with the one that is remembered, so equal hashes of unlike pieces
+    change nothing.
+    """
 
     def __init__(self, path: str, most: int = 700_000):
         import os
@@ -98,20 +102,37 @@ class Encoder:
     def forget(self) -> None:
         self.table, self.known, self.used = Table(self.most.bit_length() + 1), 0, 0
         self.flat, self.start, self.size = np.zeros(1 << 20, dtype=np.int32), np.zeros(1 << 18, dtype=np.int64), np.zeros(1 << 18, dtype=np.int32)
+        self.bytes, self.byte_start, self.byte_size, self.byte_used = np.zeros(1 << 20, dtype=np.uint8), np.zeros(1 << 18, dtype=np.int64), np.zeros(1 << 18, dtype=np.int64), 0
 
-    def learn(self, keys: np.ndarray, new: list[str]) -> None:
+    def learn(self, keys: np.ndarray | None, new: list[bytes]) -> None:
+        """Remembers pieces under their keys; without keys, under their numbers alone."""
         for a in range(0, len(new), 20_000):
-            found = [x.ids for x in self.tokenizer.encode_batch_fast(new[a : a + 20_000], add_special_tokens=False)]
-            sizes = np.fromiter(map(len, found), dtype=np.int32, count=len(found))
-            total, n = int(sizes.sum()), self.known
+            some = new[a : a + 20_000]
+            found = [x.ids for x in self.tokenizer.encode_batch_fast([p.decode("utf-8") for p in some], add_special_tokens=False)]
+            sizes, lengths = (np.fromiter(map(len, x), dtype=np.int64, count=len(found)) for x in (found, some))
+            total, more, n = int(sizes.sum()), int(lengths.sum()), self.known
             while n + len(found) > len(self.start):
-                self.start, self.size = np.append(self.start, self.start), np.append(self.size, self.size)
+                self.start, self.size, self.byte_start, self.byte_size = (np.append(x, x) for x in (self.start, self.size, self.byte_start, self.byte_size))
             while self.used + total > len(self.flat):
                 self.flat = np.append(self.flat, self.flat)
+            while self.byte_used + more > len(self.bytes):
+                self.bytes = np.append(self.bytes, self.bytes)
             self.flat[self.used : self.used + total] = np.fromiter(chain.from_iterable(found), dtype=np.int32, count=total)
-            self.start[n : n + len(found)], self.size[n : n + len(found)] = self.used + np.cumsum(sizes, dtype=np.int64) - sizes, sizes
-            self.table.add(keys[a : a + 20_000], np.arange(n, n + len(found)))
-            self.known, self.used = n + len(found), self.used + total
+            self.bytes[self.byte_used : self.byte_used + more] = np.frombuffer(b"".join(some), dtype=np.uint8)
+            self.start[n : n + len(found)], self.size[n : n + len(found)] = self.used + np.cumsum(sizes) - sizes, sizes
+            self.byte_start[n : n + len(found)], self.byte_size[n : n + len(found)] = self.byte_used + np.cumsum(lengths) - lengths, lengths
+            if keys is not None:
+                self.table.add(keys[a : a + 20_000], np.arange(n, n + len(found)))
+            self.known, self.used, self.byte_used = n + len(found), self.used + total, self.byte_used + more
+
+    def unlike(self, data: np.ndarray, start: np.ndarray, which: np.ndarray) -> np.ndarray:
+        """Pieces (which start at `start` and fill data) whose bytes are not those of the remembered piece `which`."""
+        lengths = np.diff(np.append(start, len(data)))
+        wrong = self.byte_size[which] != lengths
+        own = ranges(np.minimum(self.byte_start[which], len(self.bytes) - lengths), lengths)
+        bad = np.flatnonzero(self.bytes[own] != data)
+        wrong[np.searchsorted(start, bad, side="right") - 1] = True
+        return np.flatnonzero(wrong)
 
     def encode(self, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
         """All ids in a row, and how many each text has; null is an empty text."""
@@ -128,11 +149,16 @@ class Encoder:
             text, index = data.tobytes(), unknown[index]
             if self.known + len(new) > self.table.mask // np.uint64(2):
                 self.table = Table(int(2 * (self.known + len(new))).bit_length() + 1)  # one text of more pieces than are kept
-                self.known = self.used = 0
+                self.known = self.used = self.byte_used = 0
                 new, index = np.unique(keys, return_index=True)
                 unknown = np.arange(len(keys))
-            self.learn(new, [text[a:b].decode("utf-8") for a, b in zip(start[index].tolist(), stop[index].tolist())])
+            self.learn(new, [text[a:b] for a, b in zip(start[index].tolist(), stop[index].tolist())])
             which[unknown] = self.table.find(keys[unknown])
+        wrong = self.unlike(data, start, which) if len(start) else start
+        if len(wrong):
+            before = self.known
+            self.learn(None, [data[a:b].tobytes() for a, b in zip(start[wrong].tolist(), stop[wrong].tolist())])
+            which[wrong] = before + np.arange(len(wrong))
         lengths = self.size[which]
         ids = self.flat[ranges(self.start[which], lengths)]
         ends = np.concatenate([[0], np.cumsum(lengths, dtype=np.int64)])[np.searchsorted(start, at[1:])]
@@ -149,14 +175,15 @@ def encoder(path: str) -> Encoder:
     return _encoders[path]
 
 
-def tokenize(docs: DataFrame, vocabulary: str, *, id_col: str = "doc_id", text_col: str = "text", end_id: int = END_ID) -> DataFrame:
-    """(part, first, doc_id, n_tokens, ids) in ascending doc_id order.
+def tokenize(docs: DataFrame, vocabulary: str, *, id_col: str = "doc_id", text_col: str = "text", end_id: int = END_ID, order: list[Column] | None = None) -> DataFrame:
+    """(part, first, doc_id, n_tokens, ids) in ascending doc_id order, or in that of the columns in `order`.
 
     Null and empty texts give the end id alone.  Rows that share a doc_id are all kept, next to each other, ordered by
     text (null first).  Null doc_ids come first.  An empty table gives an empty one.  Other columns are ignored.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    rows = rows.repartitionByRange(partitions(docs.sparkSession), "doc_id").sortWithinPartitions("doc_id", "text")
+    keys = [f"_order{i}" for i in range(len(order or []))]
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *(c.alias(k) for c, k in zip(order or [], keys)))
+    rows = rows.repartitionByRange(partitions(docs.sparkSession), *(keys or ["doc_id"])).sortWithinPartitions(*(keys or ["doc_id", "text"])).select("doc_id", "text")
     small_batches(docs.sparkSession)
     schema = T.StructType.fromDDL("part int, first long, doc_id long, n_tokens long, ids array<int>")
 
@@ -201,11 +228,24 @@ def checksums(tokens: DataFrame) -> DataFrame:
     return map_batches(tokens.select("doc_id", "start", "n_tokens", "ids"), run, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
-def write_and_read(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
+def stored_order(docs: DataFrame) -> list[Column] | None:
+    """The order in which a Parquet table's rows were written, as columns: part number of the file, row within it.
+
+    None if docs is no plain scan of Parquet files that Spark wrote.
+    """
+    plan = docs._jdf.queryExecution().analyzed()
+    while plan.getClass().getSimpleName() in ("Project", "SubqueryAlias", "View"):
+        plan = plan.children().head()
+    if plan.getClass().getSimpleName() != "LogicalRelation":
+        return None
+    return [F.regexp_extract("_metadata.file_name", r"part-(\d+)", 1).cast("int"), F.col("_metadata.file_name"), F.col("_metadata.row_index")]
+
+
+def write_and_read(docs: DataFrame, vocabulary: str | None = None, *, order: list[Column] | None = None) -> DataFrame:
     from seqdist import _tokenizer_assets
 
     path = shared_dir(docs.sparkSession)
-    write_tokens(tokenize(docs, vocabulary or _tokenizer_assets.path(VOCABULARY)), path)
+    write_tokens(tokenize(docs, vocabulary or _tokenizer_assets.path(VOCABULARY), order=order), path)
     return read_tokens(docs.sparkSession, path)
 
 

@@ -25,6 +25,35 @@ def test_round_trip_against_the_plain_library(spark):
     assert sorted(got, key=lambda r: r["doc_id"]) == want
 
 
+def test_pieces_of_equal_hash_are_told_apart(monkeypatch):
+    """With hashes cut to a few bits almost all pieces collide: the ids are still those of the library."""
+    import pyarrow as pa
+
+    class Coarse(tokens.Rolling):
+        def __call__(self, start, end):
+            return super().__call__(start, end) & np.uint64(7)
+
+    monkeypatch.setattr(tokens, "Rolling", Coarse)
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    texts = ["one two three four five six", "six five, four (three) two one", "", None, "seven eight nine ten"]
+    plain, own = Tokenizer.from_file(path), tokens.Encoder(path)
+    for _ in range(2):
+        ids, sizes = own.encode(pa.array(texts, pa.string()), 2)
+        want = [plain.encode(t or "", add_special_tokens=False).ids + [2] for t in texts]
+        assert ids.tolist() == [x for w in want for x in w] and sizes.tolist() == list(map(len, want))
+
+
+def test_counts_are_read_without_the_ids(spark):
+    """Offsets and counts are read from their own columns and pages: the plan asks the files for nothing else."""
+    path = shared_dir(spark)
+    docs = spark.createDataFrame([(i, "some words " * 20, 0, "") for i in range(40)], SCHEMA)
+    tokens.write_tokens(tokens.tokenize(docs, _tokenizer_assets.path("byte_bpe_50k.json")), path)
+    read = tokens.read_tokens(spark, path)
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    assert "ids" not in plan(read.select("doc_id", "start", "n_tokens")) and "ids" in plan(read)
+    assert "PushedFilters: [IsNotNull(doc_id), GreaterThanOrEqual(doc_id,30)" in plan(read.where("doc_id >= 30").select("ids"))
+
+
 def test_empty_table_and_repeated_rows(spark):
     assert tokens.write_and_read(spark.createDataFrame([], SCHEMA)).count() == 0
     twice = spark.createDataFrame([(1, "same", 0, ""), (1, "same", 0, ""), (None, None, 0, "")], SCHEMA)
