@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import cut, map_batches, mix64, read
+from .shared import counted, cut, map_batches, mix64, read
 from .words import BLANKS, Rolling, slices, sums, words
 
 MIN_DOCS = 20
@@ -67,8 +67,8 @@ def measure(column: pa.Array) -> dict:
     return out
 
 
-def measured(docs: DataFrame, id_col: str, text_col: str, host_col: str) -> DataFrame:
-    """(doc_id, host, text_hash, measures, lines) of every row."""
+def measured(docs: DataFrame, id_col: str, text_col: str, host_col: str, with_text: bool = False) -> DataFrame:
+    """(doc_id, host, text_hash, measures, lines [, text]) of every row."""
 
     def run(batch: pa.RecordBatch):
         for a, b in slices(batch.column(2)):
@@ -76,29 +76,57 @@ def measured(docs: DataFrame, id_col: str, text_col: str, host_col: str) -> Data
             m = measure(part.column(2))
             offsets = pa.array(np.concatenate([[0], np.cumsum(m["n_lines"])]).astype(np.int32))
             lines = pa.StructArray.from_arrays([pa.array(m["lines"]), pa.array(m["line_words"].astype(np.int32))], fields=[pa.field("line", pa.int64()), pa.field("words", pa.int32())])
-            yield {"doc_id": part.column(0), "host": part.column(1), "lines": pa.ListArray.from_arrays(offsets, lines)} | {k: m[k] for k in ("text_hash", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")}
+            yield {"doc_id": part.column(0), "host": part.column(1), "lines": pa.ListArray.from_arrays(offsets, lines)} | {k: m[k] for k in ("text_hash", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")} | ({"text": part.column(2)} if with_text else {})
 
     host = F.coalesce(F.concat(F.lit("="), F.col(host_col).cast("string")), F.lit("-"))  # null is a host of its own
     rows = docs.select(F.col(id_col).cast("long"), host, F.col(text_col).cast("string"))
-    return map_batches(rows, run, "doc_id long, host string, text_hash long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, lines array<struct<line:long,words:int>>")
+    return map_batches(rows, run, "doc_id long, host string, text_hash long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, lines array<struct<line:long,words:int>>" + (", text string" if with_text else ""))
+
+
+def without_lines(column: pa.Array, gone: pa.Array) -> list[str | None]:
+    """The texts without the lines whose normalised hash is among those of their list; null texts stay null."""
+    out: list[str | None] = []
+    for text, lines in zip(column.to_pylist(), gone.to_pylist()):
+        if text is None or not lines:
+            out.append(text)
+            continue
+        parts, drop = text.split("\n"), set(lines)
+        w = words(pa.array(parts, pa.string()), lower=True)
+        full = np.flatnonzero(w.counts)
+        hashes = dict(zip(full.tolist(), Rolling(w.hash)(w.first[full], w.first[full + 1]).view(np.int64).tolist()))
+        out.append("\n".join(p for i, p in enumerate(parts) if hashes.get(i) not in drop))
+    return out
 
 
-def apply_rules(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", min_docs: int = MIN_DOCS, share: float = SHARE, least_left: float = LEAST_LEFT) -> DataFrame:
-    """Measures, base_failed, words_left and kept for every row.
+def apply_rules(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", min_docs: int = MIN_DOCS, share: float = SHARE, least_left: float = LEAST_LEFT, with_text: bool = False) -> DataFrame:
+    """Measures, base_failed, words_left and kept for every row; with_text adds clean_text, the text without the removed lines.
 
-    Null and empty texts have no words and fail.  Rows with a null host form one host.  Repeated rows get equal results.
+    Null and empty texts have no words and fail.  Rows with a null host form one host.  Repeated rows, and rows that share
+    an id or have none, are answered each by their own text and host.  An empty table gives an empty one.
     """
-    rows = cut(measured(docs, id_col, text_col, host_col))
+    rows = cut(measured(docs, id_col, text_col, host_col, with_text))
     contents = rows.groupBy("host", "text_hash").agg(F.first("lines").alias("lines"))
     lines = contents.select("host", "text_hash", F.inline("lines"))
     hosts = contents.groupBy("host").agg(F.count(F.lit(1)).alias("host_docs"))
     over = lines.groupBy("host", "line").agg(F.count(F.lit(1)).alias("docs")).where(F.col("docs") > min_docs).join(hosts, "host").where(F.col("docs") > share * F.col("host_docs")).select("host", "line")
-    gone = lines.join(over, ["host", "line"], "left_semi").groupBy("host", "text_hash").agg(F.sum("words").alias("words_gone"))
+    over = cut(over)
+    # lines above a share of their host's documents are few: at most (lines of a document) / share a host
+    over = F.broadcast(over) if counted(over, 1_000_000) else over
+    found = [F.sum("words").alias("words_gone")] + ([F.collect_list("line").alias("gone")] if with_text else [])
+    gone = lines.join(over, ["host", "line"], "left_semi").groupBy("host", "text_hash").agg(*found)
     left = F.col("n_words") - F.coalesce("words_gone", F.lit(0))
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    return rows.drop("lines").join(gone, ["host", "text_hash"], "left").select(
-        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), (~failed & (left >= least_left * F.col("n_words"))).alias("kept"), left.alias("words_left")
+    out = rows.drop("lines").join(gone, ["host", "text_hash"], "left").select(
+        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), (~failed & (left >= least_left * F.col("n_words"))).alias("kept"), left.alias("words_left"), *(["text", "gone"] if with_text else [])
     )
+    if not with_text:
+        return out
+    keep = [f for f in out.schema.fields if f.name not in ("text", "gone")]
+
+    def clean(batch: pa.RecordBatch) -> dict:
+        return {f.name: batch.column(i) for i, f in enumerate(keep)} | {"clean_text": without_lines(batch.column(len(keep)), batch.column(len(keep) + 1))}
+
+    return map_batches(out, clean, ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in keep) + ", clean_text string")
 
 
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

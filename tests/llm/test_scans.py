@@ -82,3 +82,49 @@ def test_every_notice_of_a_text_is_a_span(spark):
     n, step = one[0].end - one[0].first, len(notice.split()) + 80
     assert len(one) == 1 and [(s.first, s.end) for s in got[1].spans if s.label == "mit"] == [(one[0].first + k * step, one[0].first + k * step + n) for k in range(3)]
     assert got[1].labels == got[2].labels and got[1].score == got[2].score
+
+
+def test_chains_against_every_subset(spark):
+    """The best chain of matches, and the labels of whole licence files with changes, against brute force."""
+    import itertools
+    import random
+
+    from seqdist.llm import licenses
+
+    scanner = licenses.Scanner(licenses.TEMPLATES, licenses.PHRASES, 5, 3, 0.8)
+    rng = random.Random(5)
+    for _ in range(60):
+        found = sorted((rng.randrange(30), rng.randrange(30), rng.randrange(1, 8)) for _ in range(rng.randrange(1, 7)))
+
+        def chained(part):
+            return all(0 <= b[0] - (a[0] + a[2]) <= 3 and 0 <= b[1] - (a[1] + a[2]) <= 3 for a, b in zip(part, part[1:]))
+
+        best = max(sum(x[2] for x in part) for k in range(1, len(found) + 1) for part in itertools.combinations(found, k) if chained(part))
+        assert scanner.best_chain(found, 60)[0] == best, found
+
+    by_label = {label: text for label, text in licenses.TEMPLATES if len(text) > 250}
+    texts = ["\n".join(t for label, t in licenses.TEMPLATES if label in labels and (len(t) > 250 or label in ('bsd-3', 'isc', 'mpl-2'))) for labels in (("mit", "as-is"), ("bsd",), ("bsd", "bsd-3"), ("apache-2",), ("isc",), ("mpl-2",))]
+    cut = " ".join(w for i, w in enumerate(by_label["mit"].split()) if i % 40 != 39)  # a word in forty is missing
+    half = " ".join(by_label["mit"].split()[:40])
+    rows = [*enumerate(texts), (10, cut), (11, half), (12, None), (13, ""), (14, "the of and to in " * 50), (14, "the of and to in " * 50)]
+    got = {}
+    for r in licenses.scan(spark.createDataFrame([(i, t, 1, "x") for i, t in rows], "doc_id long, text string, n_words int, spans string")).collect():
+        got.setdefault(r.doc_id, []).append((r.labels, len(r.spans), r.score))
+    assert [got[i][0][0] for i in range(6)] == ["as-is,mit", "bsd", "bsd,bsd-3", "apache-2", "isc", "mpl-2"]
+    assert got[10][0][0] == "mit" and got[11][0][0] == "" and got[12] == got[13] == [("", 0, 0.0)]
+    assert len(got[14]) == 2 and got[14][0] == got[14][1] and got[14][0][0] == ""
+    assert licenses.scan(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_lines_above_the_limit_are_removed(spark):
+    """The texts without the lines that most documents of a host share, line by line."""
+    from seqdist.llm import quality
+
+    body = lambda i: "\n".join(" ".join(f"w{i}x{k}x{j}" for j in range(9)) for k in range(8))
+    rows = [(i, f"Accept  All cookies\n{body(i)}\n\nfooter of the site", "h") for i in range(30)] + [(100, "accept all Cookies\n" * 60, "h"), (101, None, "h"), (None, body(7), None), (None, body(7), None)]
+    got = {}
+    for r in quality.apply_rules(spark.createDataFrame([(i, t, s, 0) for i, t, s in rows], "doc_id long, text string, source string, host int"), with_text=True).collect():
+        got.setdefault(r.doc_id, []).append(r)
+    assert all(got[i][0].clean_text == f"{body(i)}\n" and got[i][0].kept for i in range(30))
+    assert not got[100][0].kept and got[100][0].clean_text == "" and got[101][0].clean_text is None
+    assert len(got[None]) == 2 and got[None][0] == got[None][1] and got[None][0].clean_text == body(7)
