@@ -13,6 +13,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import Window
 
 from .shared import give_back, list_array, map_batches, read, small_batches
 from .words import slices, words
@@ -20,7 +21,7 @@ from .words import slices, words
 BITS = 20
 #: Besides its words, a text is marked by the first so many bytes of its longer words: stems of families of words.
 PREFIXES = (4, 6)
-#: Labelled rows of each class that the model is fitted on at most: those of the smallest hash of their id.
+#: Labelled rows of each grade that the model is fitted on at most: those of the smallest hash of their id.
 MAX_TRAIN = 3000
 #: Words are runs of ASCII letters, lower-cased, and of all characters beyond ASCII.
 _OTHERS = np.ones(256, dtype=bool)
@@ -62,6 +63,20 @@ class OrdinalModel:
         return self.at_least(self.scores(pa.array(texts, pa.string()))).sum(axis=1)
 
 
+def likelihood(doc: np.ndarray, col: np.ndarray, grades: np.ndarray, n: int, w: np.ndarray, theta: np.ndarray) -> tuple[float, np.ndarray, np.ndarray]:
+    """Mean negative log-likelihood of the grades of n texts with the entries (doc, col), and its gradient by w and by theta."""
+    logistic, top = lambda x: 1 / (1 + np.exp(-np.clip(x, -40, 40))), len(theta)
+    s = np.bincount(doc, weights=w[col], minlength=n)
+    edges = np.concatenate([[-np.inf], theta, [np.inf]])  # P(grade) = F(edge above - s) - F(edge below - s)
+    low, up = edges[grades] - s, edges[grades + 1] - s
+    fl, fu = np.where(np.isinf(low), 0, logistic(low)), np.where(np.isinf(up), 1, logistic(up))
+    p, dl, du = np.maximum(fu - fl, 1e-9), fl * (1 - fl), fu * (1 - fu)
+    ds, dtheta = (du - dl) / p / n, np.zeros(top)
+    np.add.at(dtheta, np.maximum(grades - 1, 0), np.where(grades > 0, dl / p, 0) / n)
+    np.add.at(dtheta, np.minimum(grades, top - 1), np.where(grades < top, -du / p, 0) / n)
+    return float(-np.log(p).mean()), np.bincount(col, weights=ds[doc], minlength=len(w)), dtheta
+
+
 def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4, z: float = 5.0, l1: float = 3e-4, steps: int = 2000) -> OrdinalModel:
     """Accelerated proximal gradient on the mean negative log-likelihood with an L1 penalty on the shared weights.
 
@@ -81,18 +96,7 @@ def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4
     doc, col = np.repeat(np.arange(n, dtype=np.int32), sizes), place[flat]
     del flat, df, high, place
     doc, col = doc[col >= 0], col[col >= 0]
-    logistic = lambda x: 1 / (1 + np.exp(-np.clip(x, -40, 40)))
-
-    def gradient(w: np.ndarray, theta: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        s = np.bincount(doc, weights=w[col], minlength=n)
-        edges = np.concatenate([[-np.inf], theta, [np.inf]])  # P(grade) = F(edge above - s) - F(edge below - s)
-        low, up = edges[grades] - s, edges[grades + 1] - s
-        fl, fu = np.where(np.isinf(low), 0, logistic(low)), np.where(np.isinf(up), 1, logistic(up))
-        p, dl, du = np.maximum(fu - fl, 1e-9), fl * (1 - fl), fu * (1 - fu)
-        ds, dtheta = (du - dl) / p / n, np.zeros(top)
-        np.add.at(dtheta, np.maximum(grades - 1, 0), np.where(grades > 0, dl / p, 0) / n)
-        np.add.at(dtheta, np.minimum(grades, top - 1), np.where(grades < top, -du / p, 0) / n)
-        return np.bincount(col, weights=ds[doc], minlength=len(used)), dtheta
+    gradient = lambda w, theta: likelihood(doc, col, grades, n, w, theta)[1:]
 
     u = np.ones(len(used))  # power iteration: the largest curvature there can be
     for _ in range(30):
@@ -117,23 +121,6 @@ def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, *, min_docs: int = 4
     return OrdinalModel(weights, np.maximum.accumulate(last))
 
 
-def graded(rows: list[np.ndarray], toxic: np.ndarray) -> np.ndarray:
-    """Grades 0, 1, 2 out of yes-no labels: a toxic text is severe (2) if it holds more tell-tale words than the median one.
-
-    A word is tell-tale if it is in at least 4 of the texts and its odds of being in a toxic one are 8 times even odds.
-    """
-    grades = np.where(toxic > 0, 1, 0).astype(np.int64)
-    if not grades.any():
-        return grades
-    yes = np.bincount(np.concatenate([r for r, g in zip(rows, grades) if g]), minlength=1 << BITS)
-    no = np.bincount(np.concatenate([r for r, g in zip(rows, grades) if not g] or [np.zeros(0, dtype=np.int32)]), minlength=1 << BITS)
-    odds = (yes + 0.5) / max(1, grades.sum()) / ((no + 0.5) / max(1, (grades == 0).sum()))
-    telling = (yes + no >= 4) & (odds >= 8)
-    hits = np.array([telling[r].sum() for r in rows])
-    grades[(grades == 1) & (hits > np.median(hits[grades == 1]))] = 2
-    return grades
-
-
 def features_of(docs: DataFrame, id_col: str, text_col: str, extra: str) -> DataFrame:
     def run(batch: pa.RecordBatch):
         for a, b in slices(batch.column(1)):
@@ -144,70 +131,82 @@ def features_of(docs: DataFrame, id_col: str, text_col: str, extra: str) -> Data
     return map_batches(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string"), F.col(extra).cast("long")), run, "id long, grade long, buckets array<int>")
 
 
-def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", max_train: int = MAX_TRAIN, grade_from_labels: bool = True) -> OrdinalModel:
-    """Fits on at most max_train labelled rows of each label, those of the smallest hash of the id (ties: smallest id).
+def grades(labels: DataFrame, *, id_col: str = "doc_id", label_col: str = "toxic", severe_col: str | None = None) -> DataFrame:
+    """(_id, _label): the grade of each labelled id, out of the labels alone.
 
-    Rows with a null id or label are not used; ids labelled twice count once, by their largest label.  grade_from_labels
-    makes three grades of a yes-no label; else the labels are the grades 0, 1, 2, ....
+    The grade is label_col's value, so yes-no labels make two grades and one threshold, and finer labels make more.  With
+    severe_col it is one more if it is above 0 and severe_col is 0.  Rows with a null id or label are not used; ids labelled
+    twice count once, by their largest label and least severe_col.
     """
-    known = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull()).groupBy(F.col(id_col).cast("long").alias("_id")).agg(F.max(F.col(label_col).cast("long")).alias("_label"))
-    levels = [r[0] for r in known.groupBy("_label").count().orderBy("_label").limit(100).collect()]
-    chosen = None
-    for level in levels:
-        part = known.where(F.col("_label") == level).orderBy(F.xxhash64("_id"), "_id").limit(max_train)
-        chosen = part if chosen is None else chosen.unionByName(part)
-    if chosen is None:
-        return fit_ordinal([], np.zeros(0, dtype=np.int64))
-    # Proven bound of the broadcast: max_train rows of two longs for each label.
+    known = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull()).groupBy(F.col(id_col).cast("long").alias("_id"))
+    if severe_col is None or severe_col not in labels.columns:
+        return known.agg(F.max(F.col(label_col).cast("long")).alias("_label"))
+    both = known.agg(F.max(F.col(label_col).cast("long")).alias("_label"), F.min(F.col(severe_col).cast("long")).alias("_other"))
+    return both.select("_id", (F.col("_label") + ((F.col("_label") > 0) & (F.coalesce("_other", F.lit(1)) == 0)).cast("long")).alias("_label"))
+
+
+def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", severe_col: str | None = None, max_train: int = MAX_TRAIN) -> OrdinalModel:
+    """Fits on at most max_train labelled rows of each grade, those of the smallest hash of the id (ties: smallest id)."""
+    place = F.row_number().over(Window.partitionBy("_label").orderBy(F.xxhash64("_id"), "_id"))  # tasks keep max_train rows of a grade each before any are sent
+    chosen = grades(labels, id_col=id_col, label_col=label_col, severe_col=severe_col).withColumn("_place", place).where(F.col("_place") <= max_train).drop("_place")
+    # Proven bound of the broadcast: max_train rows of two longs for each grade.
     texts = docs.select(F.col(id_col).cast("long").alias("_doc"), F.col(text_col).alias("_text"))
     sample = texts.join(F.broadcast(chosen), F.col("_doc") == F.col("_id"))
     found = features_of(sample, "_doc", "_text", "_label").toArrow().combine_chunks()  # as Arrow: a few bytes a bucket
-    lists, ids, grades = found.column("buckets").chunk(0) if found.num_rows else None, found.column("id").to_numpy(), found.column("grade").to_numpy()
-    flat, at = (lists.values.to_numpy(), lists.offsets.to_numpy()) if found.num_rows else (np.zeros(0, dtype=np.int32), np.zeros(1, dtype=np.int32))
+    if not found.num_rows:
+        return fit_ordinal([], np.zeros(0, dtype=np.int64))
+    lists, ids, own = found.column("buckets").chunk(0), found.column("id").to_numpy(), found.column("grade").to_numpy()
+    flat, at = lists.values.to_numpy(), lists.offsets.to_numpy()
     order = sorted(range(len(ids)), key=lambda i: (ids[i], flat[at[i] : at[i + 1]].tobytes()))
-    buckets, grades = [flat[at[i] : at[i + 1]] for i in order], grades[order]
-    model = fit_ordinal(buckets, graded(buckets, grades) if grade_from_labels and len(grades) else grades)
-    del found, lists, flat, buckets
+    model = fit_ordinal([flat[at[i] : at[i + 1]] for i in order], np.maximum(own[order], 0))
+    del found, lists, flat
     give_back()
     return model
 
 
+_model: tuple[str, OrdinalModel] | None = None
+
+
+def _shared(docs: DataFrame, model: OrdinalModel):
+    used = np.flatnonzero(model.weights)
+    return docs.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, used.astype(np.int32), model.weights[used], model.thresholds))  # at most 2^20 weights
+
+
+def _unpacked(packed: tuple) -> OrdinalModel:
+    """The model, put together once a worker."""
+    global _model
+    key, at, values, thresholds = packed
+    if _model is None or _model[0] != key:
+        weights = np.zeros(1 << BITS, dtype=np.float32)
+        weights[at] = values
+        _model = (key, OrdinalModel(weights, thresholds))
+    return _model[1]
+
+
 def severity(docs: DataFrame, model: OrdinalModel, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, severity, p_toxic, toxic): expected grade, P(grade >= 1) and whether that is 0.5 or more, for every row.
 
     Null and empty texts have no words and get the grade of the thresholds alone.  Repeated rows are answered each.
     """
-    used = np.flatnonzero(model.weights)
-    shared = docs.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, used.astype(np.int32), model.weights[used], model.thresholds))  # at most 2^20 weights
+    shared = _shared(docs, model)
 
     def run(batch: pa.RecordBatch) -> dict:
-        global _model
-        key, at, values, thresholds = shared.value
-        if _model is None or _model[0] != key:
-            weights = np.zeros(1 << BITS, dtype=np.float32)
-            weights[at] = values
-            _model = (key, OrdinalModel(weights, thresholds))
-        p = _model[1].at_least(_model[1].scores(batch.column(1)))
+        own = _unpacked(shared.value)
+        p = own.at_least(own.scores(batch.column(1)))
         return {"doc_id": batch.column(0), "severity": np.round(p.sum(axis=1), 6), "p_toxic": np.round(p[:, 0], 6), "toxic": p[:, 0] >= 0.5}
 
     return map_batches(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), run, "doc_id long, severity double, p_toxic double, toxic boolean")
 
 
-_model: tuple[str, OrdinalModel] | None = None
-
-
 def keep_clean(docs: DataFrame, model: OrdinalModel, *, text_col: str = "text") -> DataFrame:
     """The rows of docs that are not toxic, all columns, without a shuffle: the verdict is a scalar function of the text."""
-    used = np.flatnonzero(model.weights)
-    shared = docs.sparkSession.sparkContext.broadcast((used.astype(np.int32), model.weights[used], model.thresholds))
+    shared = _shared(docs, model)
 
     @F.pandas_udf("boolean")
     def toxic(texts):
         import pandas as pd
 
-        weights = np.zeros(1 << BITS, dtype=np.float32)
-        weights[shared.value[0]] = shared.value[1]
-        own = OrdinalModel(weights, shared.value[2])
+        own = _unpacked(shared.value)
         return pd.Series(own.at_least(own.scores(pa.array([t if isinstance(t, str) else None for t in texts], pa.string())))[:, 0] >= 0.5)
 
     small_batches(docs.sparkSession)

@@ -40,6 +40,43 @@ def test_one_grade_and_no_rows():
     assert only.expected([None, ""]).max() < 0.1
 
 
+def test_likelihood_and_its_gradient():
+    """The likelihood against probabilities written out, the gradient against differences of it."""
+    rng = np.random.default_rng(3)
+    n, k = 12, 5
+    doc, col, grades = np.repeat(np.arange(n), 3), rng.integers(0, k, 3 * n), np.arange(n) % 3
+    w, theta = rng.normal(size=k), np.array([-0.4, 0.9])
+    loss, gw, gt = toxicity.likelihood(doc, col, grades, n, w, theta)
+    x = np.zeros((n, k))
+    np.add.at(x, (doc, col), 1)
+    up = 1 / (1 + np.exp(-(x @ w)[:, None] + theta[None, :]))  # P(grade >= 1), P(grade >= 2)
+    p = np.stack([1 - up[:, 0], up[:, 0] - up[:, 1], up[:, 1]], axis=1)[np.arange(n), grades]
+    assert np.isclose(loss, -np.log(p).mean())
+    for i in range(k + 2):
+        step = np.zeros(k + 2)
+        step[i] = 1e-6
+        ahead, back = (toxicity.likelihood(doc, col, grades, n, w + s * step[:k], theta + s * step[k:])[0] for s in (1, -1))
+        assert np.isclose((ahead - back) / 2e-6, np.concatenate([gw, gt])[i], atol=1e-5)
+
+
+def test_severity_against_plain_sums(spark):
+    """The query's severity is the sum of the two probabilities, from the weights of the distinct features of each text."""
+    model = toxicity.OrdinalModel(np.random.default_rng(1).normal(size=1 << toxicity.BITS).astype(np.float32) * 0.1, np.array([0.1, 0.7]))
+    texts = ["some rude words", "Some RUDE words", "", None, "a " * 400, "vile vileness"]
+    got = [r.severity for r in toxicity.severity(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), model).orderBy("doc_id").collect()]
+    for text, severity in zip(texts, got):
+        found, _ = toxicity.features(pa.array([text], pa.string()))
+        s = sum(float(model.weights[b]) for b in set(found.tolist()))
+        assert np.isclose(severity, sum(1 / (1 + np.exp(t - s)) for t in model.thresholds), atol=1e-5)
+    assert got[0] == got[1]
+
+
+def test_grades_come_from_labels(spark):
+    labels = spark.createDataFrame([(1, 0, 0), (2, 1, 1), (3, 1, 0), (3, 0, 1), (4, 1, None), (None, 1, 1), (5, None, 0)], "doc_id long, toxic int, quality int")
+    assert {r._id: r._label for r in toxicity.grades(labels, severe_col="quality").collect()} == {1: 0, 2: 1, 3: 2, 4: 1}
+    assert {r._id: r._label for r in toxicity.grades(labels, label_col="quality").collect()} == {1: 0, 2: 1, 3: 1, 5: 0}
+
+
 def test_toxicity_held_out(spark):
     docs, labels = spark.read.parquet(f"{SF}/documents.parquet"), spark.read.parquet(f"{SF}/labels.parquet")
     model = toxicity.fit(docs, labels.where("doc_id % 3 <> 0"))
@@ -72,6 +109,36 @@ def test_language_held_out_and_edges(spark):
     assert {r.lang_pred for r in langid.identify(odd, empty).collect()} == {"und"}
 
 
+def test_language_against_plain_cosines(spark):
+    """Prediction, cosine and rejection against dictionaries of trigram counts and every centroid."""
+    import math
+    from collections import Counter
+
+    train = [("en", "the cat and the dog sat on the mat"), ("en", "a house by the sea and the wind"), ("de", "der hund und die katze auf dem dach"), ("de", "ein haus am meer und der wind"), ("fr", "le chat et le chien sur le toit")] * 3
+    model = langid.fit_centroids([langid.counted(t) for _, t in train], [x for x, _ in train], k=2)
+    texts = ["the dog and the sea", "das dach und der hund", "le toit et le chat", "zzz qqq xxx", "x", "12 34"]
+    got = langid.identify(spark.createDataFrame([*enumerate(texts), (0, texts[0])], "doc_id long, text string"), model).collect()
+    assert len(got) == 7
+    for r in got:
+        counts = Counter(langid.grams(texts[r.doc_id]).tolist())
+        v = {b: math.log1p(n) * float(model.idf[b]) for b, n in counts.items()}
+        norm = math.sqrt(sum(x * x for x in v.values())) or 1
+        cosines = [sum(x * float(c[b]) for b, x in v.items()) / norm for c in model.centroids]
+        best = max(range(len(cosines)), key=lambda j: cosines[j])
+        if r.doc_id == 5:
+            assert (r.lang_pred, r.score, r.rejected) == ("und", 0, True)
+        else:
+            assert r.lang_pred == model.languages[best] and math.isclose(r.score, max(0.0, cosines[best]), abs_tol=1e-4) and r.rejected == (cosines[best] < model.least[best])
+    assert [r.rejected for r in sorted(got, key=lambda r: r.doc_id)][-3:] == [True, True, True]
+
+
+def test_no_language_is_dropped(spark):
+    docs = spark.createDataFrame([(i, f"word{chr(97 + i % 26)}{chr(97 + i // 26 % 26)} text", f"l{i}") for i in range(600)], "doc_id long, text string, lang string")
+    assert len(set(langid.fit(docs).languages)) == 600
+    clash = docs.withColumns({"_lang": F.lit(1), "buckets": F.lit(2), "score": F.lit("x")}).limit(5)
+    assert langid.identify(clash, langid.fit(clash)).columns == ["doc_id", "lang_pred", "score", "rejected"]
+
+
 def test_shared_helpers(spark):
     assert ranges(np.array([5, 0, 9]), np.array([2, 0, 3])).tolist() == [5, 6, 9, 10, 11]
     assert list_array(np.arange(3), np.array([1, 0, 2]), pa.int64()).to_pylist() == [[0], [], [1, 2]]
