@@ -17,7 +17,7 @@ The benchmark is the query set; it is broadcast in blocks of at most BLOCK piece
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
@@ -231,7 +231,15 @@ class Index:
     answer: list[int]  # how many of its last words are the answer
 
     def block(self, some: np.ndarray) -> Index:
-        return Index(self.vocabulary, self.vectors, self.idf, self.item[some], self.scale[some], self.latent[some], [self.words[i] for i in some], [self.answer[i] for i in some])
+        """Some pieces; without the words, which all blocks have in common."""
+        none = np.zeros(0, dtype=np.int64)
+        return Index(none, none, none, self.item[some], self.scale[some], self.latent[some], [self.words[i] for i in some], [self.answer[i] for i in some])
+
+    def words_only(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        return self.vocabulary, self.vectors, self.idf
+
+    def with_words(self, common: tuple[np.ndarray, np.ndarray, np.ndarray]) -> Index:
+        return replace(self, vocabulary=common[0], vectors=common[1], idf=common[2])
 
     def place(self, hashes: np.ndarray) -> np.ndarray:
         at = np.searchsorted(self.vocabulary, hashes)
@@ -408,6 +416,11 @@ def _blocks(index: Index) -> list[Index]:
     return out
 
 
+def _broadcast(spark: SparkSession, index: Index):
+    """The words' vectors once (words of the benchmark x DIMENSIONS floats), and the pieces in blocks."""
+    return spark.sparkContext.broadcast(index.words_only()), [spark.sparkContext.broadcast(b) for b in _blocks(index)]
+
+
 def scan(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, contaminated, items, best_share, hits) of every row; items are the ids found, ascending.
 
@@ -416,12 +429,12 @@ def scan(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_
     index = build(docs, load_items(benchmark), id_col=id_col, text_col=text_col)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     hit = "hits array<struct<item:long,share:double,answer:double,first:long>>"
-    shared = [docs.sparkSession.sparkContext.broadcast(b) for b in _blocks(index)]
+    common, shared = _broadcast(docs.sparkSession, index)
 
     def run(batch: pa.RecordBatch) -> dict:
         found: list[list] = [[] for _ in range(batch.num_rows)]
         for block in shared:
-            for own, more in zip(found, hits_in(block.value, batch.column(1))):
+            for own, more in zip(found, hits_in(block.value.with_words(common.value), batch.column(1))):
                 own += more
         return {
             "doc_id": batch.column(0), "contaminated": [bool(x) for x in found], "items": [sorted(h[0] for h in x) for x in found], "best_share": [max((h[1] for h in x), default=0.0) for x in found],
@@ -433,14 +446,14 @@ def scan(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs that hold no item, all columns, without a shuffle."""
-    shared = [docs.sparkSession.sparkContext.broadcast(b) for b in _blocks(build(docs, load_items(benchmark), id_col=id_col, text_col=text_col))]
+    common, shared = _broadcast(docs.sparkSession, build(docs, load_items(benchmark), id_col=id_col, text_col=text_col))
 
     @F.pandas_udf("boolean")
     def holds(texts: pd.Series) -> pd.Series:
         column = pa.array([t if isinstance(t, str) else None for t in texts], pa.string())
         found = np.zeros(len(column), dtype=bool)
         for block in shared:
-            found |= np.array([bool(x) for x in hits_in(block.value, column)], dtype=bool)
+            found |= np.array([bool(x) for x in hits_in(block.value.with_words(common.value), column)], dtype=bool)
         return pd.Series(found)
 
     small_batches(docs.sparkSession)

@@ -9,8 +9,9 @@
    within the target.  The position of a copy is the time at which cumulative demand reaches its first word.
 4. Copies are range-sorted by position.
 
-Words before a document within its source come from sums over (source, slot) first, slots being ranges of the
-pseudo-random order, so no source is ever gathered in one task, however large.
+Words before a document within its source come from sums over slots, ranges of the pseudo-random order, and over areas of
+AREA_SLOTS slots; a window sees the rows of a slot, the slots of an area, or the areas of a source (a row for SLOT_ROWS *
+AREA_SLOTS documents), so no source is ever gathered in one task, however large.
 """
 
 from __future__ import annotations
@@ -18,12 +19,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .shared import cut, partitions, read
+from .shared import cut, partitions, read, unused
 
 WEIGHTS = (5, 2, 1)
 TILTS = (0.5, 0.0, -0.5)
 LIMIT = 3
 SLOT_ROWS = 500
+AREA_SLOTS = 1000
 
 
 def source_targets(sizes: DataFrame, weights: tuple[float, ...], tilts: tuple[float, ...], limit: float) -> DataFrame:
@@ -76,8 +78,12 @@ def assign(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", s
     rows = rows.join(known, F.col("source").eqNullSafe(F.col("of"))).drop("of")
     rows = rows.withColumn("slot", F.floor((F.col("place").cast("double") / 2.0**64 + 0.5) * F.col("slots")))
 
-    sums = rows.groupBy("source", "slot").agg(F.sum("size").alias("n"))
-    before = sums.select(F.col("source").alias("of"), F.col("slot").alias("of_slot"), (F.sum("n").over(Window.partitionBy("source").orderBy("slot")) - F.col("n")).alias("slot_start"))
+    upto = lambda *by, order: F.sum("n").over(Window.partitionBy(*by).orderBy(order)) - F.col("n")
+    sums = rows.groupBy("source", "slot").agg(F.sum("size").alias("n")).withColumn("area", F.floor(F.col("slot") / AREA_SLOTS))
+    areas = sums.groupBy("source", "area").agg(F.sum("n").alias("n"))
+    areas = areas.select(F.col("source").alias("in"), F.col("area").alias("in_area"), upto("source", order="area").alias("area_start"))
+    sums = sums.withColumn("within", upto("source", "area", order="slot")).join(areas, F.col("source").eqNullSafe(F.col("in")) & (F.col("area") == F.col("in_area")))
+    before = sums.select(F.col("source").alias("of"), F.col("slot").alias("of_slot"), (F.col("area_start") + F.col("within")).alias("slot_start"))
     rows = rows.join(before, F.col("source").eqNullSafe(F.col("of")) & (F.col("slot") == F.col("of_slot"))).drop("of", "of_slot")
     inside = Window.partitionBy("source", "slot").orderBy("place", "doc_id", "size", *(["mark", "row"] if row_col else [])).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     rows = rows.withColumn("start", F.col("slot_start") + F.sum("size").over(inside) - F.col("size"))
@@ -92,10 +98,10 @@ def mix(docs: DataFrame, *, id_col: str = "doc_id", **options) -> DataFrame:
 
     Rows are keyed before they are planned, so each gets its own copies, whether its id is null, repeated or neither.
     """
-    keyed = cut(docs.withColumn("_mix_row", F.monotonically_increasing_id()))
-    plan = assign(keyed, id_col=id_col, row_col="_mix_row", **options).select("_mix_row", F.col("doc_id").alias("_mix_id"), F.explode("positions").alias("_mix_at"))
-    order = ["_mix_at", "_mix_id", "_mix_row"]
-    return keyed.join(plan, "_mix_row").repartitionByRange(partitions(docs.sparkSession), *order).sortWithinPartitions(*order).select(docs.columns)
+    row, own, at = (unused(docs, c) for c in ("_mix_row", "_mix_id", "_mix_at"))
+    keyed = cut(docs.withColumn(row, F.monotonically_increasing_id()))
+    plan = assign(keyed, id_col=id_col, row_col=row, **options).select(row, F.col("doc_id").alias(own), F.explode("positions").alias(at))
+    return keyed.join(plan, row).repartitionByRange(partitions(docs.sparkSession), at, own, row).sortWithinPartitions(at, own, row).select(docs.columns)
 
 
 def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -24,6 +24,8 @@ def shared_dir(spark: SparkSession) -> str:
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir is not set: a cluster needs a folder that all its machines share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="seqdist-"))
         root = spark.sparkContext._jsc.sc().getCheckpointDir().get()
     return f"{root}/llm-{uuid.uuid4().hex}"
@@ -114,42 +116,12 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
-class WordHashes:
-    """word -> 64-bit hash, remembered for words met before; forgets everything when full, so memory is bounded."""
-
-    def __init__(self, most: int = 400_000):
-        self.seen: dict[str, int] = {}
-        self.most = most
-
-    def __call__(self, words: list[str]) -> np.ndarray:
-        import xxhash
-
-        seen = self.seen
-        if len(seen) > self.most:
-            seen.clear()
-        get, h64 = seen.get, xxhash.xxh3_64_intdigest
-        out = np.zeros(len(words), dtype=np.uint64)
-        hashes = list(map(get, words))
-        for i, h in enumerate(hashes) if None in hashes else ():
-            if h is None:
-                h = seen.get(words[i])
-                if h is None:
-                    h = seen[words[i]] = h64(words[i].encode("utf-8", "surrogatepass"))
-                hashes[i] = h
-        out[:] = hashes
-        return out
-
-
-def gram_hashes(h: np.ndarray, n: int) -> np.ndarray:
-    """64-bit hashes of all runs of n consecutive entries of h (empty if there are fewer)."""
-    if len(h) < n:
-        return np.zeros(0, dtype=np.uint64)
-    out = np.zeros(len(h) - n + 1, dtype=np.uint64)
-    for k in range(n):
-        out *= np.uint64(0x9E3779B97F4A7C15)
-        out += h[k : len(h) - n + 1 + k]
-        out ^= out >> np.uint64(29)
-    return mix64(out)
+def unused(df: DataFrame, name: str) -> str:
+    """name, or with underscores until no column of df is called so (in any case)."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
 
 
 def counted(df: DataFrame, limit: int) -> bool:
@@ -164,8 +136,8 @@ def rows_that_may_be_in(rows: DataFrame, ids: DataFrame, key: str, most_bits: in
     keys it lets more through, never less.  Null keys are let through.  outside gives all the other rows instead.
     """
     spark = rows.sparkSession
-    bits = 1 << 16
-    while bits < most_bits and bits < 16 * ids.count():
+    bits, keys = 1 << 16, ids.count()
+    while bits < most_bits and bits < 16 * keys:
         bits *= 2
     slots = [F.pmod(F.xxhash64(F.col(key), F.lit(seed)), F.lit(bits)) for seed in (1, 2)]
     words = ids.where(F.col(key).isNotNull()).select(F.explode(F.array(*slots)).alias("slot")).groupBy(F.shiftright("slot", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(slot & 63 as int))")).alias("mask"))
@@ -185,4 +157,5 @@ def rows_that_may_be_in(rows: DataFrame, ids: DataFrame, key: str, most_bits: in
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(ok)) for c in batch.columns[2:]], names=batch.schema.names[2:])
 
     first = [F.col(key), *(F.col(c) for c in rows.columns if c != key)]
-    return rows.select(*(s.alias(f"_slot{i}") for i, s in enumerate(slots)), *first).mapInArrow(run, rows.select(*first).schema)
+    names = [unused(rows, f"_slot{i}") for i in (0, 1)]
+    return rows.select(*(s.alias(n) for n, s in zip(names, slots)), *first).mapInArrow(run, rows.select(*first).schema)
