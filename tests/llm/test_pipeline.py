@@ -46,7 +46,10 @@ def test_stages(spark, tmp_path):
     docs4 = corpus_pipeline.mix_sources(spark, docs3, folder)
     plan = {r.doc_id: len(r.positions) for r in mixing.assign(docs3).collect()}
     assert docs4.columns == columns and ids(docs4) == sorted(i for i, k in plan.items() for _ in range(k))
-    out = corpus_pipeline.write_tokens(spark, docs4, folder)
+    docs4.write.parquet(f"{folder}/mixed")
+    out = corpus_pipeline.write_tokens(spark, spark.read.parquet(f"{folder}/mixed"), folder)
+    assert [r.doc_id for r in out.orderBy("start").collect()] == [r.doc_id for r in docs4.collect()]  # the files keep the training order
+    assert tokens.stored_order(docs4) is None
     assert ids(out) == ids(docs4) and sorted(out.columns) == ["doc_id", "ids_crc32", "n_tokens", "start"]
 
     whole = corpus_pipeline.run(spark, folder)
@@ -65,3 +68,21 @@ def test_near_copies_go_by_row(spark):
     assert out.columns == docs.columns
     left = sorted(((r.doc_id, r.text) for r in out.collect()), key=str)
     assert left == sorted(set(rows) - {(2, near), (None, near)}, key=str)
+
+
+def test_stages_on_empty_and_odd_rows(spark, tmp_path):
+    """Empty tables, nulls in every column, repeated rows and columns that are called like the stages' own."""
+    folder = str(tmp_path)
+    tables(spark, folder)
+    schema = "doc_id long, text string, lang string, source string, n_chars long, _row string, _mix_row int, cls string, positions int"
+    odd = [(None, None, None, None, None, "a", 1, "b", 2), (None, None, None, None, None, "a", 1, "b", 2), (1, "x y", None, None, 3, None, None, None, None), (1, "x y", None, None, 3, None, None, None, None), (2, "", "en", "s", 0, "q", 5, "r", 7)]
+    for rows in ([], odd):
+        docs = spark.createDataFrame(rows, schema)
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            docs.write.mode("overwrite").parquet(f"{folder}/{name}")
+            docs = stage(spark, spark.read.parquet(f"{folder}/{name}"), folder)
+            assert docs.columns == spark.createDataFrame([], schema).columns, name
+            left = {tuple(r) for r in docs.collect()}
+            assert left <= set(odd) and (not rows or set(odd) - left <= {odd[0], odd[2], odd[4]} or name == "mixing"), name
+        docs.write.mode("overwrite").parquet(f"{folder}/last")
+        assert corpus_pipeline.write_tokens(spark, spark.read.parquet(f"{folder}/last"), folder).count() == docs.count()
