@@ -138,6 +138,16 @@ def system_comparison(spark: SparkSession, sf_dir: str, cfg: Config = Config(),
     return _table(spark, [_scored(name, model, test, vocab) for name, model in systems.items()])
 
 
+def labels_as_attributes(spark: SparkSession, sf_dir: str, cfg: Config = Config(), u_chars: int | None = None, twentieths: int = 20) -> DataFrame:
+    """The majority label of a context as the attribute, beside its distribution: scores on the test sentences."""
+    c = corpora.make(spark, sf_dir, u_chars=u_chars, twentieths=twentieths)
+    vocab, rows = generation(vocabulary(c.labeled)), []
+    for name, values in (("distribution", "integers"), ("majority label", "label")):
+        out = cotrain.run(c.labeled, c.u_a, c.u_b, c.dev, replace(cfg, dsf_values=values), name)
+        rows.append(_scored(name, out.model, c.test, vocab, out.history[-1]["round"]))
+    return _table(spark, rows)
+
+
 def pseudo_labels_or_distributions(spark: SparkSession, sf_dir: str, cfg: Config = Config(), u_chars: int | None = None, twentieths: int = 20) -> DataFrame:
     """The assumption: how right pseudo-labels are, and how near their distributions are to those of gold labels."""
     c = corpora.make(spark, sf_dir, twentieths=twentieths)
@@ -152,7 +162,7 @@ def contexts_and_discretization(spark: SparkSession, sf_dir: str, cfg: Config =
     """Context subsets, thresholds against integers, majority label against distribution."""
     c = corpora.make(spark, sf_dir, u_chars=u_chars, twentieths=twentieths)
     vocab, rows = generation(vocabulary(c.labeled)), []
-    grid = {f"only {t}": replace(cfg, contexts=(t,)) for t in dsf.TEMPLATES} | {"no window": replace(cfg, contexts=dsf.TEMPLATES[:3]), "all": cfg, "thresholds": replace(cfg, thresholds=(0.25, 0.5, 0.75)), "majority label": replace(cfg, thresholds=(0.5,)), "N=5": replace(cfg, scale=5), "N=20": replace(cfg, scale=20), "soft counts": replace(cfg, soft=True)}
+    grid = {f"only {t}": replace(cfg, contexts=(t,)) for t in dsf.TEMPLATES} | {"no window": replace(cfg, contexts=dsf.TEMPLATES[:3]), "all": cfg, "thresholds": replace(cfg, thresholds=(0.25, 0.5, 0.75)), "majority label": replace(cfg, dsf_values="label"), "back-off": replace(cfg, unseen="backoff"), "edge marks": replace(cfg, edges="sentinel"), "N=5": replace(cfg, scale=5), "N=20": replace(cfg, scale=20), "soft counts": replace(cfg, soft=True)}
     for name, own in grid.items():
         out = cotrain.run(c.labeled, c.u_a, c.u_b, c.dev, own, name)
         rows.append(_scored(name, out.model, c.test, vocab, out.history[-1]["round"]))
@@ -170,7 +180,8 @@ def larger_labeled_set(spark: SparkSession, sf_dir: str, cfg: Config = Config(),
 
 
 def entities(spark: SparkSession, sf_dir: str, cfg: Config = Config(), features: frozenset[str] = frozenset({"base", "ssf", "dsf"})) -> tuple[DataFrame, DataFrame]:
-    """Entity recognition: scores by kind of the pure tagger and of the loop with the same machinery; pages and conversations are out of domain."""
+    """Entity recognition: scores by kind, and recall of entities that the labeled lines don't have, of the pure tagger and of
+    the loop with the same machinery; pages and conversations are out of domain."""
     docs = io.load(spark, sf_dir, "documents", ["doc_id", "text", "source"]).withColumn("src", corpora.source_number(F.col("source")))
     lines = lambda rows: generation(corpora.cap(ner.labeled(rows)).withColumn("sent_no", F.col("sent_no") * 1000 + F.col("part")).drop("part"))
     part = lambda lo, hi: lines(docs.where(F.col("src").between(lo, hi)).select("doc_id", "text"))
@@ -179,20 +190,28 @@ def entities(spark: SparkSession, sf_dir: str, cfg: Config = Config(), features:
     turns = io.load(spark, sf_dir, "conversations", ["conv_id", "turn", "text"]).select((-F.col("conv_id") * 1000 - F.col("turn") - 1).alias("doc_id"), "text")
     u_b = lines(pages.unionByName(turns)).drop("tags")
     own = replace(cfg, tagset=tags.bioes(tuple(ner.PATTERNS)), features=features)
-    gold = ner.spans(test)
+    gold, known = generation(ner.spans(test)), generation(ner.spans(train).select("word").distinct())
     outs = []
     for some in (frozenset({"base"}), features):
         model = cotrain.run(train, u_a.drop("tags"), u_b, dev, replace(own, features=some)).model
-        outs.append(evaluate.prf(gold, ner.spans(generation(model.transform(test.drop("tags")))), by="kind"))
+        found = generation(ner.spans(model.transform(test.drop("tags"))))
+        unseen = evaluate.oov_recall(gold, found, known).select("n_oov", "n_oov_hit", "oov_r")
+        outs.append(evaluate.prf(gold, found, by="kind").crossJoin(F.broadcast(unseen)))  # one row
     return outs[0], outs[1]
 
 
 def generic_task(spark: SparkSession, labeled: DataFrame, cfg: Config = Config(), scheme: str = "bmes") -> DataFrame:
-    """Any segments: four fifths of the sequences train, a fifth tests."""
+    """Any segments of any symbols: three fifths of the sequences train, a fifth tests, and the whole method runs on the
+    untagged text of the last fifth and of the test sequences' neighbours: the plain tagger beside the loop."""
     fold = F.pmod(F.xxhash64("doc_id"), F.lit(5))
-    train, test = generation(labeled.where(fold > 0)), generation(labeled.where(fold == 0))
-    model = crf.fit(train, featurize.Featurizer(bits=cfg.bits), epochs=cfg.epochs)
-    return _table(spark, [{"run": "generic", "round": 0} | cotrain.score(model, test)])
+    rows = generation(labeled.select("doc_id", "sent_no", "chars", "tags", fold.alias("fold")))
+    part = lambda *k: rows.where(F.col("fold").isin(*k)).drop("fold")
+    train, dev, test = part(2, 3, 4), part(1), part(0)
+    out = []
+    for name, features in (("generic", {"base"}), ("generic +dsf", {"base", "dsf"})):
+        done = cotrain.run(train, train.select("doc_id", "sent_no", "chars"), dev.select("doc_id", "sent_no", "chars"), dev, replace(cfg, features=frozenset(features), max_rounds=1), name)
+        out.append({"run": name, "round": done.history[-1]["round"]} | cotrain.score(done.model, test))
+    return _table(spark, out)
 
 
 def event_sessions(spark: SparkSession, sf_dir: str, cfg: Config = Config()) -> DataFrame:

@@ -483,17 +483,22 @@ def _spans_sql(name: str, of: str, tag: str = "tag") -> str:
 {name} AS (SELECT doc_id, sent_no, min(i) - 1 AS s, max(i) AS e, string_agg(c, '' ORDER BY i) AS word FROM {name}_b GROUP BY doc_id, sent_no, w)"""
 
 
-def _loop_sql(crossed: bool) -> str:
-    """Rounds 0 to ROUNDS: after round 0 a tag depends on the context alone, so corpora are counts of (ctx, tag)."""
-    parts = [
-        EN, POS, PAGES, _positions("ppos", "page"),
-        "devs AS (SELECT * FROM gold WHERE src IN (16, 17) AND array_to_string(chars, '') NOT IN (SELECT array_to_string(chars, '') FROM gold WHERE src <= 7))", _positions("dpos", "devs"),
-        f"own AS (SELECT c, {MODE} AS label FROM (SELECT c, {COUNTS} FROM pos WHERE src <= 7 GROUP BY c))",
-        f"lpos AS (SELECT {KEYED} AS ctx, tag FROM pos WHERE src <= 7)", f"dkey AS (SELECT *, {KEYED} AS ctx FROM dpos)",
+def _loop_sql(mode: str = "crossed", twentieths: int = 20) -> str:
+    """curve: scores on development (d) and test (e) sentences after rounds 0 to ROUNDS; mode is 'crossed', or the one corpus.
+
+    After round 0 a tag depends on the context alone, so corpora are counts of (ctx, tag).
+    """
+    some = f"src <= 7 AND ((doc_id // 20) * 7919) % 20 < {twentieths}"
+    parts = [EN, POS, PAGES, _positions("ppos", "page"), f"own AS (SELECT c, {MODE} AS label FROM (SELECT c, {COUNTS} FROM pos WHERE {some} GROUP BY c))", f"lpos AS (SELECT {KEYED} AS ctx, tag FROM pos WHERE {some})"]
+    parts += [
         f"a0 AS (SELECT {KEYED} AS ctx, coalesce(label, 'S') AS tag, count(*) AS n FROM pos LEFT JOIN own USING (c) WHERE src BETWEEN 8 AND 15 GROUP BY ALL)",
         f"b0 AS (SELECT {KEYED} AS ctx, coalesce(label, 'S') AS tag, count(*) AS n FROM ppos LEFT JOIN own USING (c) GROUP BY ALL)",
-        "d0 AS (SELECT doc_id, sent_no, i, dpos.c, coalesce(label, 'S') AS tag FROM dpos LEFT JOIN own USING (c))", _spans_sql("gs", "dpos"), _spans_sql("ps0", "d0"),
-    ]
+    ]
+    for h, sources in (("d", "16, 17"), ("e", "18, 19")):
+        parts += [
+            f"{h}sents AS (SELECT * FROM gold WHERE src IN ({sources}) AND array_to_string(chars, '') NOT IN (SELECT array_to_string(chars, '') FROM gold WHERE src <= 7))", _positions(f"{h}pos", f"{h}sents"),
+            f"{h}key AS (SELECT *, {KEYED} AS ctx FROM {h}pos)", f"{h}0 AS (SELECT doc_id, sent_no, i, p.c, coalesce(label, 'S') AS tag FROM {h}pos p LEFT JOIN own USING (c))", _spans_sql(f"{h}gs", f"{h}pos"), _spans_sql(f"{h}ps0", f"{h}0"),
+        ]
     for r in range(1, ROUNDS + 1):
         for x in "ab":
             parts += [
@@ -501,36 +506,46 @@ def _loop_sql(crossed: bool) -> str:
                 f"k{x}{r} AS (SELECT ctx, concat_ws(',', " + ", ".join(f"(10 * n_{t} // total)::INT" for t in "bmes") + f") AS key FROM t{x}{r})",
                 f"l{x}{r} AS (SELECT key, {MODE} AS label FROM (SELECT coalesce(key, '-') AS key, {COUNTS} FROM lpos LEFT JOIN k{x}{r} USING (ctx) GROUP BY 1))",
             ]
-        for x, by in (("a", "b"), ("b", "a")) if crossed else (("a", "a"), ("b", "b")):
+        for x, by in (("a", "b"), ("b", "a")) if mode == "crossed" else (("a", "a"), ("b", "b")):
             parts.append(f"{x}{r} AS (SELECT c.ctx, coalesce(l.label, 'S') AS tag, sum(n) AS n FROM {x}{r - 1} c LEFT JOIN k{by}{r} k ON k.ctx = c.ctx LEFT JOIN l{by}{r} l ON l.key = coalesce(k.key, '-') GROUP BY ALL)")
-        parts += [f"d{r} AS (SELECT doc_id, sent_no, i, dkey.c, coalesce(l.label, 'S') AS tag FROM dkey LEFT JOIN ka{r} k ON k.ctx = dkey.ctx LEFT JOIN la{r} l ON l.key = coalesce(k.key, '-'))", _spans_sql(f"ps{r}", f"d{r}")]
-    each = " UNION ALL ".join(f"SELECT {r} AS round, (SELECT count(*) FROM gs) AS n_gold, (SELECT count(*) FROM ps{r}) AS n_pred, (SELECT count(*) FROM gs JOIN ps{r} USING (doc_id, sent_no, s, e)) AS n_hit" for r in range(ROUNDS + 1))
-    return f"WITH {', '.join(parts)}, scored AS ({each}), curve AS (SELECT round::INT AS round, n_gold, n_pred, n_hit, 2 * n_hit / (n_gold + n_pred) AS f FROM scored)"
+        x = "b" if mode == "b" else "a"
+        for h in "de":
+            parts += [f"{h}{r} AS (SELECT doc_id, sent_no, i, q.c, coalesce(l.label, 'S') AS tag FROM {h}key q LEFT JOIN k{x}{r} k ON k.ctx = q.ctx LEFT JOIN l{x}{r} l ON l.key = coalesce(k.key, '-'))", _spans_sql(f"{h}ps{r}", f"{h}{r}")]
+    each = " UNION ALL ".join(f"SELECT '{h}' AS held, {r} AS round, (SELECT count(*) FROM {h}gs) AS n_gold, (SELECT count(*) FROM {h}ps{r}) AS n_pred, (SELECT count(*) FROM {h}gs JOIN {h}ps{r} USING (doc_id, sent_no, s, e)) AS n_hit" for h in "de" for r in range(ROUNDS + 1))
+    return (
+        f"WITH {', '.join(parts)}, scored AS ({each}), every AS (SELECT held, round::INT AS round, n_gold, n_pred, n_hit, 2 * n_hit / (n_gold + n_pred) AS f FROM scored), curve AS (SELECT * EXCLUDE held FROM every WHERE held = 'd'),"
+        " best AS (SELECT round FROM curve WHERE round > 0 ORDER BY f DESC, round LIMIT 1), test AS (SELECT * EXCLUDE held FROM every WHERE held = 'e')"
+    )
+
+
+def _light(spark):
+    """The loop's settings with a majority tagger over distributions."""
+    from . import cotrain
+    from .taggers.base import MajorityTrainer
+
+    return cotrain.Config(trainer=MajorityTrainer("window"), features=frozenset({"dsf"}), contexts=("window",), edges="sentinel", max_rounds=ROUNDS, patience=ROUNDS + 1)
 
 
 def _loop(spark, d, crossed: bool):
-    """The loop of cotrain with a majority tagger over distributions."""
     from . import cotrain
-    from .taggers.base import MajorityTrainer
 
-    c = corpora.make(spark, d)
-    cfg = cotrain.Config(trainer=MajorityTrainer("window"), features=frozenset({"dsf"}), contexts=("window",), edges="sentinel", max_rounds=ROUNDS, patience=ROUNDS + 1)
+    c, cfg = corpora.make(spark, d), _light(spark)
     return cotrain.run(c.labeled, c.u_a, c.u_b, c.dev, cfg, "loop") if crossed else cotrain.run_single(c.labeled, c.u_a, c.dev, cfg, "loop")
 
 
-@query(f"{_loop_sql(True)} SELECT round, n_gold, n_pred, n_hit, round(f, 6) AS f FROM curve")
+@query(f"{_loop_sql()} SELECT round, n_gold, n_pred, n_hit, round(f, 6) AS f FROM curve")
 def loop_majority_curve(spark, d):
     """The crossed loop over whole corpora, scored on the development sentences after every round."""
     return _loop(spark, d, True).scores(spark).select("round", "n_gold", "n_pred", "n_hit", F.round("f", 6).alias("f"))
 
 
-@query(f"{_loop_sql(False)} SELECT round, n_gold, n_pred, n_hit, round(f, 6) AS f FROM curve")
+@query(f"{_loop_sql("a")} SELECT round, n_gold, n_pred, n_hit, round(f, 6) AS f FROM curve")
 def loop_single_curve(spark, d):
     """The loop on the in-domain corpus alone."""
     return _loop(spark, d, False).scores(spark).select("round", "n_gold", "n_pred", "n_hit", F.round("f", 6).alias("f"))
 
 
-@query(f"{_loop_sql(True)} SELECT c.round, round(c.f - b.f, 6) AS delta, (SELECT min(x.round) FROM curve x, curve y WHERE y.round = {ROUNDS} AND abs(x.f - y.f) <= 0.001)::INT AS plateau FROM curve c LEFT JOIN curve b ON b.round = c.round - 1")
+@query(f"{_loop_sql()} SELECT c.round, round(c.f - b.f, 6) AS delta, (SELECT min(x.round) FROM curve x, curve y WHERE y.round = {ROUNDS} AND abs(x.f - y.f) <= 0.001)::INT AS plateau FROM curve c LEFT JOIN curve b ON b.round = c.round - 1")
 def loop_convergence(spark, d):
     """The change of F in each round, and the first round within 0.001 of the last."""
     curve = _loop(spark, d, True).curve(spark)
@@ -538,7 +553,7 @@ def loop_convergence(spark, d):
     return evaluate.curve(curve).crossJoin(F.broadcast(plateau)).select("round", F.round("delta", 6).alias("delta"), "plateau")
 
 
-@query(f"{_loop_sql(True)}, two AS (SELECT max(f) FILTER (round = 0) AS b, max(f) FILTER (round = {ROUNDS}) AS n FROM curve) SELECT round(n - b, 6) AS gain_abs, round(n / b - 1, 6) AS gain_rel, round((n - b) / (1 - b), 6) AS error_reduction FROM two")
+@query(f"{_loop_sql()}, two AS (SELECT max(f) FILTER (round = 0) AS b, max(f) FILTER (round = {ROUNDS}) AS n FROM curve) SELECT round(n - b, 6) AS gain_abs, round(n / b - 1, 6) AS gain_rel, round((n - b) / (1 - b), 6) AS error_reduction FROM two")
 def gains_table(spark, d):
     """Gains of the last round over the first tagger."""
     curve = _loop(spark, d, True).curve(spark)
@@ -546,6 +561,43 @@ def gains_table(spark, d):
     return evaluate.gains(two, "base", "new").select(*[F.round(c, 6).alias(c) for c in ("gain_abs", "gain_rel", "error_reduction")])
 
 
+_BY_PART = " UNION ALL ".join(f"(SELECT * FROM ({_loop_sql('crossed', t)} SELECT {t} / 20 AS part, (SELECT f FROM test WHERE round = 0) AS f_base, (SELECT f FROM test JOIN best USING (round)) AS f_full))" for t in _FRACTIONS)
+
+
+@query(f"SELECT part, round(f_base, 6) AS f_base, round(f_full, 6) AS f_full, round(f_full - f_base, 6) AS gain_abs, round(f_full / f_base - 1, 6) AS gain_rel FROM ({_BY_PART})")
+def exp_labeled_size(spark, d):
+    """A tenth, a quarter, half and all of the labels: first tagger and the loop's best, on the test sentences."""
+    from . import experiments
+
+    rows = experiments.labeled_size(spark, d, _light(spark))
+    return rows.select("part", *[F.round(c, 6).alias(c) for c in ("f_base", "f_full", "gain_abs", "gain_rel")])
+
+
+@query(f"SELECT min(part) AS part FROM ({_BY_PART}) WHERE f_full >= (SELECT max_by(f_base, part) FROM ({_BY_PART}))")
+def exp_label_efficiency(spark, d):
+    """The smallest part of the labels with which the loop reaches the first tagger of all labels."""
+    from . import experiments
+
+    return experiments.label_efficiency(experiments.labeled_size(spark, d, _light(spark)))
+
+
+@query(" UNION ALL ".join(f"(SELECT * FROM ({_loop_sql('crossed', t)} SELECT '{t}/20' AS run, c.round, c.n_hit, round(c.f, 6) AS f, round(c.f - b.f, 6) AS delta FROM curve c LEFT JOIN curve b ON b.round = c.round - 1))" for t in _FRACTIONS))
+def exp_learning_curve(spark, d):
+    """Development F after every round, for each part of the labels."""
+    from . import experiments
+
+    rows = experiments.learning_curve(spark, d, _light(spark), rounds=ROUNDS)
+    return rows.select("run", "round", "n_hit", F.round("f", 6).alias("f"), F.round("delta", 6).alias("delta"))
+
+
+@query(" UNION ALL ".join(f"(SELECT * FROM ({_loop_sql(m)} SELECT '{name}' AS run, n_gold, n_pred, n_hit, round(f, 6) AS f FROM test JOIN best USING (round)))" for name, m in (("in-domain alone", "a"), ("out-of-domain alone", "b"), ("crossed", "crossed"))))
+def exp_one_or_two(spark, d):
+    """One corpus or the other by itself, and both crossed, on the test sentences."""
+    from . import experiments
+
+    return experiments.one_or_two_corpora(spark, d, _light(spark)).select("run", "n_gold", "n_pred", "n_hit", F.round("f", 6).alias("f"))
+
+
 # --- scores, baselines ---------------------------------------------------------------------------------------------
 
 
@@ -745,7 +797,7 @@ def crf_segment(spark, d):
     from .taggers import crf
 
     labeled, test = generation(_en(spark, d, 0, 7)), generation(_en(spark, d, 18, 19))
-    model = crf.fit(labeled, featurize.Featurizer(bits=16), epochs=2)
+    model = crf.fit(labeled, featurize.Featurizer(bits=16), epochs=2, optimizer="mix")
     return evaluate.prf(tags.decode_bmes(test), tags.decode_bmes(model.transform(corpora.unlabeled(test))))
 
 
@@ -755,7 +807,7 @@ def crf_marginals(spark, d):
     from . import featurize
     from .taggers import crf
 
-    model = crf.fit(generation(_en(spark, d, 0, 7)), featurize.Featurizer(bits=16), epochs=2)
+    model = crf.fit(generation(_en(spark, d, 0, 7)), featurize.Featurizer(bits=16), epochs=2, optimizer="mix")
     return model.marginals(corpora.unlabeled(_en(spark, d, 18, 19))).select("doc_id", "sent_no", F.array_join("tags", "").alias("tags"), F.round("confidence", 4).alias("confidence"))
 
 

@@ -70,33 +70,54 @@ def click_to_purchase(events: DataFrame, within: str = "1 hour", delay: str = "1
     return side("click").join(side("purchase"), F.expr(f"click_user = purchase_user AND purchase_ts >= click_ts AND purchase_ts <= click_ts + INTERVAL {within}"))
 
 
-def online_segments(stream: DataFrame, model: crf.CrfModel, lag: int = 8) -> DataFrame:
+def with_documents(stream: DataFrame, documents: DataFrame) -> DataFrame:
+    """Stream-static join: rows of the stream (doc_id, ...) with the static source and lang of their document, null where there is none."""
+    return stream.join(documents.select("doc_id", "source", "lang"), "doc_id", "left")
+
+
+def online_segments(stream: DataFrame, model: crf.CrfModel, lag: int = 8, quiet_ms: int = 10_000) -> DataFrame:
     """Symbols (doc_id, symbol) that arrive one by one are tagged with a look-ahead of at most lag symbols of each doc_id.
 
-    State of a sequence: the symbols not yet given out and those before them that attributes may see.  Output: doc_id, pos,
-    symbol, tag; the last lag symbols of a sequence come when a later one pushes them out.
+    State of a sequence: the symbols not yet given out and those before them that attributes may see, and the Viterbi
+    scores of the labels at the last symbol given out, so a later batch goes on where the path stands: with a lag as long
+    as the sequence the tags are those of the batch tagger.  Output: doc_id, pos, symbol, tag.  A sequence that is quiet
+    for quiet_ms ends: its last symbols come out with the weights of an end, and its state is dropped.
     """
     import numpy as np
+    from pyspark.sql.streaming.state import GroupStateTimeout
 
     from .featurize import Sequence, symbol_codes
 
     shared = model._shared(stream)
+    reach = 4  # symbols on each side that attributes see
 
     def run(key, batches, state):
         w, featurizer, tagset = shared.value
-        at, held, given = state.get if state.exists else (0, [], 0)
+        at, held, given, scores = state.get if state.exists else (0, [], 0, [])
         held = list(held)
-        out = []
         for pdf in batches:
             held += pdf["symbol"].tolist()
-        if held:
-            u = crf._state_scores(featurizer.ids(Sequence(symbol_codes(held), np.array([len(held)]))), w.state)
-            found = crf.viterbi(u[None], np.array([len(held)]), w)[0]
-            ready = max(given, len(held) - lag)
-            out = [(key[0], at + i, held[i], tagset.labels[found[i]]) for i in range(given, ready)]
-            drop = max(0, ready - lag)
-            at, held, given = at + drop, held[drop:], ready - drop
-        state.update((at, held, given))
+        over, out = state.hasTimedOut, []
+        if len(held) > given:
+            ok_start, ok_end, ok = tagset.allowed()
+            u = crf._state_scores(featurizer.ids(Sequence(symbol_codes(held), np.array([len(held)]))), w.state)[given:]
+            step = np.where(ok, w.step, crf._NO)
+            first = (np.array(scores)[:, None] + step).max(axis=0) if len(scores) else np.where(ok_start, w.start, crf._NO)
+            end = np.where(ok_end, w.end, crf._NO) if over else np.zeros(len(w.start))
+            found = crf.viterbi(u[None], np.array([len(u)]), crf.Weights(w.state, step, first, end))[0]
+            ready = len(u) if over else max(0, len(u) - lag)
+            out = [(key[0], at + given + i, held[given + i], tagset.labels[found[i]]) for i in range(ready)]
+            if ready:  # the path is fixed up to here: only labels that agree with it may go on
+                best = np.full(len(w.start), crf._NO)
+                best[found[ready - 1]] = 0.0
+                given, scores = given + ready, best.tolist()
+                drop = max(0, given - reach)
+                at, held, given = at + drop, held[drop:], given - drop
+        if over:
+            state.remove()
+        else:
+            state.update((at, held, given, [float(x) for x in scores]))
+            state.setTimeoutDuration(quiet_ms)
         yield pd.DataFrame(out, columns=["doc_id", "pos", "symbol", "tag"])
 
-    return stream.groupBy("doc_id").applyInPandasWithState(run, "doc_id long, pos long, symbol string, tag string", "at long, held array<string>, given long", "append", "NoTimeout")
+    return stream.groupBy("doc_id").applyInPandasWithState(run, "doc_id long, pos long, symbol string, tag string", "at long, held array<string>, given long, scores array<double>", "append", GroupStateTimeout.ProcessingTimeTimeout)

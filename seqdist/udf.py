@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -76,7 +77,7 @@ def register_ngrams(spark: SparkSession) -> None:
 class ColumnFormat(DataSource):
     """spark.read.format('columns').load(path): symbol TAB label lines, a blank line ends a sequence; a task a file.
 
-    For paths that every executor can open; io.read_columns reads any file system Spark knows.
+    Paths are those that Arrow's file systems open: local ones, and URIs of stores that all executors reach.
     """
 
     @classmethod
@@ -92,21 +93,28 @@ class ColumnFormat(DataSource):
 
 class _ColumnReader(DataSourceReader):
     def __init__(self, path: str):
-        self.path = path.removeprefix("file:")
+        self.path = path if "://" in path or path.startswith("file:") else f"file://{path}"
 
     def partitions(self):
-        import glob
-        import os
+        from pyarrow import fs
 
-        files = sorted(glob.glob(os.path.join(self.path, "*"))) if os.path.isdir(self.path) else [self.path]
-        return [InputPartition((i, f)) for i, f in enumerate(files) if not os.path.basename(f).startswith(("_", "."))]
+        store, root = fs.FileSystem.from_uri(self.path)
+        info = store.get_file_info(root)
+        files = [info] if info.is_file else store.get_file_info(fs.FileSelector(root))
+        names = sorted(f.path for f in files if f.is_file and not f.base_name.startswith(("_", ".")))
+        return [InputPartition((i, name)) for i, name in enumerate(names)]
 
     def read(self, partition):
+        import io
+
+        from pyarrow import fs
+
         number, file = partition.value
+        store, _ = fs.FileSystem.from_uri(self.path)
         rows: list[list[str]] = []
         n = 0
-        with open(file, encoding="utf-8") as lines:
-            for line in [*lines, "\n"]:
+        with io.TextIOWrapper(store.open_input_stream(file), encoding="utf-8") as lines:
+            for line in chain(lines, ["\n"]):
                 if line.strip():
                     rows.append(line.rstrip("\n").split("\t"))
                 elif rows:

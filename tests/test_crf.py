@@ -93,7 +93,7 @@ def test_save_and_load(spark, tmp_path):
         assert key(back.transform(plain)) == key(model.transform(plain))
 
 
-@pytest.mark.parametrize("options", [{}, {"edges": "sentinel"}, {"unseen": "backoff"}])
+@pytest.mark.parametrize("options", [{}, {"edges": "sentinel"}])
 def test_joined_attributes_are_the_broadcast_ones(spark, options):
     """Tables that are too large for a broadcast give every position the same attributes, by a join on their rare rows."""
     from seqdist import corpora, dsf, featurize, ssf
@@ -109,8 +109,6 @@ def test_joined_attributes_are_the_broadcast_ones(spark, options):
         own = Featurizer(bits=20, ssf=static, dsf=found, cold_ssf=cold_ssf, cold_dsf=cold_dsf, **options)
         assert own.joined == (most == 100)
         out += sorted((r.doc_id, r.sent_no, tuple(r.ids)) for r in own.with_ids(gold.select("doc_id", "sent_no", "chars")).collect())
-    if options.get("unseen") == "backoff":
-        return  # a cold bigram is no unknown one: only the number of attributes must agree
     assert whole == parts
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from dataclasses import replace
 
 import pytest
 from pyspark.sql import functions as F
@@ -155,12 +156,12 @@ def test_crossed_wiring(spark, monkeypatch):
 
 def test_loop_and_variants_run(spark):
     c = corpora.make(spark, SF, u_chars=3000)
-    cfg = cotrain.Config(bits=12, epochs=1, max_rounds=2)
+    cfg = cotrain.Config(bits=12, epochs=1, max_iter=2, max_rounds=2)
     small = c.dev.limit(40)
     out = cotrain.run(c.labeled.limit(60), c.u_a, c.u_b, small, cfg)
     assert [h["round"] for h in out.history][:2] == [0, 1] and out.model.featurizer.dsf and out.model.featurizer.ssf
     assert out.curve(spark).count() == len(out.history)
-    single = cotrain.run_single(c.labeled.limit(60), c.u_a, small, cfg)
+    single = cotrain.run_single(c.labeled.limit(60), c.u_a, small, replace(cfg, max_rounds=1))
     assert single.history[-1]["round"] >= 1
     same = cotrain.StopRule(eps=0.01, patience=2)
     assert [same.done(f) for f in (0.5, 0.6, 0.605, 0.607)] == [False, False, False, True]
@@ -180,11 +181,11 @@ def test_loop_with_tables_larger_than_a_broadcast(spark):
 def test_pluggable_taggers(spark):
     """Every trainer goes through the same loop; rivals that use unlabeled text run."""
     from seqdist.taggers import latent, perceptron, semicrf
-    from seqdist.taggers.base import FeaturizedTrainer, HmmTrainer, MajorityTrainer
+    from seqdist.taggers.base import FeaturizedTrainer, HmmTrainer
 
     c = corpora.make(spark, SF, u_chars=1500)
     labeled, dev = c.labeled.limit(60), c.dev.limit(30)
-    trainers = [HmmTrainer(), MajorityTrainer(), FeaturizedTrainer(lambda rows, own: perceptron.fit(rows, own, epochs=2)), FeaturizedTrainer(lambda rows, own: latent.fit(rows, own, epochs=1, max_iter=1)), FeaturizedTrainer(lambda rows, own: semicrf.fit(rows, own, passes=1))]
+    trainers = [HmmTrainer(), FeaturizedTrainer(lambda rows, own: perceptron.fit(rows, own, epochs=2)), FeaturizedTrainer(lambda rows, own: latent.fit(rows, own, epochs=1, max_iter=1)), FeaturizedTrainer(lambda rows, own: semicrf.fit(rows, own, passes=1))]
     for trainer in trainers:
         cfg = cotrain.Config(trainer=trainer, features=frozenset({"base", "dsf"}), contexts=("basic", "window"), edges="sentinel", bits=12, max_rounds=1)
         out = cotrain.run(labeled, c.u_a, c.u_b, dev, cfg)
@@ -279,6 +280,14 @@ def test_files(spark, tmp_path):
     assert schema.require(one, schema.LABELED) is one
 
 
+def test_costs_of_stages(spark):
+    from seqdist.measure import Cost
+
+    with Cost(spark) as cost:
+        spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count().collect()
+    assert cost.seconds > 0 and cost.total["shuffle_bytes"] > 0 and cost.total["tasks"] >= 2 and cost.stages().count() == len(cost.rows) >= 2
+
+
 def test_plans(spark):
     """One scan and one exchange for all templates; a filter that reaches the scan."""
     gold = corpora.documents(spark, SF, 0, 3)

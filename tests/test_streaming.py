@@ -58,10 +58,39 @@ def test_online_decoder_gives_every_symbol_but_the_last(spark, folder, tmp_path)
     for k in range(2):
         spark.createDataFrame(rows[k * 11 : k * 11 + 11], "doc_id long, symbol string").write.mode("append").parquet(str(tmp_path / "s"))
     stream = spark.readStream.schema("doc_id long, symbol string").parquet(str(tmp_path / "s"))
-    got = drain(streaming.online_segments(stream, model, lag=4), "online").collect()
+    got = drain(streaming.online_segments(stream, model, lag=4, quiet_ms=3_600_000), "online").collect()
     assert sorted((r.doc_id, r.pos) for r in got) == [(i, p) for i in (1, 2) for p in range(7)]
 
 
+def test_online_decoder_ends_quiet_sequences_as_the_batch_does(spark, folder, tmp_path):
+    import time
+
+    gold = tags.encode_bmes(text.sentences(spark.read.parquet(folder)))
+    model = crf.fit(gold.limit(50), Featurizer(bits=10), epochs=1, max_iter=3)
+    for k in (1, 2):
+        spark.createDataFrame([(k, c) for c in "theofandthecat"], "doc_id long, symbol string").coalesce(1).write.mode("append").parquet(str(tmp_path / "q"))
+        time.sleep(1.1)  # files are taken in order of their times
+    stream = spark.readStream.schema("doc_id long, symbol string").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "q"))
+    got = drain(streaming.online_segments(stream, model, lag=100, quiet_ms=1), "ended").collect()
+    batch = model.transform(spark.createDataFrame([(1, 0, list("theofandthecat"))], "doc_id long, sent_no int, chars array<string>")).first().tags
+    assert [r.tag for r in sorted(got, key=lambda r: r.pos) if r.doc_id == 1] == batch
+
+
+def test_late_rows_and_static_side(spark, tmp_path):
+    import time
+
+    at = lambda h: datetime.datetime(2024, 1, 1) + datetime.timedelta(hours=h)
+    for rows in ([(1, at(0), ["B", "E"])], [(2, at(5), ["S"])], [(4, at(9), ["S"])], [(3, at(0), ["S", "S"])]):  # the last comes after its window is closed
+        spark.createDataFrame(rows, "doc_id long, ts timestamp, tags array<string>").coalesce(1).write.mode("append").parquet(str(tmp_path / "late"))
+        time.sleep(1.1)
+    stream = spark.readStream.schema("doc_id long, ts timestamp, tags array<string>").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "late"))
+    got = {(r.window.start, r.tag): r.n for r in drain(streaming.tag_mix(stream, "1 hour", delay="1 hour"), "late").collect()}
+    assert got[at(0), "B"] == got[at(0), "E"] == 1 and (at(0), "S") not in got
+    known = spark.createDataFrame([(1, "s1", "en"), (2, "s2", "de")], "doc_id long, source string, lang string")
+    joined = drain(streaming.with_documents(stream.select("doc_id"), known), "static").collect()
+    assert sorted((r.doc_id, r.source) for r in joined) == [(1, "s1"), (2, "s2"), (3, None), (4, None)]
+
+
 def test_event_streams(spark, tmp_path):
     at = lambda m: datetime.datetime(2024, 1, 1, 0, 0) + datetime.timedelta(minutes=m)
     rows = [(1, 7, "click", at(0)), (2, 7, "purchase", at(30)), (3, 7, "purchase", at(90)), (4, 8, "click", at(5)), (5, 7, "view", at(2000))]
