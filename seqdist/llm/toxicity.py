@@ -13,7 +13,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import Window
 
 from .shared import give_back, list_array, map_batches, read, small_batches
 from .words import slices, words
@@ -21,7 +20,7 @@ from .words import slices, words
 BITS = 20
 #: Besides its words, a text is marked by the first so many bytes of its longer words: stems of families of words.
 PREFIXES = (4, 6)
-#: Labelled rows of each grade that the model is fitted on at most: those of the smallest hash of their id.
+#: Labelled rows of each grade that the model is fitted on, about.
 MAX_TRAIN = 3000
 #: Words are runs of ASCII letters, lower-cased, and of all characters beyond ASCII.
 _OTHERS = np.ones(256, dtype=bool)
@@ -146,10 +145,13 @@ def grades(labels: DataFrame, *, id_col: str = "doc_id", label_col: str = "toxic
 
 
 def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", severe_col: str | None = None, max_train: int = MAX_TRAIN) -> OrdinalModel:
-    """Fits on at most max_train labelled rows of each grade, those of the smallest hash of the id (ties: smallest id)."""
-    place = F.row_number().over(Window.partitionBy("_label").orderBy(F.xxhash64("_id"), "_id"))  # tasks keep max_train rows of a grade each before any are sent
-    chosen = grades(labels, id_col=id_col, label_col=label_col, severe_col=severe_col).withColumn("_place", place).where(F.col("_place") <= max_train).drop("_place")
-    # Proven bound of the broadcast: max_train rows of two longs for each grade.
+    """Fits on about max_train labelled rows of each grade: those whose id's hash, as a fraction, is below max_train / (rows of
+    the grade).  So the sample stays the same from run to run, does not grow with the table, and no task sees a whole grade."""
+    known = grades(labels, id_col=id_col, label_col=label_col, severe_col=severe_col)
+    sizes = known.groupBy(F.col("_label").alias("_of")).agg(F.count(F.lit(1)).alias("_n"))  # a row a grade
+    part = F.pmod(F.xxhash64("_id"), F.lit(1 << 30)) / float(1 << 30)
+    chosen = known.join(F.broadcast(sizes), F.col("_label") == F.col("_of")).where(part * F.col("_n") < max_train).select("_id", "_label")
+    # Bound of the broadcast: about max_train rows of two longs for each grade.
     texts = docs.select(F.col(id_col).cast("long").alias("_doc"), F.col(text_col).alias("_text"))
     sample = texts.join(F.broadcast(chosen), F.col("_doc") == F.col("_id"))
     found = features_of(sample, "_doc", "_text", "_label").toArrow().combine_chunks()  # as Arrow: a few bytes a bucket
