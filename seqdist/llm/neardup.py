@@ -201,7 +201,8 @@ def linked_in_blocks(members: DataFrame, classes: DataFrame, docs: DataFrame) ->
         give_back()
         return pa.table({"a": pa.array([min(p) for p in found], pa.int64()), "b": pa.array([max(p) for p in found], pa.int64())})
 
-    out = cut(spread.groupBy("leader", "i", "j").applyInArrow(run, "a long, b long").distinct())
+    # dealt by block: without this, rows that were joined by leader stay together, and one leader's blocks run one after the other
+    out = cut(spread.repartition("leader", "i", "j").groupBy("leader", "i", "j").applyInArrow(run, "a long, b long").distinct())
     drop(sets)
     return out
 

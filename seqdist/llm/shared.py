@@ -34,7 +34,7 @@ def shared_dir(spark: SparkSession) -> str:
 def cut(df: DataFrame, **options: str) -> DataFrame:
     """Writes df as a table in the shared folder and reads it back: lineage ends here, lost executors cost nothing."""
     spark, path = df.sparkSession, shared_dir(df.sparkSession)
-    df.write.options(**options).parquet(path)
+    df.write.options(**{"compression": "zstd"} | options).parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._seqdist_path = path
     return out

@@ -79,3 +79,23 @@ def test_near_copies_without_ids(spark):
     # both of its neighbours are linked through a document without id only
     far = spark.createDataFrame([(1, " ".join(words)), (None, " ".join(words[12:] + [f"x{i}" for i in range(12)])), (2, " ".join(words[24:] + [f"x{i}" for i in range(24)]))], "doc_id long, text string")
     assert {r.component_id for r in neardup.groups(far).collect()} == {1}
+
+
+def test_blocks_of_a_leader_are_dealt_apart(spark):
+    """The comparison of blocks is dealt by (leader, i, j), however its rows were joined before."""
+    from unittest import mock
+
+    seen = []
+    words = [f"w{i}" for i in range(200)]
+    docs = spark.createDataFrame([(i, " ".join(words[:100] + [f"x{i}"] * 3 + words[100 + i % 7 :])) for i in range(30)], "doc_id long, text string")
+    plain = neardup.cut
+
+    def spy(df, **options):
+        plan = df._jdf.queryExecution().optimizedPlan().toString()
+        if "FlatMapGroupsInArrow" in plan:
+            seen.append(plan)
+        return plain(df, **options)
+
+    with mock.patch.object(neardup, "cut", spy):
+        neardup.groups(docs).count()
+    assert seen and all("RepartitionByExpression [leader" in p for p in seen)
