@@ -7,20 +7,24 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .. import counting
 from ..session import generation, small
 from ..tags import BMES, TagSet
 
 
+def counts(tagged: DataFrame) -> DataFrame:
+    """(kind, label, what, n): emissions and steps in one pass."""
+    return counting.pairs(tagged).groupBy("kind", "label", "what").agg(F.sum("n").alias("n"))
+
+
 def emissions(tagged: DataFrame) -> DataFrame:
     """(label, symbol, n)"""
-    return tagged.select(F.explode(F.arrays_zip(F.col("tags").alias("label"), F.col("chars").alias("symbol"))).alias("x")).select("x.*").groupBy("label", "symbol").agg(F.count(F.lit(1)).alias("n"))
+    return counts(tagged).where("kind = 'emission'").select("label", F.col("what").alias("symbol"), "n")
 
 
 def transitions(tagged: DataFrame) -> DataFrame:
     """(label, next, n); '^' before the first label and '$' after the last."""
-    padded = F.concat(F.array(F.lit("^")), "tags", F.array(F.lit("$")))
-    pairs = F.transform(F.sequence(F.lit(0), F.size("tags")), lambda i: F.struct(F.get(padded, i).alias("label"), F.get(padded, i + 1).alias("next")))
-    return tagged.select(F.explode(pairs).alias("x")).select("x.*").groupBy("label", "next").agg(F.count(F.lit(1)).alias("n"))
+    return counts(tagged).where("kind = 'step'").select("label", F.col("what").alias("next"), "n")
 
 
 @dataclass
@@ -59,14 +63,16 @@ def fit(labeled: DataFrame, tagset: TagSet = BMES, smooth: float = 0.1) -> HmmTa
     import math
 
     k, place = len(tagset.labels), {x: i for i, x in enumerate(tagset.labels)}
-    wide = emissions(labeled).groupBy("symbol").pivot("label", list(tagset.labels)).agg(F.sum("n"))
-    totals = {r.label: r.n for r in emissions(labeled).groupBy("label").agg(F.sum("n").alias("n")).collect()}  # a row a label
+    every = generation(counts(labeled))
+    emitted, steps = every.where("kind = 'emission'"), every.where("kind = 'step'")
+    wide = emitted.select("label", F.col("what").alias("symbol"), "n").groupBy("symbol").pivot("label", list(tagset.labels)).agg(F.sum("n"))
+    totals = {r.label: r.n for r in emitted.groupBy("label").agg(F.sum("n").alias("n")).collect()}  # a row a label
     symbols = wide.count()
     bottom = [math.log(totals.get(x, 0) + smooth * (symbols + 1)) for x in tagset.labels]
     p = F.array(*[F.ln(F.coalesce(F.col(x), F.lit(0)) + F.lit(smooth)) - F.lit(b) for x, b in zip(tagset.labels, bottom)])
     n = [[0] * k for _ in range(k + 1)]
-    for r in transitions(labeled).where("next <> '$'").collect():  # a row a pair of labels
-        n[place.get(r.label, k)][place[r.next]] += r.n
+    for r in steps.where("what <> '$'").collect():  # a row a pair of labels
+        n[place.get(r.label, k)][place[r.what]] += r.n
     ok_start, _, ok = tagset.allowed()
     log = lambda row, allowed: [math.log((x + smooth) / (sum(row) + k * smooth)) if a else -1e9 for x, a in zip(row, allowed)]
     return HmmTagger(generation(wide.select("symbol", p.alias("p"))), [log(n[i], ok[i]) for i in range(k)], log(n[k], ok_start), [math.log(smooth) - b for b in bottom], tagset)
