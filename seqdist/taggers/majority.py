@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .. import dsf
+from .. import dsf, featurize
 from ..session import generation, small
 from ..tags import BMES, TagSet
 
@@ -22,9 +26,46 @@ class MajorityTagger:
     tagset: TagSet = BMES
 
     def transform(self, sents: DataFrame, constrained: bool = True) -> DataFrame:
+        return by_context(sents, self.table, self.template, self.other, self.tagset)
+
+    def counted(self, rows: DataFrame) -> DataFrame:
+        """(before, c, after, n) with label."""
+        return _labeled(rows, self.table, self.template, self.other)
+
+
+def _labeled(rows: DataFrame, known: DataFrame, template: str, other: str) -> DataFrame:
+    found = rows.withColumn("ctx", dsf.context_of(template)).join(small(known.select("ctx", "label")), "ctx", "left")
+    return found.select("before", "c", "after", F.coalesce("label", F.lit(other)).alias("label"), "n")
+
+
+def by_context(sents: DataFrame, known: DataFrame, template: str, other: str, tagset: TagSet, most: int = 1_000_000) -> DataFrame:
+    """sents with tags: the label of each position's context in known (ctx, label), `other` where it has none.
+
+    At most `most` contexts are broadcast and sentences stay whole; more are joined to the positions.
+    """
+    known = known.select("ctx", "label")
+    if len(known.select(F.lit(1)).limit(most + 1).take(most + 1)) > most:
         stub = sents.withColumn("tags", F.transform("chars", lambda c: F.lit("")))
-        keys = dsf.positions(stub, (self.template,), edges="sentinel", keep=("doc_id", "sent_no")).select("doc_id", "sent_no", "pos", "ctx")
-        return collect(keys.join(small(self.table.select("ctx", "label")), "ctx", "left").withColumn("label", F.coalesce("label", F.lit(self.other))), sents)
+        rows = dsf.positions(stub, (template,), edges="sentinel", keep=("doc_id", "sent_no")).select("doc_id", "sent_no", "pos", "ctx")
+        return collect(rows.join(known, "ctx", "left").withColumn("label", F.coalesce("label", F.lit(other))), sents)
+    found = known.toArrow()
+    place = {label: i for i, label in enumerate(tagset.labels)}
+    lookup = featurize._sorted(featurize._keys_of(found.column("ctx").to_pylist()), np.array([place[x] for x in found.column("label").to_pylist()], dtype=np.int64))
+    shared = sents.sparkSession.sparkContext.broadcast((lookup, place[other], tagset.labels))
+    keep = [c for c in sents.columns if c != "tags"]
+    at, offsets = keep.index("chars"), featurize.OFFSETS[template]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table, rest, labels = shared.value
+        for batch in batches:
+            lengths = featurize.lengths_of(batch.column(at))
+            seq = featurize.Sequence(featurize.codes_of(batch.column(at)), lengths)
+            ok, row = table.find(featurize.string_key([seq.at(o) for o in offsets]))
+            ids = np.where(ok, table.values[row] if len(table.values) else rest, rest)
+            ends = pa.array(np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.ListArray.from_arrays(ends, pa.array(list(labels), pa.string()).take(pa.array(ids)))], names=[*keep, "tags"])
+
+    return sents.select(keep).mapInArrow(run, T.StructType([*sents.select(keep).schema.fields, T.StructField("tags", T.ArrayType(T.StringType()))]))
 
 
 def collect(labels: DataFrame, sents: DataFrame) -> DataFrame:
@@ -38,13 +79,6 @@ def fit(labeled: DataFrame, template: str = "basic", tagset: TagSet = BMES) -> M
     return MajorityTagger(generation(dsf.mode_label(dsf.context_counts(labeled, (template,), tagset, edges="sentinel"), tagset)), template, tagset.labels[-1], tagset)
 
 
-def majority(rows: DataFrame, keys: list[str], tagset: TagSet = BMES) -> DataFrame:
-    """(keys, label) of counted rows (keys, label, n): the most frequent label, ties to the smallest id."""
-    place: Column = F.array_position(F.array(*map(F.lit, tagset.labels)), F.col("label"))
-    n = rows.groupBy(*keys, "label").agg(F.sum("n").alias("n"))
-    return n.groupBy(*keys).agg(F.max_by("label", F.struct(F.col("n"), -place)).alias("label"))
-
-
 def disc_keys(sents: DataFrame, table: DataFrame, template: str) -> DataFrame:
     """(doc_id, sent_no, pos, label, key): key is the discretized label distribution of the position's context, '-' if unknown."""
     rows = dsf.positions(sents, (template,), edges="sentinel", keep=("doc_id", "sent_no"))
@@ -68,14 +102,29 @@ class DistributionTagger:
         return rows.join(small(self.known.withColumnRenamed("label", "found")), "ctx", "left").select("doc_id", "sent_no", "pos", F.coalesce("found", F.lit(self.other)).alias("label"))
 
     def transform(self, sents: DataFrame, constrained: bool = True) -> DataFrame:
-        return collect(self.positions(sents), sents)
+        return by_context(sents, self.known, self.template, self.other, self.tagset)
+
+    def counted(self, rows: DataFrame) -> DataFrame:
+        """(before, c, after, n) with label."""
+        return _labeled(rows, self.known, self.template, self.other)
+
+
+def _counts(labeled: DataFrame, template: str, tagset: TagSet) -> DataFrame:
+    """Labels of each context of labeled text; those of a written table are counted once for all rounds."""
+    counts = lambda: dsf.context_counts(labeled, (template,), tagset, edges="sentinel").select("ctx", "counts")
+    if not hasattr(labeled, "_generation"):
+        return counts()
+    if (template, tagset.name) not in (found := labeled.__dict__.setdefault("_label_counts", {})):
+        found[template, tagset.name] = generation(counts())
+    return found[template, tagset.name]
 
 
 def by_distribution(labeled: DataFrame, table: DataFrame, template: str = "window", tagset: TagSet = BMES) -> DistributionTagger:
     """Labels are counted by context before contexts are looked up, so no join key is hot."""
     known = table.where(F.col("template") == template).select("ctx", F.array_join("disc", ",").alias("key"))
-    counts = dsf.positions(labeled, (template,), edges="sentinel").groupBy("ctx", "label").agg(F.count(F.lit(1)).alias("n"))
-    labels = generation(majority(counts.join(known, "ctx", "left").select(F.coalesce("key", F.lit("-")).alias("key"), "label", "n"), ["key"], tagset))  # as many keys as there are discretized distributions
+    rows = _counts(labeled, template, tagset).join(known, "ctx", "left").groupBy(F.coalesce("key", F.lit("-")).alias("key"))
+    sums = rows.agg(F.array(*[F.sum(F.get("counts", F.lit(i))) for i in range(len(tagset.labels))]).alias("counts"))
+    labels = generation(dsf.mode_label(sums.withColumns({"template": F.lit(template), "ctx": F.col("key")}), tagset).select(F.col("ctx").alias("key"), "label"))  # as many keys as there are discretized distributions
     unknown = labels.where("key = '-'").first()
     own = known.join(labels, "key", "left").select("ctx", F.coalesce("label", F.lit(tagset.labels[-1])).alias("label"))
     return DistributionTagger(generation(own), template, unknown.label if unknown else tagset.labels[-1], tagset)
